@@ -1,0 +1,6 @@
+"""Registered workloads of the engine: name to query, and name to the DuckDB SQL that must give the same rows."""
+
+from __future__ import annotations
+
+QUERIES: dict = {}
+ORACLE_SQL: dict[str, str] = {}
