@@ -4,7 +4,10 @@ from __future__ import annotations
 
 from graphsparse.llm.quality import op2_repetition
 
+from graphsparse.llm.packing import op8_large_item_matching
+
 QUERIES = {
+    "op8_large_item_matching": op8_large_item_matching,
     "op2_repetition": op2_repetition,
 }
 
