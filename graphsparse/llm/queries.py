@@ -6,7 +6,10 @@ from graphsparse.llm.quality import op2_repetition
 
 from graphsparse.llm.packing import op8_large_item_matching
 
+from graphsparse.llm.store import op5_content_store
+
 QUERIES = {
+    "op5_content_store": op5_content_store,
     "op8_large_item_matching": op8_large_item_matching,
     "op2_repetition": op2_repetition,
 }
