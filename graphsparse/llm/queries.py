@@ -8,7 +8,10 @@ from graphsparse.llm.packing import op8_large_item_matching
 
 from graphsparse.llm.store import op5_content_store
 
+from graphsparse.llm.sharding import op7_jump_hash
+
 QUERIES = {
+    "op7_jump_hash": op7_jump_hash,
     "op5_content_store": op5_content_store,
     "op8_large_item_matching": op8_large_item_matching,
     "op2_repetition": op2_repetition,
