@@ -10,7 +10,10 @@ from graphsparse.llm.store import op5_content_store
 
 from graphsparse.llm.sharding import op7_jump_hash
 
+from graphsparse.llm.html_text import op1_template_removal
+
 QUERIES = {
+    "op1_template_removal": op1_template_removal,
     "op7_jump_hash": op7_jump_hash,
     "op5_content_store": op5_content_store,
     "op8_large_item_matching": op8_large_item_matching,
