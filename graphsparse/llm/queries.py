@@ -12,7 +12,10 @@ from graphsparse.llm.sharding import op7_jump_hash
 
 from graphsparse.llm.html_text import op1_template_removal
 
+from graphsparse.llm.decontaminate import op6_spaced_seeds
+
 QUERIES = {
+    "op6_spaced_seeds": op6_spaced_seeds,
     "op1_template_removal": op1_template_removal,
     "op7_jump_hash": op7_jump_hash,
     "op5_content_store": op5_content_store,
