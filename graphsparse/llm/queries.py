@@ -14,7 +14,10 @@ from graphsparse.llm.html_text import op1_template_removal
 
 from graphsparse.llm.decontaminate import op6_spaced_seeds
 
+from graphsparse.llm.substrings import op10_repeated_windows
+
 QUERIES = {
+    "op10_repeated_windows": op10_repeated_windows,
     "op6_spaced_seeds": op6_spaced_seeds,
     "op1_template_removal": op1_template_removal,
     "op7_jump_hash": op7_jump_hash,
