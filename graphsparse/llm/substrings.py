@@ -60,13 +60,14 @@ def _seeds(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             text = w.text_of()[at]
             new = np.ones(len(at), bool)
             new[1:] = (low[1:] != low[:-1]) | (text[1:] != text[:-1])
-            low, text = low[new], text[new]
-            order = np.lexsort((low, text))
-            low, text = low[order], text[order]
-            new = np.flatnonzero(np.append(True, (low[1:] != low[:-1]) | (text[1:] != text[:-1]))) if len(low) else np.zeros(0, np.int64)
-            n = np.diff(np.append(new, len(low)))
-            rows = pa.array(text[new])
-            yield pa.RecordBatch.from_arrays([_signed(low[new]), part.column("k1").take(rows), part.column("k2").take(rows), pa.array(np.minimum(n, 2))], ["h", "k1", "k2", "n"])
+            keys, first = np.unique(W.per_text(w, low[new], text[new]), return_index=True)
+            at, low = at[new][first], low[new][first]
+            # how often that run of words stands in its text: windows of a periodic text share one minimizer
+            begins, g = W.windows(w, SEED)
+            places = np.sort(W.per_text(w, g, w.text_of()[begins]))
+            n = np.searchsorted(places, keys, "right") - np.searchsorted(places, keys, "left")
+            rows = pa.array(w.text_of()[at])
+            yield pa.RecordBatch.from_arrays([_signed(low), part.column("k1").take(rows), part.column("k2").take(rows), pa.array(np.minimum(n, 2))], ["h", "k1", "k2", "n"])
 
 
 def _flat(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
