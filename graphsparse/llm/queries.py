@@ -16,7 +16,10 @@ from graphsparse.llm.decontaminate import op6_spaced_seeds
 
 from graphsparse.llm.substrings import op10_repeated_windows
 
+from graphsparse.llm.jaccard import op4_token_group_matrix
+
 QUERIES = {
+    "op4_token_group_matrix": op4_token_group_matrix,
     "op10_repeated_windows": op10_repeated_windows,
     "op6_spaced_seeds": op6_spaced_seeds,
     "op1_template_removal": op1_template_removal,
