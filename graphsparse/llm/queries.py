@@ -2,23 +2,18 @@
 
 from __future__ import annotations
 
-from graphsparse.llm.quality import op2_repetition
-
+from graphsparse.llm.decontaminate import op6_spaced_seeds
+from graphsparse.llm.html_text import op1_template_removal
+from graphsparse.llm.jaccard import op4_token_group_matrix
+from graphsparse.llm.lm import OP3_SQL, op3_stupid_backoff
 from graphsparse.llm.packing import op8_large_item_matching
-
-from graphsparse.llm.store import op5_content_store
-
+from graphsparse.llm.quality import op2_repetition
 from graphsparse.llm.sharding import op7_jump_hash
-
-from graphsparse.llm.html_text import op1_template_removal
-
-from graphsparse.llm.decontaminate import op6_spaced_seeds
-
+from graphsparse.llm.store import op5_content_store
 from graphsparse.llm.substrings import op10_repeated_windows
 
-from graphsparse.llm.jaccard import op4_token_group_matrix
-
 QUERIES = {
+    "op3_stupid_backoff": op3_stupid_backoff,
     "op4_token_group_matrix": op4_token_group_matrix,
     "op10_repeated_windows": op10_repeated_windows,
     "op6_spaced_seeds": op6_spaced_seeds,
@@ -29,4 +24,6 @@ QUERIES = {
     "op2_repetition": op2_repetition,
 }
 
-ORACLE_SQL: dict[str, str] = {}
+ORACLE_SQL: dict[str, str] = {
+    "op3_stupid_backoff": OP3_SQL,
+}
