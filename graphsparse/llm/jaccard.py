@@ -177,5 +177,17 @@ def similar_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     return linked.unionByName(single)
 
 
+def one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", percent: int = PERCENT) -> DataFrame:
+    """The rows of ``docs`` without those of a component that aren't its least id; of rows that share an id one stays."""
+    found = keep(similar_components(docs, id_col, text_col, percent))
+    gone = keep(found.where("doc_id != component_id").select(F.col("doc_id").alias("gone_id_")).distinct())
+    left = docs.join(beside(gone), docs[id_col] == F.col("gone_id_"), "left_anti")
+    again = keep(found.where("doc_id is not null and n_shingles > 0").groupBy(F.col("doc_id").alias("again_id_")).count().where("count > 1").select("again_id_"))
+    if again.isEmpty():
+        return left
+    repeated = left.join(beside(again), left[id_col] == F.col("again_id_"), "left_semi").dropDuplicates([id_col])
+    return left.join(beside(again), left[id_col] == F.col("again_id_"), "left_anti").unionByName(repeated)
+
+
 def op4_token_group_matrix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return similar_components(spark.read.parquet(f"{sf_dir}/documents.parquet"))

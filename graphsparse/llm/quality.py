@@ -99,5 +99,16 @@ def repetition(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     return docs.select(docs[id_col].cast("long").alias("i"), docs[text_col].alias("t")).mapInArrow(run, SCHEMA)
 
 
+def passing(docs: DataFrame, text_col: str = "text") -> DataFrame:
+    """The rows of ``docs`` that the rules keep, with their own columns."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for part in W.slices(batch, text_col):
+                yield part.filter(pa.array(measure(part.column(text_col))["kept"]))
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def op2_repetition(spark: SparkSession, sf_dir: str) -> DataFrame:
     return repetition(spark.read.parquet(f"{sf_dir}/documents.parquet"))

@@ -5,6 +5,7 @@ from __future__ import annotations
 from graphsparse.llm.decontaminate import op6_spaced_seeds
 from graphsparse.llm.html_text import op1_template_removal
 from graphsparse.llm.jaccard import op4_token_group_matrix
+from graphsparse.llm.lines import op9_patience_lines
 from graphsparse.llm.lm import OP3_SQL, op3_stupid_backoff
 from graphsparse.llm.packing import op8_large_item_matching
 from graphsparse.llm.quality import op2_repetition
@@ -13,6 +14,7 @@ from graphsparse.llm.store import op5_content_store
 from graphsparse.llm.substrings import op10_repeated_windows
 
 QUERIES = {
+    "op9_patience_lines": op9_patience_lines,
     "op3_stupid_backoff": op3_stupid_backoff,
     "op4_token_group_matrix": op4_token_group_matrix,
     "op10_repeated_windows": op10_repeated_windows,
