@@ -32,7 +32,7 @@ def changed_since(log: DataFrame, ver: int) -> DataFrame:
     return merge_deltas(log.where(F.col("ver") > ver))
 
 
-def vector_sum(pushes: DataFrame, keys: list[str], vec: str, n: str | None = None) -> DataFrame:
+def vector_sum(pushes: DataFrame, keys: list[str], vec: str, n: str | None = None, shards: int | None = None) -> DataFrame:
     """(keys, vec, n): element-wise sums of vectors by key. Vectors are first summed within each task in NumPy, then
     once more after a shuffle of the partial sums, so a hot row costs one vector for each task."""
     count = F.col(n).cast("double") if n else F.lit(1.0)
@@ -71,7 +71,36 @@ def vector_sum(pushes: DataFrame, keys: list[str], vec: str, n: str | None = Non
         return pa.RecordBatch.from_arrays([*cols, pa.array([v[0] for v in sums.values()], pa.list_(pa.float64())), pa.array([v[1] for v in sums.values()], pa.float64())], [*keys, "vec_", "n_"])
 
     part = rows.mapInArrow(run, schema)
-    return part.repartition(*keys).mapInArrow(run, schema).groupBy(*keys).agg(F.first("vec_").alias("vec"), F.first("n_").alias("n"))
+    dealt = part.repartition(shards, *keys) if shards else part.repartition(*keys)
+    # a task may pass on a row in two sums if it holds very many rows; runs of equal keys meet in one task
+    return dealt.sortWithinPartitions(*keys).mapInArrow(_runs(keys, schema), schema).select(*keys, F.col("vec_").alias("vec"), F.col("n_").alias("n"))
+
+
+def _runs(keys: list[str], schema: str):
+    """Sums of consecutive rows with equal keys."""
+
+    def emit(out: list) -> pa.RecordBatch:
+        cols = [pa.array([r[0][j] for r in out], pa.int64()) for j in range(len(keys))]
+        return pa.RecordBatch.from_arrays([*cols, pa.array([r[1] for r in out], pa.list_(pa.float64())), pa.array([r[2] for r in out], pa.float64())], [*keys, "vec_", "n_"])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        last: list | None = None
+        for b in batches:
+            out = []
+            flat, bounds = b.column("vec_").values.to_numpy(zero_copy_only=False), np.asarray(b.column("vec_").offsets)
+            for k, key in enumerate(zip(*(b.column(c).to_pylist() for c in keys), strict=True)):
+                vec, n = flat[bounds[k] : bounds[k + 1]], b.column("n_")[k].as_py()
+                if last is not None and last[0] == key:
+                    last = [key, last[1] + vec, last[2] + n]
+                else:
+                    if last is not None:
+                        out.append(last)
+                    last = [key, vec.copy(), n]
+            yield emit(out)
+        if last is not None:
+            yield emit([last])
+
+    return run
 
 
 def apply_pushes(pushes: DataFrame) -> DataFrame:
