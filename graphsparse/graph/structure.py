@@ -53,7 +53,8 @@ def structural_layers(edges: DataFrame, k: int, window: int = 4) -> DataFrame:
     degree = r.where("ring = 0").select("nid", F.get("degrees", F.lit(0)).alias("deg"))
     # groups of equal degree bits keep the order's windows in many partitions
     order = Window.partitionBy(F.floor(F.log2("deg"))).orderBy("deg", "nid")
-    near = degree.select("nid", F.explode(F.array(*[F.lead("nid", j).over(order) for j in range(1, window + 1)])).alias("other")).where("other is not null")
+    ahead = degree.select("nid", *[F.lead("nid", j).over(order).alias(f"o{j}") for j in range(1, window + 1)])
+    near = ahead.select("nid", F.explode(F.array(*[f"o{j}" for j in range(1, window + 1)])).alias("other")).where("other is not null")
     pairs = near.join(own, "nid").join(own.select(F.col("nid").alias("other"), F.col("rings").alias("rings2")), "other")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

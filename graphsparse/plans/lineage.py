@@ -21,3 +21,13 @@ def keep(df: DataFrame) -> DataFrame:
 def small(side: DataFrame, limit: int = BROADCAST_ROWS) -> DataFrame:
     """The side of a join, marked for broadcast if its counted rows are few."""
     return F.broadcast(side) if side.limit(limit + 1).count() <= limit else side
+
+
+def shared_path(spark, name: str) -> str:
+    """A new folder in the cluster's checkpoint folder."""
+    import uuid
+
+    sc = spark.sparkContext
+    if not sc.getCheckpointDir():
+        sc.setCheckpointDir(sc.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="graphsparse-"))
+    return f"{(sc.getConf().get('spark.checkpoint.dir') or sc.getCheckpointDir()).rstrip('/')}/graphsparse-{uuid.uuid4().hex}/{name}"

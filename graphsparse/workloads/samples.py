@@ -124,9 +124,9 @@ def walk_samples(walks: DataFrame, window: int, n_neg: int, pool: int, seed: int
     kind of id."""
     from graphsparse.sample.walk import skip_gram_pairs
 
-    p = skip_gram_pairs(walks, window).groupBy("center", "context").agg(F.count(F.lit(1)).alias("n"))
-    neg = F.transform(F.sequence(F.lit(0), F.lit(n_neg - 1)), lambda k: F.floor(draw(seed, "center", "context", k) * pool).cast("long"))
+    p = skip_gram_pairs(walks, window).groupBy(F.col("center").alias("a"), F.col("context").alias("b")).agg(F.count(F.lit(1)).alias("n"))
+    neg = F.transform(F.sequence(F.lit(0), F.lit(n_neg - 1)), lambda k: F.floor(draw(seed, "a", "b", k) * pool).cast("long"))
     return p.select(
-        F.xxhash64("center", "context").bitwiseAND(F.lit((1 << 60) - 1)).alias("sid"), F.array("center").alias("center"), F.array("context").alias("context"), neg.alias("neg"),
-        F.array("center").alias("mix"), _ids(F.col("center") % 25).alias("brand"), _ids(F.col("center") % 7).alias("kind"),
+        F.xxhash64("a", "b").bitwiseAND(F.lit((1 << 60) - 1)).alias("sid"), F.array("a").alias("center"), F.array("b").alias("context"), neg.alias("neg"),
+        F.array("a").alias("mix"), _ids(F.col("a") % 25).alias("brand"), _ids(F.col("a") % 7).alias("kind"),
     )
