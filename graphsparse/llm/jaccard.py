@@ -32,7 +32,8 @@ from graphsparse.llm._io import beside, keep
 from graphsparse.llm.components import components
 
 SHINGLE, PERCENT, MORE = 5, 80, 5
-MIN_HASHES = 3
+#: Min-hashes of a set; the first round of grouping takes some, the second all.
+MIN_HASHES, FIRST_HASHES = 6, 3
 
 
 def shingle_sets(column: pa.Array, n: int = SHINGLE) -> tuple[np.ndarray, np.ndarray]:
@@ -75,10 +76,12 @@ def _facts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def _sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The rows with the token set in place of the text."""
     for batch in batches:
+        names = [c for c in batch.schema.names if c != "text"]
         for part in W.slices(batch, "text"):
             g, b = shingle_sets(part.column("text"))
-            yield pa.RecordBatch.from_arrays([part.column("id"), pa.ListArray.from_arrays(pa.array(b, pa.int32()), pa.array(g.view(np.int64)))], ["id", "tokens"])
+            yield pa.RecordBatch.from_arrays([*(part.column(c) for c in names), pa.ListArray.from_arrays(pa.array(b, pa.int32()), pa.array(g.view(np.int64)))], [*names, "tokens"])
 
 
 def _lowest(percent: int, more: int):
@@ -90,40 +93,49 @@ def _lowest(percent: int, more: int):
                 size = np.minimum(n, (100 - percent) * n // 100 + more * n // 100 + 1)
                 at = np.repeat(b[:-1] - (np.cumsum(size) - size), size) + np.arange(size.sum())
                 rows = pa.array(np.repeat(np.arange(len(n)), size))
-                need = more * percent * n // 10000 + 1
-                yield pa.RecordBatch.from_arrays([pa.array(g[at].view(np.int64)), part.column("id").take(rows), part.column("grp").take(rows), pa.array(need).take(rows)], ["token", "id", "grp", "need"])
+                yield pa.RecordBatch.from_arrays([pa.array(g[at].view(np.int64)), part.column("id").take(rows), part.column("grp").take(rows)], ["token", "id", "grp"])
 
     return run
 
 
 def _linked(percent: int):
-    """Rows (u, v, a, b) of sorted token arrays that link, as (u, v)."""
+    """Of rows sorted by (v, salt, turn), where turn 0 holds the set of v itself, the (u, v) that link."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        lead, y = None, np.zeros(0, np.uint64)
         for batch in batches:
-            ok = np.zeros(batch.num_rows, bool)
-            cols = []
-            for c in ("a", "b"):
-                values = batch.column(c)
-                cols.append((values.values.to_numpy(zero_copy_only=False), np.asarray(values.offsets)))
-            (av, ao), (bv, bo) = cols
+            ids, vs, turns = (batch.column(c).to_pylist() for c in ("id", "v", "turn"))
+            values = batch.column("tokens")
+            flat, bounds = values.values.to_numpy(zero_copy_only=False).view(np.uint64), np.asarray(values.offsets)
+            out: list[tuple[int, int]] = []
             for k in range(batch.num_rows):
-                x, y = av[ao[k] : ao[k + 1]].view(np.uint64), bv[bo[k] : bo[k + 1]].view(np.uint64)
-                if 100 * min(len(x), len(y)) < percent * max(len(x), len(y)):
+                x = flat[bounds[k] : bounds[k + 1]]
+                if turns[k] == 0:
+                    lead, y = vs[k], x.copy()
+                    continue
+                if lead != vs[k] or 100 * min(len(x), len(y)) < percent * max(len(x), len(y)):
                     continue
-                if len(x) > len(y):
-                    x, y = y, x
                 both = int((y[np.minimum(np.searchsorted(y, x), len(y) - 1)] == x).sum())
-                ok[k] = 100 * both >= percent * (len(x) + len(y) - both)
-            yield pa.RecordBatch.from_arrays([batch.column("u").filter(pa.array(ok)), batch.column("v").filter(pa.array(ok))], ["u", "v"])
+                if 100 * both >= percent * (len(x) + len(y) - both):
+                    out.append((ids[k], vs[k]))
+            yield pa.RecordBatch.from_arrays([pa.array([u for u, _ in out], pa.int64()), pa.array([v for _, v in out], pa.int64())], ["u", "v"])
 
     return run
 
 
-def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    a = sets.select(F.col("id").alias("u"), F.col("tokens").alias("a"))
-    b = sets.select(F.col("id").alias("v"), F.col("tokens").alias("b"))
-    return pairs.join(a, "u").join(b, "v").select("u", "v", "a", "b").mapInArrow(_linked(percent), "u long, v long")
+#: Partners that one copy of a document's set is compared with.
+SALT = 2048
+
+
+def _verified(pairs: DataFrame, base: DataFrame, percent: int) -> DataFrame:
+    """The (u, v) of ``pairs`` that link. A set travels to each of its partners v once; a v with many partners is
+    copied to several places, so no task compares more than about SALT sets with it."""
+    sizes = pairs.groupBy("v").agg(F.ceil(F.count(F.lit(1)) / SALT).cast("int").alias("salts"))
+    to = pairs.join(sizes, "v").select(F.col("u").alias("id"), "v", F.pmod(F.xxhash64("u"), F.col("salts")).cast("int").alias("salt"), F.lit(1).alias("turn"))
+    own = sizes.select(F.col("v").alias("id"), "v", F.explode(F.sequence(F.lit(0), F.col("salts") - 1)).alias("salt"), F.lit(0).alias("turn"))
+    routes = keep(to.unionByName(own))
+    rows = base.join(beside(routes), "id").select("id", "v", "salt", "turn", "text").mapInArrow(_sets, "id long, v long, salt int, turn int, tokens array<long>")
+    return rows.repartition("v", "salt").sortWithinPartitions("v", "salt", "turn").mapInArrow(_linked(percent), "u long, v long")
 
 
 def similar_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", percent: int = PERCENT) -> DataFrame:
@@ -136,39 +148,60 @@ def similar_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
 
     # groups of similar classes, each compared with the least class that has one of its min-hashes
     pairs = None
-    for m in mins:
+    for m in mins[:FIRST_HASHES]:
         lead = classes.groupBy(m).agg(F.min("rep").alias("lead"), F.max("rep").alias("last")).where("lead < last").select(m, "lead")
         p = classes.join(lead, m).where("rep > lead").select(F.col("rep").alias("u"), F.col("lead").alias("v"))
         pairs = p if pairs is None else pairs.unionByName(p)
     pairs = keep(pairs.distinct())
-    needed = keep(pairs.select(F.col("u").alias("id")).unionByName(pairs.select(F.col("v").alias("id"))).distinct())
-    sets = keep(base.join(beside(needed), "id", "left_semi").mapInArrow(_sets, "id long, tokens array<long>"))
-    links = keep(_verified(pairs, sets, percent))
+    links = keep(_verified(pairs, base, percent))
     groups = keep(components(links))
 
     # documents whose lowest tokens stand in other groups too
     reps = classes.select(F.col("rep").alias("id"))
     others = keep(real.select("id").distinct().join(reps, "id", "left_anti"))
     alone = base.where("id is not null").join(beside(others), "id", "left_anti").join(beside(groups), "id", "left").select("id", "text", F.coalesce("component", "id").alias("grp"))
-    low = alone.mapInArrow(_lowest(percent, MORE), "token long, id long, grp long, need long")
+    low = alone.mapInArrow(_lowest(percent, MORE), "token long, id long, grp long")
     open_tokens = low.groupBy("token").agg(F.min("grp").alias("lo"), F.max("grp").alias("hi")).where("lo < hi").select("token")
-    left = keep(low.join(open_tokens, "token").groupBy("id").agg(F.count(F.lit(1)).alias("k"), F.first("need").alias("need"), F.first("grp").alias("grp")).where("k >= need").select("id", "grp"))
-
-    # among those, the matrix of tokens and groups with rare tokens first
-    rest = keep(base.join(beside(left), "id").select("id", "text").mapInArrow(_sets, "id long, tokens array<long>").join(left, "id"))
-    rows = rest.select("id", "grp", F.size("tokens").alias("n"), F.explode("tokens").alias("token"))
-    rare = rows.groupBy("token").agg(F.count(F.lit(1)).alias("df"), F.min("grp").alias("lo"), F.max("grp").alias("hi")).where("lo < hi").select("token", "df")
+    need = F.floor(F.col("n") * MORE * percent / 10000).cast("int") + 1
+    sizes = real.groupBy("id").agg(F.min("n").alias("n"))
+    met = low.select("token", "id").join(open_tokens, "token").groupBy("id").agg(F.count(F.lit(1)).alias("k"))
+    met = keep(met.join(sizes, "id").where(F.col("k") >= need).select("id", (F.col("k") / F.col("n")).alias("common")))
+
+    # a second round of groups among them: of the documents that share a min-hash, the one with the largest share of
+    # tokens that others hold is the likely origin of the others, and they are compared with it
+    near = met.join(classes.select(F.col("rep").alias("id"), *mins), "id").join(groups, "id", "left").withColumn("grp", F.coalesce("component", "id"))
+    near = keep(near.select("id", "grp", "common", *mins))
+    pairs = None
+    for m in mins:
+        lead = near.groupBy(m).agg(F.max_by(F.struct("id", "grp"), F.struct("common", -F.col("id"))).alias("x"), F.min("grp").alias("lo"), F.max("grp").alias("hi")).where("lo < hi").select(m, "x")
+        p = near.join(lead, m).where("grp != x.grp").select(F.col("id").alias("u"), F.col("x.id").alias("v"))
+        pairs = p if pairs is None else pairs.unionByName(p)
+    more = _verified(keep(pairs.distinct()), base, percent)
+    groups = keep(components(groups.select(F.col("id").alias("u"), F.col("component").alias("v")).unionByName(more)))
+    left = keep(met.select("id").join(groups, "id", "left").select("id", F.coalesce("component", "id").alias("grp")))
+
+    # among those, the matrix of tokens and groups with rare tokens first; looked at twice, as fewer documents share less
+    for turn in range(2):
+        rest = base.join(beside(left), "id").select("id", "grp", "text").mapInArrow(_sets, "id long, grp long, tokens array<long>")
+        rows = rest.select("id", "grp", F.size("tokens").alias("n"), F.explode("tokens").alias("token"))
+        rare = rows.groupBy("token").agg(F.count(F.lit(1)).alias("df"), F.min("grp").alias("lo"), F.max("grp").alias("hi")).where("lo < hi").select("token", "df")
+        if turn == 0:
+            shared = rows.join(rare.select("token"), "token").groupBy("id", "grp", "n").agg(F.count(F.lit(1)).alias("k"))
+            left = keep(shared.where(100 * F.col("k") >= percent * F.col("n")).select("id", "grp"))
     spread = rows.join(rare, "token").groupBy("id", "grp", "n").agg(F.array_sort(F.collect_list(F.struct("df", "token"))).alias("t"))
     # tokens in one group come before all others, so of a prefix of n - ceil(0.8 n) + k only the rest is shared
-    most = F.floor(F.col("n") * (100 - percent) / 100).cast("int") + F.floor(F.col("n") * MORE / 100).cast("int") + 1
-    shared = F.least(most, F.col("n")) - (F.col("n") - F.size("t"))
-    need = F.floor(F.col("n") * MORE * percent / 10000).cast("int") + 1
-    prefix = keep(spread.withColumn("m", shared).where(F.col("m") >= need).select("id", "grp", "n", need.alias("need"), F.slice("t", 1, F.greatest("m", F.lit(1))).alias("t")).select("id", "grp", "n", "need", F.explode("t.token").alias("token")))
+    length = F.floor(F.col("n") * (100 - percent) / 100).cast("int") + F.floor(F.col("n") * MORE / 100).cast("int") + 1
+    shared = F.least(length, F.col("n")) - (F.col("n") - F.size("t"))
+    prefix = spread.withColumn("m", shared).where((F.col("m") >= need) & (100 * F.size("t") >= percent * F.col("n")))
+    prefix = prefix.select("id", "grp", "n", F.size("t").alias("most"), need.alias("need"), F.slice("t", 1, F.greatest("m", F.lit(1))).alias("t"))
+    prefix = keep(prefix.select("id", "grp", "n", "most", "need", F.explode("t.token").alias("token")))
     matrix = prefix.select("token", F.col("grp").alias("of")).distinct()
-    opened = prefix.join(matrix, "token").where("grp < of").groupBy("id", "of").agg(F.count(F.lit(1)).alias("k"), F.first("need").alias("need"), F.first("n").alias("n")).where("k >= need")
-    members = prefix.select(F.col("id").alias("v"), F.col("grp").alias("of"), F.col("n").alias("nv")).distinct()
-    pairs2 = opened.join(members, "of").where(f"100 * least(n, nv) >= {percent} * greatest(n, nv)").select(F.col("id").alias("u"), "v").distinct()
-    links2 = _verified(pairs2, rest, percent)
+    opened = prefix.join(matrix, "token").where("grp < of").groupBy("id", "of").agg(F.count(F.lit(1)).alias("k"), F.first("need").alias("need"), F.first("n").alias("n"), F.first("most").alias("most")).where("k >= need")
+    # two sets have no more in common than the tokens of either that other groups hold
+    members = prefix.select(F.col("id").alias("v"), F.col("grp").alias("of_"), F.col("n").alias("nv"), F.col("most").alias("mv")).distinct()
+    fits = F.expr(f"of = of_ AND 100 * least(most, mv) >= {percent} * (n + nv - least(most, mv))")
+    pairs2 = opened.join(members, fits).select(F.col("id").alias("u"), "v").distinct()
+    links2 = _verified(keep(pairs2), base, percent)
 
     joined = components(groups.select(F.col("id").alias("u"), F.col("component").alias("v")).unionByName(links2))
     named = classes.join(joined, classes["rep"] == joined["id"], "left").select("n", "s1", "s2", F.coalesce("component", "rep").alias("component_id"))
