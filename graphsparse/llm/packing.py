@@ -29,7 +29,7 @@ from graphsparse.llm import _words as W
 from graphsparse.llm._io import keep
 
 CAPACITY = 1024
-TOKEN_SLICE = 8 << 20
+TOKEN_SLICE = 3 << 20
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 
 
