@@ -19,11 +19,37 @@ import pyarrow.compute as pc
 
 END_ID = 2
 #: Pieces that a worker's cache holds at most; a full cache is begun anew.
-CACHE = 400_000
+CACHE = 500_000
 _SPACE = r"[\s\x0b\x1c-\x1f\x{85}\x{a0}\x{1680}\x{2000}-\x{200a}\x{2028}\x{2029}\x{202f}\x{205f}\x{3000}]"
 _UNSAFE = f" {_SPACE}|{_SPACE} | $|^ "
 
 
+#: Letters that every Unicode version agrees on, up to a character that is none in any.
+_LETTERS = r"^(?P<a> ?[A-Za-z\x{c0}-\x{d6}\x{d8}-\x{f6}\x{f8}-\x{24f}]+)(?P<b>[\x00-\x40\x5b-\x60\x7b-\x7f](?s:.*))$"
+
+_LEAD = " a"
+
+
+class _Cache:
+    """Known pieces, and the ids of all of them one after another."""
+
+    def __init__(self) -> None:
+        self.known = pa.array([], pa.large_string())
+        self.ids, self.used = np.zeros(1 << 16, np.uint32), 0
+        self.at = np.zeros(1 << 16, np.int64)  # where each known piece's ids begin; the next one's begin is their end
+
+    def add(self, new: pa.Array, ids: np.ndarray, ends: np.ndarray) -> None:
+        n = len(self.known)
+        if self.used + len(ids) > len(self.ids):
+            self.ids = np.concatenate([self.ids, np.zeros(max(len(self.ids), len(ids)), np.uint32)])
+        if n + len(new) + 1 > len(self.at):
+            self.at = np.concatenate([self.at, np.zeros(max(len(self.at), len(new) + 1), np.int64)])
+        self.ids[self.used : self.used + len(ids)] = ids
+        self.at[n + 1 : n + 1 + len(new)] = self.used + ends
+        self.used += len(ids)
+        self.known = pa.concat_arrays([self.known, new])
+
+
 class Encoder:
     """``encode(column)`` gives the ids of each text, without an end id."""
 
@@ -43,12 +69,7 @@ class Encoder:
         self.width = np.zeros(self.tokenizer.get_vocab_size(), np.int64)
         for token, i in self.tokenizer.get_vocab().items():
             self.width[i] = len(token)
-        self._clear()
-
-    def _clear(self) -> None:
-        self.known: dict[str, int] = {}
-        self.ids, self.used = np.zeros(1 << 16, np.uint32), 0
-        self.at = np.zeros(1 << 16, np.int64)  # where each known piece's ids begin; the next one's begin is their end
+        self.cache = _Cache()
 
     def _joined(self, pieces: list[str]) -> tuple[np.ndarray, np.ndarray]:
         """Ids of the pieces, one after another, and where each one's end. Pieces that may follow one another without
@@ -67,32 +88,48 @@ class Encoder:
         at = np.cumsum([len(p.encode()) for p in pieces])
         return flat, np.searchsorted(np.cumsum(self.width[flat]), at, "right")
 
-    def _lookup(self, pieces: list[str]) -> np.ndarray:
-        """The number of each distinct piece in the cache, after learning those that are new."""
-        new = list({p: 0 for p in pieces if p not in self.known})
-        if self.known and len(self.known) + len(new) > CACHE:
-            self._clear()
-            new = list(dict.fromkeys(pieces))
-        for i in range(0, len(new), 20_000):
-            part = new[i : i + 20_000]
-            flat, ends = self._joined(part)
-            n = len(self.known)
-            if self.used + len(flat) > len(self.ids):
-                self.ids = np.concatenate([self.ids, np.zeros(max(len(self.ids), len(flat)), np.uint32)])
-            if n + len(part) + 1 > len(self.at):
-                self.at = np.concatenate([self.at, np.zeros(max(len(self.at), len(part) + 1), np.int64)])
-            self.ids[self.used : self.used + len(flat)] = flat
-            self.at[n + 1 : n + 1 + len(part)] = self.used + ends
-            self.used += len(flat)
-            self.known.update(zip(part, range(n, n + len(part)), strict=True))
-        get = self.known.__getitem__
-        return np.fromiter(map(get, pieces), np.int64, len(pieces))
+    def _learn(self, pieces: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of distinct pieces, one after another, and where each one's end. A run of Latin letters and what follows
+        it are pre-tokens of their own, and both recur in other pieces, so they are encoded once each."""
+        cut = pc.extract_regex(pieces, _LETTERS)
+        whole = cut.is_null()
+        head = pc.if_else(whole, pieces, pc.struct_field(cut, "a"))
+        tail = pc.if_else(whole, pa.scalar("", pa.large_string()), pc.struct_field(cut, "b"))
+        head, tail = head.dictionary_encode(), tail.dictionary_encode()
+        # a tail is encoded behind a letter, as then all of them are one text; the letter's one id is left out
+        heads, tails = head.dictionary.to_pylist(), [_LEAD + t for t in tail.dictionary.to_pylist()]
+        flat, ends = self._joined(heads + tails)
+        begins = np.concatenate([[0], ends[:-1]])
+        begins[len(heads) :] += 1
+        n = len(pieces)
+        which = np.stack([head.indices.to_numpy(zero_copy_only=False), tail.indices.to_numpy(zero_copy_only=False) + len(heads)], 1).ravel().astype(np.int64)
+        lo, size = begins[which], (ends - begins)[which]
+        total = np.cumsum(size)
+        ids = flat[np.repeat(lo - (total - size), size) + np.arange(total[-1] if n else 0)]
+        return ids, total[1::2]
+
+    def _lookup(self, pieces: pa.Array) -> np.ndarray:
+        """The number of each piece in the cache, after learning those that are new."""
+        found = pc.index_in(pieces, value_set=self.cache.known)
+        if found.null_count == 0:
+            return found.to_numpy(zero_copy_only=False).astype(np.int64)
+        new = pc.unique(pieces.filter(found.is_null()))
+        if len(self.cache.known) and len(self.cache.known) + len(new) > CACHE:
+            self.cache = _Cache()
+            return self._lookup(pieces)
+        base = len(self.cache.known)
+        self.cache.add(new, *self._learn(new))
+        out = found.fill_null(0).to_numpy(zero_copy_only=False).astype(np.int64)
+        miss = found.is_null()
+        out[miss.to_numpy(zero_copy_only=False)] = base + pc.index_in(pieces.filter(miss), value_set=new).to_numpy(zero_copy_only=False)
+        return out
 
     def _gather(self, numbers: np.ndarray, bounds: np.ndarray) -> list[np.ndarray]:
         """Ids of the texts whose pieces lie between the bounds."""
-        lo, size = self.at[numbers], self.at[numbers + 1] - self.at[numbers]
+        at = self.cache.at
+        lo, size = at[numbers], at[numbers + 1] - at[numbers]
         ends = np.concatenate([[0], np.cumsum(size)])
-        flat = self.ids[np.repeat(lo - ends[:-1], size) + np.arange(ends[-1])]
+        flat = self.cache.ids[np.repeat(lo - ends[:-1], size) + np.arange(ends[-1])]
         cut = ends[bounds]
         return [flat[a:b] for a, b in zip(cut[:-1].tolist(), cut[1:].tolist(), strict=True)]
 
@@ -111,13 +148,13 @@ class Encoder:
             flat = pc.list_flatten(parts)
             bounds = bounds - bounds[0]
             code = flat.dictionary_encode()
-            kinds = code.dictionary.to_pylist()
+            kinds = code.dictionary
             first = np.zeros(len(flat), bool)
             first[bounds[:-1]] = True
             idx = code.indices.to_numpy(zero_copy_only=False).astype(np.int64)
             # one lookup for both forms, so that numbers stay valid if the cache is begun anew
             lead = np.unique(idx[first])
-            numbers = self._lookup([" " + k for k in kinds] + [kinds[k] for k in lead])
+            numbers = self._lookup(pa.concat_arrays([pc.binary_join_element_wise(pa.scalar("", pa.large_string()), kinds, pa.scalar(" ", pa.large_string())), kinds.take(pa.array(lead))]))
             spaced, bare = numbers[: len(kinds)], np.zeros(len(kinds), np.int64)
             bare[lead] = numbers[len(kinds) :]
             for i, ids in zip(plain, self._gather(np.where(first, bare[idx], spaced[idx]), bounds), strict=True):
@@ -126,7 +163,7 @@ class Encoder:
         if len(texts):
             cut = [self.pattern.findall(column[int(i)].as_py()) for i in texts]
             code = pa.array([p for c in cut for p in c], pa.large_string()).dictionary_encode()
-            numbers = self._lookup(code.dictionary.to_pylist())
+            numbers = self._lookup(code.dictionary)
             bounds = np.concatenate([[0], np.cumsum([len(c) for c in cut])]).astype(np.int64)
             for i, ids in zip(texts, self._gather(numbers[code.indices.to_numpy(zero_copy_only=False)], bounds), strict=True):
                 out[i] = ids

@@ -4,7 +4,7 @@ Each document's ids are cut where a rolling hash of the last ids has zero low bi
 chunks wherever they stand. Chunks are addressed by the SHA-256 of their bytes and stored once; a document is a recipe
 of chunk addresses. Recipes lie in ascending order of document id, in blocks whose hashes form a Merkle manifest.
 
-Format, in a folder: ``objects/kind=chunk`` (hash, n, payload: little-endian unsigned 16- or 32-bit ids), ``recipes``
+Format, in a folder: ``objects`` (of kind chunk: hash, n, payload of little-endian unsigned 16- or 32-bit ids), ``recipes``
 (block, place, doc_id, n_tokens, hashes, lengths) and ``manifest`` (level, node, hash). All are Parquet, written by
 Spark's own committer, so a lost executor only repeats tasks. Reading verifies every chunk against its address and
 every block against the manifest.
@@ -36,19 +36,26 @@ MEAN_CHUNK, MIN_CHUNK, MAX_CHUNK = 256, 64, 2048
 OBJECTS = "kind string, bucket int, hash binary, n long, payload binary, doc_id long, n_tokens long, hashes array<binary>, lengths array<int>"
 
 
-def cuts(ids: np.ndarray) -> list[int]:
-    """Ends of the chunks of one id stream."""
-    rolled = W.grams(W.mix(ids.astype(np.uint64) + W.U64(1)), WINDOW)
-    at = np.flatnonzero((rolled & W.U64(MEAN_CHUNK - 1)) == 0) + WINDOW
-    out, last = [], 0
-    for end in [*at.tolist(), len(ids)]:
-        while end - last > MAX_CHUNK:
-            last += MAX_CHUNK
-            out.append(last)
-        if end - last >= MIN_CHUNK or end == len(ids):
-            if end > last:
-                out.append(end)
-            last = end
+def cuts(streams: list[np.ndarray]) -> list[list[int]]:
+    """Ends of the chunks of each id stream."""
+    bounds = np.concatenate([[0], np.cumsum([len(x) for x in streams])]).astype(np.int64)
+    rolled = W.grams(W.mix(np.concatenate([np.zeros(0, np.uint32), *streams]).astype(np.uint64) + W.U64(1)), WINDOW)
+    at = np.flatnonzero((rolled & W.U64(MEAN_CHUNK - 1)) == 0)
+    owner = np.searchsorted(bounds, at, "right") - 1
+    inside = at + WINDOW <= bounds[owner + 1]
+    ends, owner = (at - bounds[owner] + WINDOW)[inside], owner[inside]
+    split = np.searchsorted(owner, np.arange(len(streams) + 1))
+    places, out = ends.tolist(), []
+    for k, ids in enumerate(streams):
+        mine, last = [], 0
+        for end in [*places[split[k] : split[k + 1]], len(ids)]:
+            while end - last > MAX_CHUNK:
+                last += MAX_CHUNK
+                mine.append(last)
+            if end > last and (end - last >= MIN_CHUNK or end == len(ids)):
+                mine.append(end)
+                last = end
+        out.append(mine)
     return out
 
 
@@ -62,8 +69,9 @@ def _objects(docs: DataFrame, id_col: str, text_col: str, tokenizer: str | None,
         for batch in batches:
             for part in W.slices(batch, "t", TOKEN_SLICE):
                 rows = []
-                for who, ids in zip(part.column("i").to_pylist(), T.encoded(part.column("t"), tokenizer), strict=True):
-                    raw, ends = memoryview(ids.astype(kind)).cast("B"), cuts(ids)
+                streams = list(T.encoded(part.column("t"), tokenizer))
+                for who, ids, ends in zip(part.column("i").to_pylist(), streams, cuts(streams), strict=True):
+                    raw = memoryview(ids.astype(kind)).cast("B")
                     hashes = []
                     for a, b in zip([0, *ends[:-1]], ends, strict=True):
                         payload = bytes(raw[a * width : b * width])
@@ -83,15 +91,16 @@ def _objects(docs: DataFrame, id_col: str, text_col: str, tokenizer: str | None,
 
 
 def _once(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Of rows sorted by hash, the first of each chunk; recipes pass."""
-    last = None
+    """The first of each chunk among the rows of a bucket; recipes pass."""
+    seen: set[bytes] = set()
     for b in batches:
-        keep_rows = []
+        rows = []
         for i, h in enumerate(b.column("hash").to_pylist()):
-            if h is None or h != last:
-                keep_rows.append(i)
-            last = h
-        yield b if len(keep_rows) == b.num_rows else b.take(pa.array(keep_rows, pa.int64()))
+            if h is None or h not in seen:
+                rows.append(i)
+                if h is not None:
+                    seen.add(h)
+        yield b if len(rows) == b.num_rows else b.take(pa.array(rows, pa.int64()))
 
 
 def _line(doc_id: str = "doc_id") -> Column:
@@ -123,9 +132,7 @@ def write_store(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: st
     spark = docs.sparkSession
     buckets = int(spark.conf.get("spark.sql.shuffle.partitions"))
     objects = _objects(docs, id_col, text_col, tokenizer, 2 if vocabulary <= 1 << 16 else 4, buckets)
-    names = objects.columns
-    once = objects.repartition(buckets, "bucket").sortWithinPartitions("kind", "hash").mapInArrow(_once, OBJECTS)
-    once.select(*names).write.partitionBy("kind").parquet(f"{path}/objects")
+    objects.repartition(buckets, "bucket").mapInArrow(_once, OBJECTS).write.parquet(f"{path}/objects")
 
     recipes = keep(_read_objects(spark, path, "recipe").select("doc_id", "n_tokens", "hashes", "lengths").repartitionByRange(buckets, F.col("doc_id").asc_nulls_first(), "n_tokens", "hashes").sortWithinPartitions(F.col("doc_id").asc_nulls_first(), "n_tokens", "hashes").withColumn("pid", F.spark_partition_id()))
     counts = sorted((r[0], r[1]) for r in recipes.groupBy("pid").count().collect())  # a row for each partition
@@ -142,8 +149,7 @@ def write_store(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: st
 
 
 def _read_objects(spark: SparkSession, path: str, kind: str) -> DataFrame:
-    fields = ", ".join(f for f in OBJECTS.split(", ") if not f.startswith(("kind", "bucket")))
-    return spark.read.schema(f"{fields}, kind string").option("basePath", f"{path}/objects").parquet(f"{path}/objects").where(F.col("kind") == kind)
+    return spark.read.schema(OBJECTS).parquet(f"{path}/objects").where(F.col("kind") == kind)
 
 
 def read_recipes(spark: SparkSession, path: str) -> DataFrame:
