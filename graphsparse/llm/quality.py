@@ -112,3 +112,28 @@ def passing(docs: DataFrame, text_col: str = "text") -> DataFrame:
 
 def op2_repetition(spark: SparkSession, sf_dir: str) -> DataFrame:
     return repetition(spark.read.parquet(f"{sf_dir}/documents.parquet"))
+
+
+def _gram_sql(n: int) -> str:
+    cover = f"(SELECT DISTINCT doc_id, unnest(range(pos, pos + {n})) AS pos FROM g WHERE n = {n} AND {{}})"
+    out = f"d{n} AS (SELECT doc_id, sum(len) AS c FROM {cover.format('rn > 1')} JOIN w USING (doc_id, pos) GROUP BY doc_id)"
+    return out + (f", again AS (SELECT doc_id, count(*) AS c FROM {cover.format('c > 1')} GROUP BY doc_id)" if n == REPEAT_WINDOW else "")
+
+
+OP2_SQL = f"""
+WITH t AS (SELECT doc_id, coalesce(text, '') AS text, regexp_extract_all(coalesce(text, ''), '[^\\x20\\x09-\\x0D]+') AS l FROM documents),
+w AS (SELECT doc_id, pos, length(l[pos]) AS len FROM (SELECT doc_id, l, unnest(range(1, len(l) + 1)) AS pos FROM t)),
+g AS (SELECT doc_id, n, pos, row_number() OVER (PARTITION BY doc_id, n, gram ORDER BY pos) AS rn, count(*) OVER (PARTITION BY doc_id, n, gram) AS c FROM (
+  SELECT doc_id, n, pos, array_to_string(l[pos:pos + n - 1], ' ') AS gram FROM (SELECT doc_id, l, n, unnest(range(1, len(l) - n + 2)) AS pos FROM t, (VALUES {", ".join(f"({n})" for n in NGRAM_SHARE)}) v(n) WHERE len(l) >= n))),
+{", ".join(_gram_sql(n) for n in NGRAM_SHARE)},
+lines AS (SELECT doc_id, line, row_number() OVER (PARTITION BY doc_id, line ORDER BY k) AS rn FROM (
+  SELECT doc_id, s[k] AS line, k FROM (SELECT doc_id, s, unnest(range(1, len(s) + 1)) AS k FROM (SELECT doc_id, string_split(text, chr(10)) AS s FROM t))) WHERE regexp_matches(line, '[^\\x20\\x09-\\x0D]')),
+q AS (SELECT doc_id, count(*) AS n_lines, count(*) FILTER (rn > 1) AS n_dup_lines, coalesce(sum(length(regexp_replace(line, '[\\x20\\x09-\\x0D]+', '', 'g'))) FILTER (rn > 1), 0) AS dup_line_chars FROM lines GROUP BY doc_id),
+m AS (SELECT t.doc_id, len(l)::BIGINT AS n_words, length(regexp_replace(text, '[\\x20\\x09-\\x0D]+', '', 'g')) AS word_chars, length(regexp_replace(text, '[^#*$%&|<>]', '', 'g')) AS n_symbols,
+  coalesce(n_dup_lines, 0) AS n_dup_lines, coalesce(again.c, 0) AS n_repeat_words, coalesce(n_lines, 0) AS n_lines, coalesce(dup_line_chars, 0)::BIGINT AS dup_line_chars,
+  {", ".join(f"coalesce(d{n}.c, 0)::BIGINT AS dup_{n}gram_chars" for n in NGRAM_SHARE)}
+  FROM t LEFT JOIN q USING (doc_id) LEFT JOIN again ON again.doc_id = t.doc_id {" ".join(f"LEFT JOIN d{n} ON d{n}.doc_id = t.doc_id" for n in NGRAM_SHARE)})
+SELECT *, n_words < {MIN_WORDS} OR 100 * n_repeat_words > {REPEAT_PERCENT} * n_words AS base_failed,
+  NOT (n_words < {MIN_WORDS} OR 100 * n_repeat_words > {REPEAT_PERCENT} * n_words OR n_dup_lines > {LINE_SHARE} * greatest(n_lines, 1) OR dup_line_chars > {LINE_CHAR_SHARE} * greatest(word_chars, 1)
+  {" ".join(f"OR dup_{n}gram_chars > {x} * greatest(word_chars, 1)" for n, x in NGRAM_SHARE.items())}) AS kept FROM m
+"""

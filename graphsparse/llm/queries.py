@@ -8,7 +8,7 @@ from graphsparse.llm.jaccard import op4_token_group_matrix
 from graphsparse.llm.lines import op9_patience_lines
 from graphsparse.llm.lm import OP3_SQL, op3_stupid_backoff
 from graphsparse.llm.packing import op8_large_item_matching
-from graphsparse.llm.quality import op2_repetition
+from graphsparse.llm.quality import OP2_SQL, op2_repetition
 from graphsparse.llm.sharding import op7_jump_hash
 from graphsparse.llm.store import op5_content_store
 from graphsparse.llm.substrings import op10_repeated_windows
@@ -27,5 +27,6 @@ QUERIES = {
 }
 
 ORACLE_SQL: dict[str, str] = {
+    "op2_repetition": OP2_SQL,
     "op3_stupid_backoff": OP3_SQL,
 }
