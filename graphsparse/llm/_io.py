@@ -4,6 +4,8 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from collections.abc import Iterator
+from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -35,3 +37,17 @@ def scratch(spark: SparkSession, name: str) -> str:
 def beside(side: DataFrame, limit: int = BROADCAST_ROWS) -> DataFrame:
     """The side of a join, marked for broadcast if its counted rows are few; it should be cheap to count (kept)."""
     return F.broadcast(side) if side.limit(limit + 1).count() <= limit else side
+
+
+_BATCH = "spark.sql.execution.arrow.maxRecordsPerBatch"
+
+
+@contextmanager
+def small_batches(spark: SparkSession, rows: int = 1_000) -> Iterator[None]:
+    """What is computed meanwhile passes rows to Python in batches of fewer rows, where a row may be large."""
+    before = spark.conf.get(_BATCH)
+    spark.conf.set(_BATCH, str(min(rows, int(before)) if int(before) > 0 else rows))
+    try:
+        yield
+    finally:
+        spark.conf.set(_BATCH, before)

@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from graphsparse.llm import _words as W
-from graphsparse.llm._io import beside, keep
+from graphsparse.llm._io import beside, keep, small_batches
 from graphsparse.llm.components import components
 
 SHINGLE, PERCENT, MORE = 5, 80, 5
@@ -135,14 +135,16 @@ def _verified(pairs: DataFrame, base: DataFrame, percent: int) -> DataFrame:
     own = sizes.select(F.col("v").alias("id"), "v", F.explode(F.sequence(F.lit(0), F.col("salts") - 1)).alias("salt"), F.lit(0).alias("turn"))
     routes = keep(to.unionByName(own))
     rows = base.join(beside(routes), "id").select("id", "v", "salt", "turn", "text").mapInArrow(_sets, "id long, v long, salt int, turn int, tokens array<long>")
-    return rows.repartition("v", "salt").sortWithinPartitions("v", "salt", "turn").mapInArrow(_linked(percent), "u long, v long")
+    with small_batches(base.sparkSession):
+        return keep(rows.repartition("v", "salt").sortWithinPartitions("v", "salt", "turn").mapInArrow(_linked(percent), "u long, v long"))
 
 
 def similar_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", percent: int = PERCENT) -> DataFrame:
     """doc_id, n_shingles, component_id of every document."""
     base = docs.select(docs[id_col].cast("long").alias("id"), docs[text_col].alias("text"))
     mins = [f"m{k}" for k in range(MIN_HASHES)]
-    facts = keep(base.mapInArrow(_facts, "id long, n long, s1 long, s2 long, " + ", ".join(f"{m} long" for m in mins)))
+    with small_batches(docs.sparkSession):
+        facts = keep(base.mapInArrow(_facts, "id long, n long, s1 long, s2 long, " + ", ".join(f"{m} long" for m in mins)))
     real = facts.where("n > 0 and id is not null")
     classes = keep(real.groupBy("n", "s1", "s2").agg(F.min("id").alias("rep"), *(F.first(m).alias(m) for m in mins)))
 
@@ -153,7 +155,7 @@ def similar_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
         p = classes.join(lead, m).where("rep > lead").select(F.col("rep").alias("u"), F.col("lead").alias("v"))
         pairs = p if pairs is None else pairs.unionByName(p)
     pairs = keep(pairs.distinct())
-    links = keep(_verified(pairs, base, percent))
+    links = _verified(pairs, base, percent)
     groups = keep(components(links))
 
     # documents whose lowest tokens stand in other groups too
