@@ -1,14 +1,14 @@
 """Stupid-backoff language-model scores of documents, from n-gram counts over all documents.
 
-An n-gram of order 1 to ORDER is in the model when its count is at least MIN_COUNT and SHARE of all words; the counts
-of the others are the unknown words' mass (order 1) or lead to the next lower order, at ALPHA for each step. A model
-so cut has at most 1/SHARE n-grams of an order, whatever the corpus, so it may be broadcast.
+Every n-gram of order 1 to ORDER whose count is at least MIN_COUNT is in the model; the counts of the others are the
+unknown words' mass (order 1) or lead to the next lower order, at ALPHA for each step. No table of counts is ever sent
+to the driver or broadcast:
 
-1. Each partition counts its n-grams and passes on those with half that share of its own words; summed in tables
-   partitioned by n-gram hash, those with half the share of all words are candidates. That loses none of the model:
-   an n-gram that isn't passed on by some partitions lacks less than half its count.
-2. The candidates are counted exactly over all documents, again by partial sums.
-3. The counts are joined to every n-gram of every document and the scores summed per document.
+1. Documents are put into chunks of about CHUNK_BYTES. A chunk asks for each of its distinct n-grams once, with its own
+   count; what it asks is dealt over ranges of the n-gram hash, in numbers that grow with the words.
+2. Each range sums its counts and answers every chunk in the order of its keys. However frequent an n-gram is, a range
+   has it at most once a chunk.
+3. The answers meet their chunk's texts again and the scores are summed per document.
 
 Words are taken in lower case A-Z. Defined cases: a null text has no words and a null score; a null id is passed
 through; repeated rows are scored each (and counted); an empty table gives an empty result.
@@ -18,160 +18,221 @@ from __future__ import annotations
 
 import math
 from collections.abc import Iterator
+from functools import cached_property
 
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from graphsparse.llm import _words as W
 from graphsparse.llm._io import keep
 
-ORDER, ALPHA, MIN_COUNT, SHARE = 3, 0.4, 2, 1 / (1 << 20)
+ORDER, ALPHA, MIN_COUNT = 3, 0.4, 2
+#: Text of a chunk, and n-grams (with repeats) to a range of hashes.
+CHUNK_BYTES, RANGE_GRAMS = 8 << 20, 6_000_000
+#: A chunk's or the model's (chunk -1) n-grams of an order in a range: sorted hashes, and counts of the least width.
+ROWS = "range long, chunk long, o int, keys binary, n binary"
 
 
-def _grams(w: W.Words, n: int) -> np.ndarray:
-    return W.windows(w, n)[1]
+def _rows(rows: list[tuple]) -> pa.RecordBatch:
+    types = [pa.int64(), pa.int64(), pa.int32(), pa.binary(), pa.binary()]
+    return pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], t) for k, t in enumerate(types)], ["range", "chunk", "o", "keys", "n"])
 
 
-def _merge(a: tuple[np.ndarray, np.ndarray], keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    k, n = np.unique(keys, return_counts=True)
-    if not len(a[0]):
-        return k, n
-    both, at = np.unique(np.concatenate([a[0], k]), return_inverse=True)
-    total = np.bincount(at, weights=np.concatenate([a[1], n]), minlength=len(both)).astype(np.int64)
-    return both, total
+def _pack(n: np.ndarray) -> bytes:
+    return n.astype(np.min_scalar_type(int(n.max(initial=0)))).tobytes()
 
 
-def _candidates(order: int, share: float):
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        counts = [(np.zeros(0, np.uint64), np.zeros(0, np.int64))] * order
-        pending: list[list[np.ndarray]] = [[] for _ in range(order)]
-        words = held = 0
+def _unpack(raw: bytes, size: int) -> np.ndarray:
+    return np.frombuffer(raw, f"u{len(raw) // size}").astype(np.int64) if size else np.zeros(0, np.int64)
 
-        def settle() -> None:
-            for k in range(order):
-                if pending[k]:
-                    counts[k] = _merge(counts[k], np.concatenate(pending[k]))
-                    pending[k] = []
 
-        for batch in batches:
-            for part in W.slices(batch, "text"):
-                w = W.words(part.column("text"), lower=True)
-                words += len(w.hashes)
-                held += len(w.hashes)
-                for k in range(order):
-                    pending[k].append(_grams(w, k + 1))
-                if held > 2_000_000:
-                    settle()
-                    held = 0
-        settle()
-        yield _rows(0, np.zeros(1, np.uint64), np.array([words]))
-        for k, (keys, n) in enumerate(counts):
-            ok = n >= share / 2 * words
-            yield _rows(k + 1, keys[ok], n[ok])
+def _chunked(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Rows of (chunk, words, body); a body is a compressed table of i and t."""
+    held: list[pa.RecordBatch] = []
+    size = words = made = 0
+
+    def flush() -> pa.RecordBatch:
+        sink = pa.BufferOutputStream()
+        with pa.ipc.new_stream(sink, held[0].schema, options=pa.ipc.IpcWriteOptions(compression="zstd")) as out:
+            for x in held:
+                out.write_batch(x)
+        name = (TaskContext.get().partitionId() << 32) + made
+        return pa.RecordBatch.from_arrays([pa.array([name], pa.int64()), pa.array([words], pa.int64()), pa.array([sink.getvalue().to_pybytes()], pa.binary())], ["chunk", "words", "body"])
 
-    return run
+    for batch in batches:
+        for part in W.slices(batch, "t"):
+            if held and size + len(W.buffers(part.column("t"))[0]) > CHUNK_BYTES:
+                yield flush()
+                held, size, words, made = [], 0, 0, made + 1
+            held.append(part)
+            size += len(W.buffers(part.column("t"))[0])
+            words += len(W.words(part.column("t")).starts)
+    if held:
+        yield flush()
 
 
-def _rows(order: int, keys: np.ndarray, n: np.ndarray) -> pa.RecordBatch:
-    return pa.RecordBatch.from_arrays([pa.array(np.full(len(keys), order, np.int32)), pa.array(keys.view(np.int64)), pa.array(n.astype(np.int64))], ["o", "h", "n"])
+def chunks(docs: DataFrame, id_col: str | None, text_col: str) -> DataFrame:
+    """The documents in chunks, kept, so that a chunk's number always names the same rows."""
+    name = (docs[id_col] if id_col else F.lit(None)).cast("long")
+    return keep(docs.select(name.alias("i"), docs[text_col].alias("t")).mapInArrow(_chunked, "chunk long, words long, body binary"))
 
 
-def _find(table: np.ndarray, keys: np.ndarray) -> np.ndarray:
-    """Place of each key in a sorted table, or -1."""
-    if not len(table):
-        return np.full(len(keys), -1, np.int64)
-    at = np.minimum(np.searchsorted(table, keys), len(table) - 1)
-    return np.where(table[at] == keys, at, -1)
+def _texts(body: bytes) -> Iterator[tuple[pa.RecordBatch, W.Words]]:
+    for batch in pa.ipc.open_stream(body):
+        yield batch, W.words(batch.column("t"), lower=True)
 
 
-def _exact(tables):
+def asked(docs: DataFrame, order: int, ranges: int, counted: bool) -> DataFrame:
+    """ROWS of the n-grams of every chunk, with the chunk's counts where they are to be counted."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        total = [np.zeros(len(t), np.int64) for t in tables.value]
         for batch in batches:
-            for part in W.slices(batch, "text"):
-                w = W.words(part.column("text"), lower=True)
-                for k, t in enumerate(tables.value):
-                    at = _find(t, _grams(w, k + 1))
-                    total[k] += np.bincount(at[at >= 0], minlength=len(t))
-        for k, t in enumerate(tables.value):
-            ok = total[k] > 0
-            yield _rows(k + 1, t[ok], total[k][ok])
+            for chunk, body in zip(batch.column("chunk").to_pylist(), batch.column("body"), strict=True):
+                grams: list[list[np.ndarray]] = [[] for _ in range(order)]
+                for _, w in _texts(body.as_py()):
+                    for k in range(order):
+                        grams[k].append(W.windows(w, k + 1)[1])
+                for k in range(order):
+                    keys, n = np.unique(np.concatenate(grams[k]), return_counts=True)
+                    grams[k] = []
+                    at = _bounds(keys, ranges)
+                    rows = [(r, chunk, k + 1, keys[at[r] : at[r + 1]].tobytes(), _pack(n[at[r] : at[r + 1]]) if counted else None) for r in np.flatnonzero(np.diff(at)).tolist()]
+                    if rows:
+                        yield _rows(rows)
+                W.release()
+
+    return docs.select("chunk", "body").mapInArrow(run, ROWS)
 
-    return run
+
+def _bounds(keys: np.ndarray, ranges: int) -> np.ndarray:
+    """Where each of the ranges of hashes begins among sorted keys, and the number of keys."""
+    least = np.array([(r << 64) // ranges for r in range(1, ranges)], np.uint64)
+    return np.concatenate([[0], np.searchsorted(keys, least), [len(keys)]])
+
+
+def answered(rows: DataFrame, ranges: int, min_count: int, reply: bool, table: bool) -> DataFrame:
+    """ROWS: every chunk's rows with the counts of all rows that have some, 0 where they are below min_count (without
+    keys); and a range's n-grams and counts of an order as those of chunk -1, or only their sum (without keys)."""
+
+    def run(group: pa.Table) -> pa.Table:
+        out = []
+        orders = group.column("o").to_numpy()
+        for o in np.unique(orders).tolist():
+            at = pa.array(np.flatnonzero(orders == o))
+            name, chunk, raw, n = (group.column(c).take(at).to_pylist() for c in ("range", "chunk", "keys", "n"))
+            keys = [np.frombuffer(k, np.uint64) for k in raw]
+            have = [(k, _unpack(c, len(k))) for k, c in zip(keys, n, strict=True) if c is not None]
+            every, where = np.unique(np.concatenate([np.zeros(0, np.uint64), *(k for k, _ in have)]), return_inverse=True)
+            total = np.zeros(len(every), np.int64)
+            np.add.at(total, where, np.concatenate([np.zeros(0, np.int64), *(c for _, c in have)]))
+            ok = total >= min_count
+            every, total = every[ok], total[ok]
+            if reply:
+                for r, c, k in zip(name, chunk, keys, strict=True):
+                    if c >= 0:
+                        p = np.minimum(np.searchsorted(every, k), max(0, len(every) - 1))
+                        out.append((r, c, o, None, _pack(np.where(every[p] == k, total[p], 0) if len(every) else np.zeros(len(k), np.int64))))
+            out.append((name[0], -1, o, every.tobytes(), _pack(total)) if table else (name[0], -1, o, None, _pack(total.sum(keepdims=True))))
+        W.release()
+        return pa.Table.from_batches([_rows(out)])
+
+    return rows.repartition(ranges, "range").groupBy("range").applyInArrow(run, ROWS)
 
 
 class Model:
-    """Sorted n-gram hashes and counts by order, and the number of words."""
-
-    def __init__(self, tables: list[tuple[np.ndarray, np.ndarray]], words: int, alpha: float = ALPHA):
-        self.tables, self.words, self.alpha = tables, words, alpha
-        self.unknown = max(1, words - int(tables[0][1].sum()))
-
-    def score(self, w: W.Words) -> tuple[np.ndarray, np.ndarray]:
-        """Log score of every word, and which words are unknown."""
-        n = len(w.hashes)
-        place = np.arange(n) - np.repeat(w.first[:-1], w.counts)
-        found = [np.full(n, -1, np.int64) for _ in self.tables]  # of the n-gram that begins at each word
-        for k, (keys, _) in enumerate(self.tables):
-            at, g = W.windows(w, k + 1)
-            found[k][at] = _find(keys, g)
-        logs = [np.log(c.astype(np.float64)) for _, c in self.tables]
-        unknown = found[0] < 0
-        out = np.full(n, math.log(self.unknown))
-        out[~unknown] = logs[0][found[0][~unknown]]
-        steps = np.minimum(place, len(self.tables) - 1)
-        out += steps * math.log(self.alpha) - math.log(max(1, self.words))
-        for k in range(1, len(self.tables)):
-            at = np.flatnonzero((place >= k) & (np.concatenate([np.full(k, -1), found[k][: n - k]])[:n] >= 0))
-            step = np.minimum(place[at], len(self.tables) - 1) - k
-            out[at] = logs[k][found[k][at - k]] - logs[k - 1][found[k - 1][at - k]] + step * math.log(self.alpha)
-        return out, unknown
-
-
-def train(docs: DataFrame, text_col: str = "text", order: int = ORDER, share: float = SHARE, min_count: int = MIN_COUNT) -> Model:
-    """The model of a table's texts."""
-    texts = docs.select(docs[text_col].alias("text"))
-    sums = keep(texts.mapInArrow(_candidates(order, share), "o int, h long, n long").groupBy("o", "h").agg(F.sum("n").alias("n")))
-    words = sum(r[0] for r in sums.where("o = 0").select("n").collect())
-    least = max(min_count, share * words)
-
-    def tables(df: DataFrame) -> list[tuple[np.ndarray, np.ndarray]]:
-        got = df.toArrow()  # at most 2 / share rows of each order
-        o, h, n = (got.column(c).to_numpy() for c in ("o", "h", "n"))
+    """Kept count tables in ranges of n-gram hashes, and the numbers of all and of unknown words."""
+
+    def __init__(self, rows: DataFrame, words: int, ranges: int, order: int, alpha: float):
+        self.rows, self.words, self.ranges, self.order, self.alpha = rows, words, ranges, order, alpha
+        self.unknown = max(1, words - sum(int(_unpack(r[1], len(r[0]) // 8).sum()) for r in rows.where("o = 1").select("keys", "n").toLocalIterator()))
+
+    @cached_property
+    def tables(self) -> list[tuple[np.ndarray, np.ndarray]]:
+        """Sorted hashes and counts by order, on the driver: to look into a small model, used by no query."""
+        got = self.rows.orderBy("range").collect()
         out = []
-        for k in range(1, order + 1):
-            keys, c = h[o == k].view(np.uint64), n[o == k]
-            by = np.argsort(keys)
-            out.append((keys[by], c[by]))
+        for o in range(1, self.order + 1):
+            keys = [np.frombuffer(r["keys"], np.uint64) for r in got if r["o"] == o]
+            n = [_unpack(r["n"], len(r["keys"]) // 8) for r in got if r["o"] == o]
+            out.append((np.concatenate([np.zeros(0, np.uint64), *keys]), np.concatenate([np.zeros(0, np.int64), *n])))
         return out
 
-    sc = docs.sparkSession.sparkContext
-    likely = sc.broadcast([t for t, _ in tables(sums.where((F.col("o") > 0) & (F.col("n") >= share / 2 * words)))])
-    exact = texts.mapInArrow(_exact(likely), "o int, h long, n long").groupBy("o", "h").agg(F.sum("n").alias("n")).where(F.col("n") >= least)
-    return Model(tables(exact), words)
+
+def word_scores(w: W.Words, counts: list[np.ndarray], words: int, unknown: int, alpha: float) -> tuple[np.ndarray, np.ndarray]:
+    """Log score of every word, and which words are unknown; counts are those of the n-grams that begin at each word."""
+    n, order = len(w.hashes), len(counts)
+    place = np.arange(n) - np.repeat(w.first[:-1], w.counts)
+    logs = [np.log(np.maximum(c, 1)) for c in counts]
+    steps = np.minimum(place, order - 1)
+    out = np.where(counts[0] > 0, logs[0], math.log(unknown)) + steps * math.log(alpha) - math.log(max(1, words))
+    for k in range(1, order):
+        at = np.flatnonzero((place >= k) & (np.concatenate([np.zeros(k, np.int64), counts[k][: n - k]])[:n] > 0))
+        out[at] = logs[k][at - k] - logs[k - 1][at - k] + (steps[at] - k) * math.log(alpha)
+    return out, counts[0] == 0
+
+
+def _plan(docs: DataFrame, order: int) -> tuple[int, int]:
+    """Words of the chunks, and the number of ranges for them."""
+    words = docs.agg(F.sum("words")).first()[0] or 0
+    return words, words * order // RANGE_GRAMS + 1
+
+
+def train(docs: DataFrame, text_col: str = "text", order: int = ORDER, min_count: int = MIN_COUNT, alpha: float = ALPHA) -> Model:
+    """The model of a table's texts."""
+    texts = chunks(docs, None, text_col)
+    words, ranges = _plan(texts, order)
+    return Model(keep(answered(asked(texts, order, ranges, True), ranges, min_count, False, True)), words, ranges, order, alpha)
+
+
+def _scored(texts: DataFrame, answers: DataFrame, words: int, unknown: int, ranges: int, order: int, alpha: float) -> DataFrame:
+    def run(group: pa.Table) -> pa.Table:
+        rows = sorted(group.select(["range", "o", "n"]).to_pylist(), key=lambda r: (r["o"], r["range"]))
+        body = next(r["n"] for r in rows if r["o"] == 0)
+        every = [(w, [W.windows(w, k + 1) for k in range(order)], b.column("i")) for b, w in _texts(body)]
+        counts = [[np.zeros(len(w.hashes), np.int64) for _ in range(order)] for w, _, _ in every]
+        for k in range(order):
+            keys = np.unique(np.concatenate([g[k][1] for _, g, _ in every]))
+            at = {r["range"]: r["n"] for r in rows if r["o"] == k + 1}
+            bounds = _bounds(keys, ranges)
+            total = np.concatenate([np.zeros(0, np.int64), *(_unpack(n, int(bounds[r + 1] - bounds[r])) for r, n in at.items())])
+            for c, (_, g, _) in zip(counts, every, strict=True):
+                c[k][g[k][0]] = total[np.searchsorted(keys, g[k][1])]
+        out = []
+        for c, (w, _, i) in zip(counts, every, strict=True):
+            s, new = word_scores(w, c, words, unknown, alpha)
+            total = np.bincount(w.text_of(), weights=s, minlength=len(w))
+            mean = np.round(total / np.maximum(w.counts, 1), 6)
+            out.append(pa.RecordBatch.from_arrays([i, pa.array(w.counts), pa.array(W.sums(new, w.first)), pa.array(mean, mask=w.counts == 0)], ["doc_id", "n_words", "n_unknown", "mean_log_score"]))
+        W.release()
+        return pa.Table.from_batches(out)
+
+    bodies = texts.select(F.lit(-1).cast("long").alias("range"), "chunk", F.lit(0).alias("o"), F.col("body").alias("n"))
+    both = answers.where("chunk >= 0").select("range", "chunk", "o", "n").unionByName(bodies)
+    return both.groupBy("chunk").applyInArrow(run, "doc_id long, n_words long, n_unknown long, mean_log_score double")
 
 
 def score(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, n_words, n_unknown and the mean log score of a word of every document."""
-    shared = docs.sparkSession.sparkContext.broadcast(model)
+    texts = chunks(docs, id_col, text_col)
+    rows = asked(texts, model.order, model.ranges, False).unionByName(model.rows)
+    return _scored(texts, answered(rows, model.ranges, 1, True, False), model.words, model.unknown, model.ranges, model.order, model.alpha)
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for part in W.slices(batch, "t"):
-                w = W.words(part.column("t"), lower=True)
-                s, unknown = shared.value.score(w)
-                total = np.bincount(w.text_of(), weights=s, minlength=len(w))
-                mean = np.round(total / np.maximum(w.counts, 1), 6)
-                yield pa.RecordBatch.from_arrays([part.column("i"), pa.array(w.counts), pa.array(W.sums(unknown, w.first)), pa.array(mean, mask=w.counts == 0)], ["doc_id", "n_words", "n_unknown", "mean_log_score"])
 
-    return docs.select(docs[id_col].cast("long").alias("i"), docs[text_col].alias("t")).mapInArrow(run, "doc_id long, n_words long, n_unknown long, mean_log_score double")
+def score_own(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", order: int = ORDER, min_count: int = MIN_COUNT, alpha: float = ALPHA) -> DataFrame:
+    """The scores by the model of the same documents: what train() and score() give, asked once."""
+    texts = chunks(docs, id_col, text_col)
+    words, ranges = _plan(texts, order)
+    answers = keep(answered(asked(texts, order, ranges, True), ranges, min_count, True, False))
+    known = sum(int(_unpack(r[0], 1)[0]) for r in answers.where("chunk < 0 and o = 1").select("n").toLocalIterator())
+    return _scored(texts, answers, words, max(1, words - known), ranges, order, alpha)
 
 
 def op3_stupid_backoff(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    return score(docs, train(docs))
+    return score_own(docs)
 
 
 OP3_SQL = """

@@ -191,6 +191,44 @@ def test_lm_counts(spark, docs, empty):
     assert lm.score(empty, model).count() == 0
 
 
+def backoff(texts):
+    """Words, unknown words and mean log score of each text by the definition, from counts of all n-grams."""
+    docs = [WORD.findall((t or "").translate(LOWER)) for t in texts]
+    c = Counter(tuple(w[k : k + n]) for w in docs for n in (1, 2, 3) for k in range(len(w) - n + 1))
+    c = {g: n for g, n in c.items() if n > 1}
+    total = sum(map(len, docs))
+    unknown = max(1, total - sum(n for g, n in c.items() if len(g) == 1))
+
+    def at(w, k):
+        steps = 0
+        for n in (min(k, 2), min(k, 1)):
+            if n and (g := tuple(w[k - n : k + 1])) in c and n + steps == min(k, 2):
+                return np.log(c[g] / c[g[:-1]]) + steps * np.log(0.4)
+            steps = min(k, 2) - n + 1 if n else steps
+        return np.log(c.get((w[k],), unknown) / total) + min(k, 2) * np.log(0.4)
+
+    return [(len(w), sum((x,) not in c for x in w), float(np.mean([at(w, k) for k in range(len(w))])) if w else None) for w in docs]
+
+
+def test_lm_scores(spark, docs, monkeypatch):
+    monkeypatch.setattr(lm, "RANGE_GRAMS", 500)
+    want = dict(zip([i for i, _ in fixture()], backoff([t for _, t in fixture()]), strict=True))
+    for df in (lm.score_own(docs), lm.score(docs, lm.train(docs))):
+        got = by_id(df)
+        assert len(got) == len(want)
+        for i, (n, new, mean) in want.items():
+            assert (got[i]["n_words"], got[i]["n_unknown"]) == (n, new)
+            assert got[i]["mean_log_score"] == (None if mean is None else pytest.approx(mean, abs=2e-6))
+
+
+def test_lm_keeps_rare_ngrams_of_a_large_corpus(spark):
+    """What occurs twice is in the model however many words there are."""
+    texts = ["a " * 2_500_000, "x y z", "x y z", "only"]
+    got = by_id(lm.score_own(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")))
+    assert got[1]["n_unknown"] == 0 and got[3]["n_unknown"] == 1
+    assert got[1]["mean_log_score"] == pytest.approx(np.log(2 / 2_500_007) / 3, abs=2e-6)
+
+
 def test_html(spark):
     page = "<html><body><nav>menu</nav><article><h1>T &amp; x</h1><p>a <b>b</b><br>c<p>d&nbsp;e<div class='share'>go</div><section class='comments'><p>hi</p></section></article><footer>f</footer>"
     same = "<body><div><div>site line of every page</div><p>own {}</p></div>"
