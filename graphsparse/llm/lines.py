@@ -3,8 +3,9 @@
 Documents that share a line are found through line hashes: a line held by at most RARE documents pairs all of them; a
 more frequent one pairs each later document with its first holder, so pairs stay in proportion to the lines however
 many documents hold them. Each pair's lines are aligned by patience diff (lines that are unique in both and in the
-same order, then the stretches between), and aligned common blocks of BLOCK_WORDS words or more are deleted from the
-document with the greater id.
+same order, then the stretches between; in a stretch without such lines the common run with the most words, then the
+stretches beside it), and aligned common blocks of BLOCK_WORDS words or more are deleted from the document with the
+greater id.
 
 Lines are compared without white space at their ends; lines without words are not counted and stay. Only lines of
 LINE_WORDS words or more lead to a pair. Defined cases: a null text has no lines; rows with a null id are left alone;
@@ -18,6 +19,7 @@ import hashlib
 from bisect import bisect_left
 from collections import Counter
 from collections.abc import Iterator
+from itertools import accumulate
 
 import numpy as np
 import pyarrow as pa
@@ -45,8 +47,56 @@ def real_lines(column: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     return w.ranges(w.starts[first], w.ends[last]), last - first + 1, np.searchsorted(first, w.first)
 
 
-def align(a: list[int], b: list[int]) -> list[tuple[int, int]]:
-    """Pairs of places in a and b of the patience alignment, ascending."""
+def heaviest(a: list[int], b: list[int], words: list[int]) -> tuple[int, int, int, int]:
+    """Of the common runs of a and b the one with the most words of b: its places in a and b, lines and words."""
+    # suffix automaton of b: transitions, suffix link, longest run and first end of each state
+    step: list[dict[int, int]] = [{}]
+    link, size, end = [-1], [0], [-1]
+    last = 0
+    for q, x in enumerate(b):
+        new = len(step)
+        step.append({})
+        link.append(0)
+        size.append(size[last] + 1)
+        end.append(q)
+        at = last
+        while at >= 0 and x not in step[at]:
+            step[at][x] = new
+            at = link[at]
+        if at >= 0:
+            to = step[at][x]
+            if size[at] + 1 == size[to]:
+                link[new] = to
+            else:
+                copy = len(step)
+                step.append(dict(step[to]))
+                link.append(link[to])
+                size.append(size[at] + 1)
+                end.append(end[to])
+                while at >= 0 and step[at].get(x) == to:
+                    step[at][x] = copy
+                    at = link[at]
+                link[to] = link[new] = copy
+        last = new
+    total = [0, *accumulate(words)]
+    best, at, n = (0, 0, 0, 0), 0, 0
+    for p, x in enumerate(a):
+        while at and x not in step[at]:
+            at = link[at]
+            n = size[at]
+        if x in step[at]:
+            at, n = step[at][x], n + 1
+            q = end[at] + 1
+            if total[q] - total[q - n] > best[3]:
+                best = (p + 1 - n, q - n, n, total[q] - total[q - n])
+    return best
+
+
+def align(a: list[int], b: list[int], words: list[int] | None = None) -> list[tuple[int, int]]:
+    """Pairs of places in a and b of the patience alignment, ascending. Given the words of b's lines, runs without a
+    line that is unique in both are aligned only if they have BLOCK_WORDS words; shorter ones are in no block."""
+    least = 1 if words is None else BLOCK_WORDS
+    words = [1] * len(b) if words is None else words
     out: list[tuple[int, int]] = []
     todo = [(0, len(a), 0, len(b))]
     while todo:
@@ -63,6 +113,11 @@ def align(a: list[int], b: list[int]) -> list[tuple[int, int]]:
         where = {x: p for p, x in enumerate(a[i:j], i) if once_a[x] == 1}
         both = [(where[x], q) for q, x in enumerate(b[k:m], k) if once_b[x] == 1 and x in where]
         if not both:
+            if once_a.keys() & once_b.keys():
+                p, q, n, weight = heaviest(a[i:j], b[k:m], words[k:m])
+                if weight >= least:
+                    out += [(i + p + x, k + q + x) for x in range(n)]
+                    todo += [(i, i + p, k, k + q), (i + p + n, j, k + q + n, m)]
             continue
         # longest run of places that ascend in both
         ends: list[int] = []
@@ -92,7 +147,7 @@ def common(a: list[int], b: list[int], words: list[int]) -> list[int]:
     out: list[int] = []
     run: list[int] = []
     last = None
-    for p, q in [*align(a, b), (-9, -9)]:
+    for p, q in [*align(a, b, words), (-9, -9)]:
         if last != (p - 1, q - 1):
             if sum(words[x] for x in run) >= BLOCK_WORDS:
                 out += run

@@ -123,6 +123,21 @@ def test_line_alignment(docs, empty):
     assert lines.dedupe_lines(empty).count() == 0
 
 
+def test_lines_that_repeat_are_aligned():
+    """A passage that the first text contains twice has no line that is unique in both."""
+    a, b = [10, 1, 2, 3, 11, 1, 2, 3, 12], [13, 1, 2, 3, 14]
+    assert lines.common(a, b, [6] * 5) == [1, 2, 3] and lines.align(a, b) == [(1, 1), (2, 2), (3, 3)]
+    assert lines.common([1, 9, 1, 2, 3, 2, 3], [7, 1, 2, 3, 8, 2], [4] * 6) == [1, 2, 3]
+    assert lines.common([10, 1, 11, 1], [13, 1, 14], [6] * 3) == []
+    r = np.random.default_rng(3)
+    for _ in range(300):
+        a, b = (r.integers(0, 4, r.integers(0, 12)).tolist() for _ in range(2))
+        n = [(3, 1, 7, 2)[x] for x in b]
+        p, q, k, weight = lines.heaviest(a, b, n)
+        assert a[p : p + k] == b[q : q + k] and sum(n[q : q + k]) == weight
+        assert weight == max((sum(n[y : y + z]) for x in range(len(a)) for y in range(len(b)) for z in range(1, len(b) - y + 1) if a[x : x + z] == b[y : y + z]), default=0)
+
+
 def test_spaced_seeds(spark, docs, empty):
     item = " ".join(prose(5, 120).split()[10:40])
     changed = item.split()
