@@ -1,14 +1,15 @@
 """Line deduplication by pairwise alignment.
 
-Documents that share a line are found through line hashes: a line held by at most RARE documents pairs all of them; a
-more frequent one pairs each later document with its first holder, so pairs stay in proportion to the lines however
-many documents hold them. Each pair's lines are aligned by patience diff (lines that are unique in both and in the
+Documents that share a block are found through hashes of runs of lines: from every line on, the shortest run that has
+BLOCK_WORDS words, however short its lines are, so every common block begins with a run that both documents hold. A run
+held by at most RARE documents pairs all of them; a more frequent one pairs each later document with its first holder,
+so pairs stay in proportion to the lines however many documents hold them. Open: a frequent run that crosses another
+common block in its first holder isn't aligned there, and its other holders aren't tried. Each pair's lines are aligned by patience diff (lines that are unique in both and in the
 same order, then the stretches between; in a stretch without such lines the common run with the most words, then the
 stretches beside it), and aligned common blocks of BLOCK_WORDS words or more are deleted from the document with the
 greater id.
 
-Lines are compared without white space at their ends; lines without words are not counted and stay. Only lines of
-LINE_WORDS words or more lead to a pair. Defined cases: a null text has no lines; rows with a null id are left alone;
+Lines are compared without white space at their ends; lines without words are not counted and stay. Defined cases: a null text has no lines; rows with a null id are left alone;
 rows that share an id are never compared with each other, and what is deleted from one is deleted from all; an empty
 table gives an empty result.
 """
@@ -29,7 +30,8 @@ from pyspark.sql import functions as F
 from graphsparse.llm import _words as W
 from graphsparse.llm._io import beside, keep
 
-LINE_WORDS, BLOCK_WORDS, RARE = 5, 10, 4
+BLOCK_WORDS, RARE = 10, 4
+_STEP_INV = pow(W._STEP, -1, 1 << 64)
 
 
 def real_lines(column: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -47,6 +49,19 @@ def real_lines(column: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     return w.ranges(w.starts[first], w.ends[last]), last - first + 1, np.searchsorted(first, w.first)
 
 
+def runs(h: np.ndarray, n: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Hash of the shortest run of lines of one text that begins at a line and has BLOCK_WORDS words, for every line
+    that has one, and the bounds between texts."""
+    words = np.concatenate([[0], np.cumsum(n)])
+    end = np.searchsorted(words, words[:-1] + BLOCK_WORDS)
+    at = np.flatnonzero(end <= np.repeat(bounds[1:], np.diff(bounds)))
+    end = end[at]
+    prefix = np.zeros(len(h) + 1, np.uint64)
+    np.cumsum(h * W.powers(W._STEP, len(h)), out=prefix[1:])
+    keys = W.mix((prefix[end] - prefix[at]) * W.powers(_STEP_INV, len(h) + 1)[at] + (end - at).astype(np.uint64))
+    return keys, np.searchsorted(at, bounds)
+
+
 def heaviest(a: list[int], b: list[int], words: list[int]) -> tuple[int, int, int, int]:
     """Of the common runs of a and b the one with the most words of b: its places in a and b, lines and words."""
     # suffix automaton of b: transitions, suffix link, longest run and first end of each state
@@ -162,7 +177,9 @@ def _held(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in W.slices(batch, "text"):
             h, n, b = real_lines(part.column("text"))
             at = pa.array(b, pa.int32())
-            yield pa.RecordBatch.from_arrays([part.column("id"), pa.ListArray.from_arrays(at, pa.array(h.view(np.int64))), pa.ListArray.from_arrays(at, pa.array(n.astype(np.int32)))], ["id", "h", "n"])
+            keys, first = runs(h, n, b)
+            r = pa.ListArray.from_arrays(pa.array(first, pa.int32()), pa.array(keys.view(np.int64)))
+            yield pa.RecordBatch.from_arrays([part.column("id"), pa.ListArray.from_arrays(at, pa.array(h.view(np.int64))), pa.ListArray.from_arrays(at, pa.array(n.astype(np.int32))), r], ["id", "h", "n", "r"])
 
 
 def _aligned(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -174,8 +191,8 @@ def _aligned(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def removals(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, gone): which of a document's lines with words are deleted."""
     base = docs.where(docs[id_col].isNotNull()).select(docs[id_col].cast("long").alias("id"), docs[text_col].alias("text"))
-    held = keep(base.mapInArrow(_held, "id long, h array<long>, n array<int>").where(F.size("h") > 0))
-    rows = held.select("id", F.explode(F.arrays_zip("h", "n")).alias("x")).where(F.col("x.n") >= LINE_WORDS).select("id", F.col("x.h").alias("h")).distinct()
+    held = keep(base.mapInArrow(_held, "id long, h array<long>, n array<int>, r array<long>").where(F.size("r") > 0))
+    rows = held.select("id", F.explode("r").alias("h")).distinct()
     known = rows.groupBy("h").agg(F.min("id").alias("lead"), F.count(F.lit(1)).alias("df")).where("df > 1")
     shared = keep(rows.join(known, "h"))
     rare = shared.where(F.col("df") <= RARE).select("h", "id")

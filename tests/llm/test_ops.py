@@ -138,6 +138,21 @@ def test_lines_that_repeat_are_aligned():
         assert weight == max((sum(n[y : y + z]) for x in range(len(a)) for y in range(len(b)) for z in range(1, len(b) - y + 1) if a[x : x + z] == b[y : y + z]), default=0)
 
 
+def test_blocks_of_short_lines_are_found(spark):
+    """A copy in lines of four words, and a block whose frequent lines have different first holders."""
+    verse = "\n".join(f"v{k} w{k} x{k} y{k}" for k in range(15))
+    one, two = "a b c d e f", "g h i j k l"
+    texts = [verse, "own line of words\n" + verse, one, two, *(f"text {k}\n{one}\n{two}\nend {k}" for k in range(8))]
+    got = by_id(lines.line_report(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")))
+    assert [got[k]["n_removed"] for k in range(len(texts))] == [0, 15, 0, 0, 0, *[2] * 7]
+
+
+def test_runs_of_lines():
+    h, n = np.array([1, 2, 3, 1, 2, 3, 2], np.uint64), np.array([4, 4, 4, 4, 4, 4, 10])
+    keys, first = lines.runs(h, n, np.array([0, 0, 3, 6, 7]))
+    assert first.tolist() == [0, 0, 1, 2, 3] and keys[0] == keys[1] != keys[2]
+
+
 def test_spaced_seeds(spark, docs, empty):
     item = " ".join(prose(5, 120).split()[10:40])
     changed = item.split()
