@@ -3,7 +3,10 @@
 Fixed masks choose some places of a short run of words and ignore the others, so a substituted word spoils only the
 runs that look at it. Hashes of masked runs of benchmark items are joined to those of every place of every document;
 each hit names a document, an item and their relative shift, along which the words around the hit are compared. A
-document overlaps an item if a stretch with at most one substitution in five agrees in enough words.
+document overlaps an item if a stretch with at most one substitution in five agrees in enough words; the stretch may be
+the whole item. No such stretch is without a hit: one of 20 words or more has four words in a row between its
+substitutions, and for 6 to 19 words every layout is found by one of the masks of four places (enumerated in the tests);
+items of 5 words have a mask of their own besides.
 
 The benchmark is a stated query set, held in blocks of bounded size that are compared with all rows one after another.
 Words are taken in lower case A-Z. Defined cases: null texts and items are empty; items of fewer than MIN_ITEM words
@@ -22,8 +25,9 @@ from pyspark.sql import functions as F
 
 from graphsparse.llm import _words as W
 
-#: The masks, as the places that they look at. Each has 7 of 11 places.
-MASKS = ((0, 1, 2, 4, 7, 9, 10), (0, 1, 3, 5, 6, 9, 10), (0, 2, 3, 4, 6, 8, 10), (0, 1, 2, 3, 4, 5, 6))
+#: The masks, as the places that they look at: four of 7 places, two of 4, and one for items of MIN_ITEM words.
+MASKS = ((0, 1, 2, 4, 7, 9, 10), (0, 1, 3, 5, 6, 9, 10), (0, 2, 3, 4, 6, 8, 10), (0, 1, 2, 3, 4, 5, 6), (0, 1, 2, 3), (0, 1, 3, 4))
+LEAST_MASK = (0, 1, 2)
 MIN_ITEM = 5
 #: Words that must agree, or this share of a shorter item's; and what a substitution costs against an agreement.
 MIN_WORDS, MIN_SHARE, COST = 13, 0.8, 4
@@ -37,23 +41,21 @@ class Index:
     def __init__(self, ids: list[int], texts: list[str | None]):
         w = W.words(pa.array(texts, pa.string()), lower=True)
         self.ids, self.words, self.first = np.array(ids, np.int64), w.hashes, w.first
-        self.short = sorted({int(n) for n in w.counts if MIN_ITEM <= n < 11})
+        self.least = bool((w.counts == MIN_ITEM).any())
         item = w.text_of()
         keys, places = [], []
         for m in self.masks():
             at, g = _masked(w, m)
-            ok = w.counts[item[at]] == len(m) if m in self.exact() else np.ones(len(at), bool)
+            size = w.counts[item[at]]
+            ok = size == MIN_ITEM if m == LEAST_MASK else size >= MIN_ITEM
             keys.append(g[ok])
             places.append(at[ok])
         keys, places = np.concatenate([np.zeros(0, W.U64), *keys]), np.concatenate([np.zeros(0, np.int64), *places])
         order = np.argsort(keys, kind="stable")
         self.keys, self.places, self.item = keys[order], places[order], item
 
-    def exact(self) -> list[tuple[int, ...]]:
-        return [tuple(range(n)) for n in self.short]
-
     def masks(self) -> list[tuple[int, ...]]:
-        return [*MASKS, *(m for m in self.exact() if m not in MASKS)]
+        return [*MASKS, LEAST_MASK] if self.least else [*MASKS]
 
 
 def _masked(w: W.Words, mask: tuple[int, ...]) -> tuple[np.ndarray, np.ndarray]:
@@ -69,6 +71,16 @@ def _masked(w: W.Words, mask: tuple[int, ...]) -> tuple[np.ndarray, np.ndarray]:
     return np.flatnonzero(ok), W.mix(g[ok])
 
 
+def agreement(same: np.ndarray) -> int:
+    """Most agreeing words of a stretch that has at least COST of them for every substitution."""
+    score = np.concatenate([[0], np.cumsum(np.where(same, 1, -COST))])
+    # from each place on, the last end whose score isn't lower: the highest score from an end on falls with the end
+    later = np.maximum.accumulate(score[::-1])
+    end = len(same) - np.searchsorted(later, score, "left")
+    agree = np.concatenate([[0], np.cumsum(same)])
+    return int((agree[end] - agree).max())
+
+
 def overlaps(column: pa.Array, index: Index) -> list[dict[int, int]]:
     """For each text, the items that it overlaps and the agreeing words of the best stretch."""
     w = W.words(column, lower=True)
@@ -93,11 +105,7 @@ def overlaps(column: pa.Array, index: Index) -> list[dict[int, int]]:
         lo = max(index.first[i], w.first[t] - s)
         hi = min(index.first[i + 1], w.first[t + 1] - s)
         same = w.hashes[lo + s : hi + s] == index.words[lo:hi]
-        score = np.concatenate([[0], np.cumsum(np.where(same, 1, -COST))])
-        gain = score - np.minimum.accumulate(score)
-        end = int(gain.argmax())
-        begin = int(score[: end + 1].argmin())
-        agree = int(same[begin:end].sum())
+        agree = agreement(same)
         size = int(index.first[i + 1] - index.first[i])
         if agree >= min(MIN_WORDS, -(-size * 4 // 5)):
             name = int(index.ids[i])

@@ -6,6 +6,7 @@ import hashlib
 import re
 import zlib
 from collections import Counter
+from itertools import combinations
 
 import numpy as np
 import pyarrow as pa
@@ -165,6 +166,28 @@ def test_spaced_seeds(spark, docs, empty):
     assert decontaminate.decontaminate(empty, bench).count() == 0 and decontaminate.decontaminate(docs, bench.where("item_id < 0")).count() == len(fixture())
 
 
+def test_every_layout_of_one_substitution_in_five_is_found():
+    for n in range(5, 21):
+        item = [f"i{k}" for k in range(n)]
+        index = decontaminate.Index([7], [" ".join(item)])
+        layouts = [x for r in range(n // 5 + 1) for x in combinations(range(n), r)]
+        texts = [" ".join(["before", *("other" if k in x else w for k, w in enumerate(item)), "after"]) for x in layouts]
+        found = decontaminate.overlaps(pa.array(texts), index)
+        assert all(f.get(7, 0) >= min(13, -(-n * 4 // 5)) for f in found), n
+    words = [f"i{k}" for k in range(40)]
+    fifth = " ".join("other" if k % 5 == 4 else w for k, w in enumerate(words))
+    assert decontaminate.overlaps(pa.array([fifth, " ".join(words[:9])]), decontaminate.Index([7], [" ".join(words)])) == [{7: 32}, {}]
+
+
+def test_agreement():
+    r = np.random.default_rng(4)
+    for _ in range(300):
+        same = r.random(r.integers(0, 40)) < 0.75
+        n = len(same)
+        want = max((int(same[i:j].sum()) for i in range(n) for j in range(i + 1, n + 1) if same[i:j].sum() >= 4 * (~same[i:j]).sum()), default=0)
+        assert decontaminate.agreement(same) == want
+
+
 def test_store_round_trip(spark, docs, empty, tmp_path):
     from graphsparse import _tokenizer_assets
     from tokenizers import Tokenizer
