@@ -119,14 +119,18 @@ def node_samples(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
-def walk_samples(walks: DataFrame, window: int, n_neg: int, pool: int, seed: int = 71) -> DataFrame:
-    """Center and context pairs of walks with uniform negatives from ids 0 .. pool - 1; side information by brand and
-    kind of id."""
+def walk_samples(walks: DataFrame, window: int, n_neg: int, nodes: DataFrame, seed: int = 71) -> DataFrame:
+    """Center and context pairs of walks with uniform negatives from the graph's nodes (nid) of the context's type; side
+    information by brand and kind of id."""
+    from graphsparse.sample.negative import negatives_uniform
     from graphsparse.sample.walk import skip_gram_pairs
 
     p = skip_gram_pairs(walks, window).groupBy(F.col("center").alias("a"), F.col("context").alias("b")).agg(F.count(F.lit(1)).alias("n"))
-    neg = F.transform(F.sequence(F.lit(0), F.lit(n_neg - 1)), lambda k: F.floor(draw(seed, "a", "b", k) * pool).cast("long"))
-    return p.select(
-        F.xxhash64("a", "b").bitwiseAND(F.lit((1 << 60) - 1)).alias("sid"), F.array("a").alias("center"), F.array("b").alias("context"), neg.alias("neg"),
+    kind = lambda c: F.shiftright(c, 48).alias("type")
+    pool = nodes.select(F.col("nid").alias("rid"), kind("nid")).distinct()
+    drawn = negatives_uniform(p.select(F.col("a").alias("u"), F.col("b").alias("i"), kind("b")), pool, n_neg, seed, by=["type"])
+    drawn = drawn.groupBy(F.col("u").alias("a"), F.col("i").alias("b")).agg(F.sort_array(F.collect_list(F.struct("k", "neg"))).getField("neg").alias("neg"))
+    return p.join(drawn, ["a", "b"]).select(
+        F.xxhash64("a", "b").bitwiseAND(F.lit((1 << 60) - 1)).alias("sid"), F.array("a").alias("center"), F.array("b").alias("context"), "neg",
         F.array("a").alias("mix"), _ids(F.col("a") % 25).alias("brand"), _ids(F.col("a") % 7).alias("kind"),
     )

@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from graphsparse import metrics
 from graphsparse.graph import build
+from graphsparse.graph.partition import nodes_of
 from graphsparse.models.core import Graph, HistorySoftmax, Model, NodeClassifier, Ranker, SkipGram, TwoTower, catalogue
 from graphsparse.params.ops import nearest
 from graphsparse.plans.lineage import keep
@@ -93,25 +94,26 @@ def embedding(how: str):
     """Node vectors from walks on the event graph: losses by epoch."""
 
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        e = build.event_steps(spark, sf_dir)
+        e = graph = build.event_steps(spark, sf_dir)
         begin = walks.starts(e.select(F.col("src").alias("nid")).distinct(), 4)
         if how == "node2vec":
             w = walks.walk_second_order(e, begin, 20, 3, 1.0, 0.5)
         elif how == "struc2vec":
             from graphsparse.graph.structure import structural_walks
 
-            w = structural_walks(build.nearest_vectors(spark, sf_dir, 4), 2, 2, 10, 3)
+            graph = build.nearest_vectors(spark, sf_dir, 4)
+            w = structural_walks(graph, 2, 2, 10, 3)
         elif how == "metapath2vec":
             from graphsparse.graph.store import build_adjacency
 
-            codes = build.schema_graph(spark, sf_dir)
+            codes = graph = build.schema_graph(spark, sf_dir)
             nodes = build.table(spark, sf_dir, "customer").select(F.col("c_custkey").alias("nid"))
             w = walks.walk_first_order(build_adjacency(codes, weight=None), walks.starts(nodes, 1), 9, 3, path_types=[build.CUSTOMER, build.ORDER, build.PART, build.ORDER])
         else:
             from graphsparse.graph.store import build_adjacency
 
             w = walks.walk_first_order(build_adjacency(e), begin, 10, 3, weighted=how == "side_information_walks")
-        pairs = keep(samples.walk_samples(w, 3, 3, 500))
+        pairs = keep(samples.walk_samples(w, 3, 3, nodes_of(graph)))
         model = SkipGram(dim=DIM, side=("brand", "kind")) if how == "side_information_walks" else SkipGram(dim=DIM)
         t = fit(model, pairs, Config(epochs=EPOCHS, parts=4, lr=0.1))
         return _rows(spark, [(how, k, float(x), vectors(t, "node").count()) for k, x in enumerate(t.losses)], "model string, epoch int, loss double, nodes long")

@@ -178,6 +178,18 @@ def test_hierarchical_negatives_follow_the_weights(spark):
     assert share("naive") == pytest.approx(0.5, abs=0.03)
 
 
+def test_walk_negatives_come_from_the_nodes_of_the_context_s_type(spark):
+    from graphsparse.workloads.samples import walk_samples
+
+    t = 1 << 48
+    nodes = [*range(1000, 1020), *range(t + 5, t + 15)]
+    w = spark.createDataFrame([(k, k, [1000 + k, t + 5 + k, 1001 + k], [1, 1, 1]) for k in range(10)], "wid long, start long, path array<long>, trials array<int>")
+    rows = walk_samples(w, 2, 3, spark.createDataFrame([(n,) for n in nodes], "nid long")).collect()
+    assert len({r["sid"] for r in rows}) == len(rows) > 30 and all(len(r["neg"]) == 3 for r in rows)
+    assert all(x in nodes and x >> 48 == r["context"][0] >> 48 for r in rows for x in r["neg"])
+    assert len({x for r in rows for x in r["neg"]}) > 25
+
+
 def test_partitioners(spark):
     two = [(a, b, 1) for base in (0, 10) for a in range(base, base + 10) for b in range(base, base + 10) if a != b] + [(0, 10, 1)]
     e = edges(spark, two)
