@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 from collections.abc import Iterator
 from contextlib import contextmanager
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Rows of (id, flag) that may be broadcast; a larger side is joined by a shuffle.
@@ -15,10 +16,12 @@ BROADCAST_ROWS = 500_000
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The cluster's checkpoint folder; where none is named (tests), one of this machine."""
+    """The cluster's checkpoint folder. Where none is named, one of this machine if all of Spark runs on it (tests)."""
     sc = spark.sparkContext
     named = sc.getConf().get("spark.checkpoint.dir")
     if not named and not sc.getCheckpointDir():
+        if not re.fullmatch(r"local(\[.*\])?", sc.master):
+            raise ValueError("name a folder that all machines share in spark.checkpoint.dir")
         sc.setCheckpointDir(tempfile.mkdtemp(prefix="graphsparse-"))
     return named or sc.getCheckpointDir()
 
@@ -39,6 +42,19 @@ def beside(side: DataFrame, limit: int = BROADCAST_ROWS) -> DataFrame:
     return F.broadcast(side) if side.limit(limit + 1).count() <= limit else side
 
 
+def col(name: str) -> Column:
+    """A column of this very name, dots and all."""
+    return F.col("`" + name.replace("`", "``") + "`")
+
+
+def fresh(df: DataFrame, name: str) -> str:
+    """A name that no column has, in any case of letters."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
 _BATCH = "spark.sql.execution.arrow.maxRecordsPerBatch"
 
 

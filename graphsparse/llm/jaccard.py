@@ -3,14 +3,14 @@
 Two documents link when 100 * |A and B| >= PERCENT * |A or B| for their sets of SHINGLE-word shingles. Copies (equal
 sets) are one class throughout. Then
 
-1. *Groups*: classes that share a min-hash are compared with the class of least id that has it. Those that link form
-   groups of similar documents: a near copy joins its group for one comparison, however many there are.
-2. *Token-group matrix*: which groups hold which token, as the union of their members' tokens. Of a document only its
-   lowest tokens by hash are needed: if A and B link, they share at least MORE/100 * 0.8 of |A| among the lowest
-   (100 - PERCENT + MORE) percent of both. Tokens in one group only can't link groups; documents with too few others
-   are done. The rest is looked at once more, with rare tokens first.
-3. *Bound*: tokens of a document in a group's union are counted; only groups that reach the bound are opened, and
-   their members compared exactly.
+1. *Groups*: classes that share a min-hash are compared with the class of least id that has it, if half of all their
+   min-hashes agree. Those that link form groups of similar documents: a near copy joins its group for one comparison, however many there are.
+2. *Documents that meet other groups*: if A and B link, they share at least MORE/100 * 0.8 of |A| among the lowest
+   (100 - PERCENT + MORE) percent of both by hash. Tokens in one group only can't link groups; documents with too few
+   others are done, and so are those with too few among all their tokens.
+3. *Token-group matrix*: which groups hold which token among the rarest tokens of their members, a union with the least
+   size and the largest partner of the members that hold it. A document's tokens that meet the bounds open a group
+   (``_matrix_pairs`` has them); its members with that token that meet their own bounds are compared exactly.
 
 No group is gathered in one task, no pairs within a group are listed, and no link between different groups is lost.
 Defined cases: texts of fewer words than a shingle are one shingle, texts without words link with nothing; rows with a
@@ -28,12 +28,12 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from graphsparse.llm import _words as W
-from graphsparse.llm._io import beside, keep, small_batches
+from graphsparse.llm._io import beside, col, fresh, keep, small_batches
 from graphsparse.llm.components import components
 
 SHINGLE, PERCENT, MORE = 5, 80, 5
-#: Min-hashes of a set; the first round of grouping takes some, the second all.
-MIN_HASHES, FIRST_HASHES = 6, 3
+#: Min-hashes of a set, those that name a leader, and those that must agree for a comparison with it.
+MIN_HASHES, FIRST_HASHES, LIKE = 6, 3, 3
 
 
 def shingle_sets(column: pa.Array, n: int = SHINGLE) -> tuple[np.ndarray, np.ndarray]:
@@ -139,23 +139,50 @@ def _verified(pairs: DataFrame, base: DataFrame, percent: int) -> DataFrame:
         return keep(rows.repartition("v", "salt").sortWithinPartitions("v", "salt", "turn").mapInArrow(_linked(percent), "u long, v long"))
 
 
+def _leads(classes: DataFrame, percent: int) -> DataFrame:
+    """(u, v): classes and the class of least id that has one of their first min-hashes, if the sizes allow a link and
+    LIKE of all min-hashes agree."""
+    mins = [f"m{k}" for k in range(MIN_HASHES)]
+    row = F.struct("rep", "n", *mins)
+    named = classes.select(row.alias("x"), F.posexplode(F.array(*mins[:FIRST_HASHES])).alias("k", "m"))
+    lead = named.groupBy("k", "m").agg(F.min("x").alias("y"), F.max("x.rep").alias("last")).where("y.rep < last").drop("last")
+    alike = F.expr(" + ".join(f"int(x.{m} = y.{m})" for m in mins)) >= LIKE
+    fits = F.expr(f"100 * least(x.n, y.n) >= {percent} * greatest(x.n, y.n) and x.rep > y.rep")
+    return named.join(lead, ["k", "m"]).where(fits & alike).select(F.col("x.rep").alias("u"), F.col("y.rep").alias("v")).distinct()
+
+
+def _matrix_pairs(rows: DataFrame, rare: DataFrame, percent: int) -> DataFrame:
+    """(u, v) of documents in different groups that the token-group matrix leaves open.
+
+    Every set is put in one order: tokens of one group only, then the others by their number of documents. If the first
+    common token of two sets of n and m tokens is the n's one at place p, they share at most n - p; and never more than
+    the s tokens that other groups hold too. A link shares at least percent / (100 + percent) * (n + m), so both bound
+    m: ``percent * m <= r``, and rows whose r is below any partner's size are left out. Of a pair the smaller document is
+    in the matrix, which needs its r to reach its own size.
+    """
+    p = F.col("n") - F.col("s") + F.col("i")
+    spread = rows.join(rare, "token").groupBy("id", "grp", "n").agg(F.array_sort(F.collect_list(F.struct("df", "token"))).alias("t"))
+    spread = spread.select("id", "grp", "n", F.size("t").alias("s"), F.posexplode("t.token").alias("i", "token"))
+    spread = spread.withColumn("r", F.least(100 * F.col("n") - (100 + percent) * p, (100 + percent) * F.col("s") - percent * F.col("n")))
+    probe = keep(spread.where(100 * F.col("r") >= percent * percent * F.col("n")).select("id", "grp", "n", "r", "token"))
+    held = probe.where(F.col("r") >= percent * F.col("n")).select("token", F.col("grp").alias("of"), F.col("id").alias("v"), F.col("n").alias("nv"), F.col("r").alias("rv"))
+    matrix = held.groupBy("token", "of").agg(F.min("nv").alias("least"), F.max("rv").alias("most"))
+    opened = probe.join(matrix, "token").where(f"grp != of and least <= n and {percent} * least <= r and {percent} * n <= most").select("id", "n", "r", "token", "of")
+    pairs = opened.join(held, ["token", "of"]).where(f"nv <= n and {percent} * nv <= r and {percent} * n <= rv")
+    return pairs.select(F.greatest("id", "v").alias("u"), F.least("id", "v").alias("v")).distinct()
+
+
 def similar_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", percent: int = PERCENT) -> DataFrame:
     """doc_id, n_shingles, component_id of every document."""
-    base = docs.select(docs[id_col].cast("long").alias("id"), docs[text_col].alias("text"))
+    base = docs.select(col(id_col).cast("long").alias("id"), col(text_col).alias("text"))
     mins = [f"m{k}" for k in range(MIN_HASHES)]
     with small_batches(docs.sparkSession):
         facts = keep(base.mapInArrow(_facts, "id long, n long, s1 long, s2 long, " + ", ".join(f"{m} long" for m in mins)))
     real = facts.where("n > 0 and id is not null")
     classes = keep(real.groupBy("n", "s1", "s2").agg(F.min("id").alias("rep"), *(F.first(m).alias(m) for m in mins)))
 
-    # groups of similar classes, each compared with the least class that has one of its min-hashes
-    pairs = None
-    for m in mins[:FIRST_HASHES]:
-        lead = classes.groupBy(m).agg(F.min("rep").alias("lead"), F.max("rep").alias("last")).where("lead < last").select(m, "lead")
-        p = classes.join(lead, m).where("rep > lead").select(F.col("rep").alias("u"), F.col("lead").alias("v"))
-        pairs = p if pairs is None else pairs.unionByName(p)
-    pairs = keep(pairs.distinct())
-    links = _verified(pairs, base, percent)
+    # groups of similar classes
+    links = _verified(keep(_leads(classes, percent)), base, percent)
     groups = keep(components(links))
 
     # documents whose lowest tokens stand in other groups too
@@ -167,43 +194,17 @@ def similar_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     need = F.floor(F.col("n") * MORE * percent / 10000).cast("int") + 1
     sizes = real.groupBy("id").agg(F.min("n").alias("n"))
     met = low.select("token", "id").join(open_tokens, "token").groupBy("id").agg(F.count(F.lit(1)).alias("k"))
-    met = keep(met.join(sizes, "id").where(F.col("k") >= need).select("id", (F.col("k") / F.col("n")).alias("common")))
-
-    # a second round of groups among them: of the documents that share a min-hash, the one with the largest share of
-    # tokens that others hold is the likely origin of the others, and they are compared with it
-    near = met.join(classes.select(F.col("rep").alias("id"), *mins), "id").join(groups, "id", "left").withColumn("grp", F.coalesce("component", "id"))
-    near = keep(near.select("id", "grp", "common", *mins))
-    pairs = None
-    for m in mins:
-        lead = near.groupBy(m).agg(F.max_by(F.struct("id", "grp"), F.struct("common", -F.col("id"))).alias("x"), F.min("grp").alias("lo"), F.max("grp").alias("hi")).where("lo < hi").select(m, "x")
-        p = near.join(lead, m).where("grp != x.grp").select(F.col("id").alias("u"), F.col("x.id").alias("v"))
-        pairs = p if pairs is None else pairs.unionByName(p)
-    more = _verified(keep(pairs.distinct()), base, percent)
-    groups = keep(components(groups.select(F.col("id").alias("u"), F.col("component").alias("v")).unionByName(more)))
-    left = keep(met.select("id").join(groups, "id", "left").select("id", F.coalesce("component", "id").alias("grp")))
-
-    # among those, the matrix of tokens and groups with rare tokens first; looked at twice, as fewer documents share less
+    left = keep(met.join(sizes, "id").where(F.col("k") >= need).select("id").join(groups, "id", "left").select("id", F.coalesce("component", "id").alias("grp")))
+
+    # of those, the ones that share enough of all their tokens; looked at twice, as fewer documents share less
     for turn in range(2):
         rest = base.join(beside(left), "id").select("id", "grp", "text").mapInArrow(_sets, "id long, grp long, tokens array<long>")
-        rows = rest.select("id", "grp", F.size("tokens").alias("n"), F.explode("tokens").alias("token"))
+        rows = rest.select("id", "grp", F.size("tokens").cast("long").alias("n"), F.explode("tokens").alias("token"))
         rare = rows.groupBy("token").agg(F.count(F.lit(1)).alias("df"), F.min("grp").alias("lo"), F.max("grp").alias("hi")).where("lo < hi").select("token", "df")
         if turn == 0:
             shared = rows.join(rare.select("token"), "token").groupBy("id", "grp", "n").agg(F.count(F.lit(1)).alias("k"))
             left = keep(shared.where(100 * F.col("k") >= percent * F.col("n")).select("id", "grp"))
-    spread = rows.join(rare, "token").groupBy("id", "grp", "n").agg(F.array_sort(F.collect_list(F.struct("df", "token"))).alias("t"))
-    # tokens in one group come before all others, so of a prefix of n - ceil(0.8 n) + k only the rest is shared
-    length = F.floor(F.col("n") * (100 - percent) / 100).cast("int") + F.floor(F.col("n") * MORE / 100).cast("int") + 1
-    shared = F.least(length, F.col("n")) - (F.col("n") - F.size("t"))
-    prefix = spread.withColumn("m", shared).where((F.col("m") >= need) & (100 * F.size("t") >= percent * F.col("n")))
-    prefix = prefix.select("id", "grp", "n", F.size("t").alias("most"), need.alias("need"), F.slice("t", 1, F.greatest("m", F.lit(1))).alias("t"))
-    prefix = keep(prefix.select("id", "grp", "n", "most", "need", F.explode("t.token").alias("token")))
-    matrix = prefix.select("token", F.col("grp").alias("of")).distinct()
-    opened = prefix.join(matrix, "token").where("grp < of").groupBy("id", "of").agg(F.count(F.lit(1)).alias("k"), F.first("need").alias("need"), F.first("n").alias("n"), F.first("most").alias("most")).where("k >= need")
-    # two sets have no more in common than the tokens of either that other groups hold
-    members = prefix.select(F.col("id").alias("v"), F.col("grp").alias("of_"), F.col("n").alias("nv"), F.col("most").alias("mv")).distinct()
-    fits = F.expr(f"of = of_ AND 100 * least(most, mv) >= {percent} * (n + nv - least(most, mv))")
-    pairs2 = opened.join(members, fits).select(F.col("id").alias("u"), "v").distinct()
-    links2 = _verified(keep(pairs2), base, percent)
+    links2 = _verified(keep(_matrix_pairs(rows, rare, percent)), base, percent)
 
     joined = components(groups.select(F.col("id").alias("u"), F.col("component").alias("v")).unionByName(links2))
     named = classes.join(joined, classes["rep"] == joined["id"], "left").select("n", "s1", "s2", F.coalesce("component", "rep").alias("component_id"))
@@ -213,15 +214,17 @@ def similar_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
 
 
 def one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", percent: int = PERCENT) -> DataFrame:
-    """The rows of ``docs`` without those of a component that aren't its least id; of rows that share an id one stays."""
+    """The rows of ``docs`` without those of a component that aren't its least id; of rows that share an id one stays.
+    Other columns, whatever their names, are passed through."""
+    name = fresh(docs, "id")
     found = keep(similar_components(docs, id_col, text_col, percent))
-    gone = keep(found.where("doc_id != component_id").select(F.col("doc_id").alias("gone_id_")).distinct())
-    left = docs.join(beside(gone), docs[id_col] == F.col("gone_id_"), "left_anti")
-    again = keep(found.where("doc_id is not null and n_shingles > 0").groupBy(F.col("doc_id").alias("again_id_")).count().where("count > 1").select("again_id_"))
+    gone = keep(found.where("doc_id != component_id").select(F.col("doc_id").alias(name)).distinct())
+    left = docs.join(beside(gone), col(id_col) == F.col(name), "left_anti")
+    again = keep(found.where("doc_id is not null and n_shingles > 0").groupBy(F.col("doc_id").alias(name)).count().where("count > 1").select(name))
     if again.isEmpty():
         return left
-    repeated = left.join(beside(again), left[id_col] == F.col("again_id_"), "left_semi").dropDuplicates([id_col])
-    return left.join(beside(again), left[id_col] == F.col("again_id_"), "left_anti").unionByName(repeated)
+    repeated = left.join(beside(again), col(id_col) == F.col(name), "left_semi").dropDuplicates([id_col])
+    return left.join(beside(again), col(id_col) == F.col(name), "left_anti").unionByName(repeated)
 
 
 def op4_token_group_matrix(spark: SparkSession, sf_dir: str) -> DataFrame:
