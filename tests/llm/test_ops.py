@@ -264,7 +264,7 @@ def backoff(texts):
 
 
 def test_lm_scores(spark, docs, monkeypatch):
-    monkeypatch.setattr(lm, "RANGE_GRAMS", 500)
+    monkeypatch.setattr(lm, "RANGE_BYTES", 2_000)
     want = dict(zip([i for i, _ in fixture()], backoff([t for _, t in fixture()]), strict=True))
     for df in (lm.score_own(docs), lm.score(docs, lm.train(docs))):
         got = by_id(df)
