@@ -24,6 +24,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from graphsparse.llm import _words as W
+from graphsparse.llm._io import col, fresh, keep
 
 #: The masks, as the places that they look at: four of 7 places, two of 4, and one for items of MIN_ITEM words.
 MASKS = ((0, 1, 2, 4, 7, 9, 10), (0, 1, 3, 5, 6, 9, 10), (0, 2, 3, 4, 6, 8, 10), (0, 1, 2, 3, 4, 5, 6), (0, 1, 2, 3), (0, 1, 3, 4))
@@ -61,13 +62,13 @@ class Index:
 def _masked(w: W.Words, mask: tuple[int, ...]) -> tuple[np.ndarray, np.ndarray]:
     """Places at which a masked run lies within one text, and its hash."""
     span = mask[-1] + 1
-    keep = len(w.hashes) - span + 1
-    if keep <= 0:
+    n = len(w.hashes) - span + 1
+    if n <= 0:
         return np.zeros(0, np.int64), np.zeros(0, W.U64)
-    g = np.full(keep, hash(mask) & 0xFFFFFFFF, W.U64)
+    g = np.full(n, sum(1 << k for k in mask), W.U64)
     for k in mask:
-        g = g * W.U64(0xD1342543DE82EF95) + w.hashes[k : k + keep]
-    ok = w.room()[:keep] >= span
+        g = g * W.U64(0xD1342543DE82EF95) + w.hashes[k : k + n]
+    ok = w.room()[:n] >= span
     return np.flatnonzero(ok), W.mix(g[ok])
 
 
@@ -116,7 +117,7 @@ def overlaps(column: pa.Array, index: Index) -> list[dict[int, int]]:
 def blocks(bench: DataFrame, id_col: str, text_col: str) -> Iterator[Index]:
     """The benchmark in blocks of about BLOCK_WORDS words."""
     ids, texts, size = [], [], 0
-    for r in bench.select(F.col(id_col).cast("long"), F.col(text_col)).orderBy(id_col, text_col).toLocalIterator():
+    for r in bench.select(col(id_col).cast("long"), col(text_col)).orderBy(col(id_col), col(text_col)).toLocalIterator():
         ids.append(-1 if r[0] is None else r[0])
         texts.append(r[1])
         size += len(r[1] or "") // 4 + 1
@@ -128,9 +129,13 @@ def blocks(bench: DataFrame, id_col: str, text_col: str) -> Iterator[Index]:
 
 
 def with_overlaps(docs: DataFrame, bench: DataFrame, text_col: str = "text", bench_id: str = "item_id", bench_text: str = "text", items: str = "items_", agree: str = "agree_") -> DataFrame:
-    """The rows with arrays of the items that they overlap and of the words that agree."""
+    """The rows with arrays of the items that they overlap and of the words that agree, under names that are free."""
     out = docs.select("*", F.array().cast("array<long>").alias(items), F.array().cast("array<long>").alias(agree))
+    shared = None
     for index in blocks(bench, bench_id, bench_text):
+        if shared is not None:  # what the block before found is written, so that one block is in memory at a time
+            out = keep(out)
+            shared.unpersist()
         shared = docs.sparkSession.sparkContext.broadcast(index)
 
         def run(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
@@ -147,11 +152,12 @@ def with_overlaps(docs: DataFrame, bench: DataFrame, text_col: str = "text", ben
 
 
 def decontaminate(docs: DataFrame, bench: DataFrame, text_col: str = "text") -> DataFrame:
-    """The rows of ``docs`` that overlap no benchmark item, with their own columns."""
-    return with_overlaps(docs, bench, text_col).where(F.size("items_") == 0).select(*[F.col(f"`{c}`") for c in docs.columns])
+    """The rows of ``docs`` that overlap no benchmark item, with their own columns, whatever their names."""
+    items, agree = fresh(docs, "items"), fresh(docs, "agree")
+    return with_overlaps(docs, bench, text_col, items=items, agree=agree).where(F.size(items) == 0).select(*[col(c) for c in docs.columns])
 
 
 def op6_spaced_seeds(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    found = with_overlaps(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
-    return found.select("doc_id", (F.size("items_") > 0).alias("contaminated"), F.sort_array("items_").alias("items"), F.coalesce(F.array_max("agree_"), F.lit(0)).cast("long").alias("overlap_words"))
+    found = with_overlaps(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"), items="found", agree="agree")
+    return found.select("doc_id", (F.size("found") > 0).alias("contaminated"), F.sort_array("found").alias("items"), F.coalesce(F.array_max("agree"), F.lit(0)).cast("long").alias("overlap_words"))

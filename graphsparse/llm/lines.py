@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from graphsparse.llm import _words as W
-from graphsparse.llm._io import beside, keep
+from graphsparse.llm._io import beside, col, fresh, keep
 
 BLOCK_WORDS, RARE = 10, 4
 _STEP_INV = pow(W._STEP, -1, 1 << 64)
@@ -190,7 +190,7 @@ def _aligned(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def removals(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, gone): which of a document's lines with words are deleted."""
-    base = docs.where(docs[id_col].isNotNull()).select(docs[id_col].cast("long").alias("id"), docs[text_col].alias("text"))
+    base = docs.where(col(id_col).isNotNull()).select(col(id_col).cast("long").alias("id"), col(text_col).alias("text"))
     held = keep(base.mapInArrow(_held, "id long, h array<long>, n array<int>, r array<long>").where(F.size("r") > 0))
     rows = held.select("id", F.explode("r").alias("h")).distinct()
     known = rows.groupBy("h").agg(F.min("id").alias("lead"), F.count(F.lit(1)).alias("df")).where("df > 1")
@@ -218,15 +218,17 @@ def strip_lines(text: str, gone: set[int]) -> tuple[str, int]:
 
 
 def dedupe_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", drop_empty: bool = True) -> DataFrame:
-    """The rows with the text that is left; rows of which no word is left are dropped if asked."""
+    """The rows with the text that is left; rows of which no word is left are dropped if asked. Other columns, whatever
+    their names, are passed through."""
     names, schema = docs.columns, docs.schema
-    gone = keep(removals(docs, id_col, text_col)).select(F.col("id").alias("gone_id_"), F.col("gone").alias("gone_"))
-    joined = docs.join(beside(gone), docs[id_col] == F.col("gone_id_"), "left").select(*[docs[c] for c in names], "gone_")
+    name, lines = fresh(docs, "id"), fresh(docs, "gone")
+    gone = keep(removals(docs, id_col, text_col)).select(F.col("id").alias(name), F.col("gone").alias(lines))
+    joined = docs.join(beside(gone), col(id_col) == F.col(name), "left").select(*[col(c) for c in names], lines)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             texts, live = [], []
-            for t, g in zip(batch.column(text_col).to_pylist(), batch.column("gone_").to_pylist(), strict=True):
+            for t, g in zip(batch.column(text_col).to_pylist(), batch.column(lines).to_pylist(), strict=True):
                 texts.append(strip_lines(t, set(g))[0] if t is not None and g else t)
                 live.append(not drop_empty or not g or bool(texts[-1].strip(" \t\n\x0b\x0c\r")))
             cols = [pa.array(texts, batch.schema.field(text_col).type) if c == text_col else batch.column(c) for c in names]
@@ -238,7 +240,7 @@ def dedupe_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
 def line_report(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, n_lines, n_removed and the SHA-256 of the text that is left, of every document."""
     gone = keep(removals(docs, id_col, text_col))
-    base = docs.select(docs[id_col].cast("long").alias("id"), docs[text_col].alias("text"))
+    base = docs.select(col(id_col).cast("long").alias("id"), col(text_col).alias("text"))
     joined = base.join(beside(gone), "id", "left")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

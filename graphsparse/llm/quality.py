@@ -16,6 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
 from graphsparse.llm import _words as W
+from graphsparse.llm._io import col
 
 #: Largest share of characters inside duplicated n-grams, by n.
 NGRAM_SHARE = {5: 0.15, 6: 0.14, 7: 0.13, 8: 0.12, 9: 0.11, 10: 0.10}
@@ -96,7 +97,7 @@ def repetition(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
                 m = measure(part.column("t"))
                 yield pa.RecordBatch.from_arrays([part.column("i"), *(pa.array(m[c]) for c in names)], ["doc_id", *names])
 
-    return docs.select(docs[id_col].cast("long").alias("i"), docs[text_col].alias("t")).mapInArrow(run, SCHEMA)
+    return docs.select(col(id_col).cast("long").alias("i"), col(text_col).alias("t")).mapInArrow(run, SCHEMA)
 
 
 def passing(docs: DataFrame, text_col: str = "text") -> DataFrame:

@@ -17,7 +17,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from graphsparse.llm import _words as W
-from graphsparse.llm._io import keep
+from graphsparse.llm._io import col, keep
 
 SHARDS = 16
 #: Fixed values of the hash: multiplier of its linear congruential steps, and the mark of a null key.
@@ -69,8 +69,8 @@ def numbered(rows: DataFrame, shard: str, order: list[str | Column], out: str =
 
 def shard_documents(docs: DataFrame, shards: int = SHARDS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, size, text_crc32, law, shard, slot, grown_shard of every document."""
-    text = F.coalesce(docs[text_col], F.lit(""))
-    rows = docs.select(docs[id_col].cast("long").alias("doc_id"), (F.octet_length(text) + 1).cast("long").alias("size"), F.crc32(text.cast("binary")).alias("text_crc32"), F.lit("key").alias("law"))
+    text = F.coalesce(col(text_col), F.lit(""))
+    rows = docs.select(col(id_col).cast("long").alias("doc_id"), (F.octet_length(text) + 1).cast("long").alias("size"), F.crc32(text.cast("binary")).alias("text_crc32"), F.lit("key").alias("law"))
     placed = keep(with_shard(rows, "doc_id", shards, grown="grown_shard"))
     slots = numbered(placed, "shard", [F.col("doc_id").asc_nulls_first(), "size", "text_crc32"])
     return slots.select("doc_id", "size", "text_crc32", "law", "shard", "slot", "grown_shard")

@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from graphsparse.llm import _words as W
-from graphsparse.llm._io import keep
+from graphsparse.llm._io import col, keep
 
 LENGTH, SEED = 35, 16
 _NONE = np.uint64(0xFFFFFFFFFFFFFFFF)
@@ -130,8 +130,8 @@ def _removed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def dedupe_substrings(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, n_words, n_removed, kept_sha256 and the remaining text of every document."""
-    text = F.coalesce(docs[text_col], F.lit(""))
-    base = docs.select(docs[id_col].cast("long").alias("doc_id"), text.alias("text"), F.xxhash64(text).alias("k1"), F.hash(text).alias("k2"))
+    text = F.coalesce(col(text_col), F.lit(""))
+    base = docs.select(col(id_col).cast("long").alias("doc_id"), text.alias("text"), F.xxhash64(text).alias("k1"), F.hash(text).alias("k2"))
     seeds = base.select("text", "k1", "k2").mapInArrow(_seeds, "h long, k1 long, k2 int, n long")
     shared = seeds.groupBy("h").agg(F.sum("n").alias("all")).where("all > 1").select("h")
     by_text = seeds.select("h", "k1", "k2").join(shared, "h").groupBy("k1", "k2").agg(F.collect_set("h").alias("seeds"))
