@@ -26,10 +26,10 @@ from pyspark.sql.window import Window
 
 from graphsparse.llm import _tokens as T
 from graphsparse.llm import _words as W
-from graphsparse.llm._io import keep
+from graphsparse.llm._io import col, keep, small_batches
 
 CAPACITY = 1024
-TOKEN_SLICE = 3 << 20
+TOKEN_SLICE = 2 << 20
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 
 
@@ -173,19 +173,23 @@ def cut_pieces(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
                     cols.append(pa.array(kept, pa.list_(pa.int32())))
                 yield pa.RecordBatch.from_arrays(cols, ["doc_id", "piece", "start", "length", "ids_crc32", *["ids"] * with_ids])
 
-    return docs.select(docs[id_col].cast("long").alias("i"), docs[text_col].alias("t")).mapInArrow(run, PIECES + ", ids array<int>" * with_ids)
+    return docs.select(col(id_col).cast("long").alias("i"), col(text_col).alias("t")).mapInArrow(run, PIECES + ", ids array<int>" * with_ids)
 
 
 def sequences(docs: DataFrame, capacity: int = CAPACITY, tokenizer: str | None = None) -> DataFrame:
     """The packed training sequences themselves: sequence_id, ids, and the pieces (doc_id, start, offset, length)."""
-    packed = pack(keep(cut_pieces(docs, capacity=capacity, tokenizer=tokenizer, with_ids=True)), capacity)
+    with small_batches(docs.sparkSession):
+        pieces = keep(cut_pieces(docs, capacity=capacity, tokenizer=tokenizer, with_ids=True))
+    packed = pack(pieces, capacity)
     parts = F.array_sort(F.collect_list(F.struct("offset", "doc_id", "start", "length", "ids")))
     return packed.groupBy("sequence_id").agg(parts.alias("p")).select("sequence_id", F.flatten("p.ids").alias("ids"), F.transform("p", lambda x: x.dropFields("ids")).alias("pieces"))
 
 
 def pack_documents(docs: DataFrame, capacity: int = CAPACITY, tokenizer: str | None = None) -> DataFrame:
     """One row per piece with its place: doc_id, piece, start, length, ids_crc32, sequence_id, offset."""
-    return pack(keep(cut_pieces(docs, capacity=capacity, tokenizer=tokenizer)), capacity)
+    with small_batches(docs.sparkSession):
+        pieces = keep(cut_pieces(docs, capacity=capacity, tokenizer=tokenizer))
+    return pack(pieces, capacity)
 
 
 def op8_large_item_matching(spark: SparkSession, sf_dir: str) -> DataFrame:

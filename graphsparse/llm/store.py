@@ -1,6 +1,6 @@
 """Content-addressed store of token ids.
 
-Each document's ids are cut where a rolling hash of the last ids has zero low bits, so equal passages give equal
+Each document's ids are cut where a rolling hash of the last ids is low, so equal passages give equal
 chunks wherever they stand. Chunks are addressed by the SHA-256 of their bytes and stored once; a document is a recipe
 of chunk addresses. Recipes lie in ascending order of document id, in blocks whose hashes form a Merkle manifest.
 
@@ -27,20 +27,35 @@ from pyspark.sql.window import Window
 
 from graphsparse.llm import _tokens as T
 from graphsparse.llm import _words as W
-from graphsparse.llm._io import keep, scratch
+from graphsparse.llm._io import col, keep, scratch, small_batches
 
-TOKEN_SLICE = 8 << 20
-WINDOW = 16
+TOKEN_SLICE = 3 << 20
+#: Ids under the rolling hash, and the odd multiplier of its steps.
+WINDOW, STEP = 16, 0x9E3779B1
 #: A cut comes after about this many ids, a power of two; never before MIN_CHUNK and always by MAX_CHUNK.
 MEAN_CHUNK, MIN_CHUNK, MAX_CHUNK = 256, 64, 2048
 OBJECTS = "kind string, bucket int, hash binary, n long, payload binary, doc_id long, n_tokens long, hashes array<binary>, lengths array<int>"
 
 
+_spread = np.zeros(0, np.uint32)
+
+
+def _rolled(ids: np.ndarray) -> np.ndarray:
+    """32-bit hash of each WINDOW (a power of two) consecutive ids, whose high bits depend on all of them."""
+    global _spread
+    if len(ids) and int(ids.max()) >= len(_spread):
+        _spread = (W.mix(np.arange(1, max(1 << 16, int(ids.max()) + 1) + 1, dtype=np.uint64)) >> W.U64(32)).astype(np.uint32)
+    out, width, step = _spread[ids] if len(ids) else np.zeros(0, np.uint32), 1, STEP
+    while width < WINDOW:
+        out = out[: max(0, len(out) - width)] * np.uint32(step) + out[width:]
+        width, step = 2 * width, step * step & 0xFFFFFFFF
+    return out
+
+
 def cuts(streams: list[np.ndarray]) -> list[list[int]]:
     """Ends of the chunks of each id stream."""
     bounds = np.concatenate([[0], np.cumsum([len(x) for x in streams])]).astype(np.int64)
-    rolled = W.grams(W.mix(np.concatenate([np.zeros(0, np.uint32), *streams]).astype(np.uint64) + W.U64(1)), WINDOW)
-    at = np.flatnonzero((rolled & W.U64(MEAN_CHUNK - 1)) == 0)
+    at = np.flatnonzero(_rolled(np.concatenate([np.zeros(0, np.uint32), *streams])) < (1 << 32) // MEAN_CHUNK)
     owner = np.searchsorted(bounds, at, "right") - 1
     inside = at + WINDOW <= bounds[owner + 1]
     ends, owner = (at - bounds[owner] + WINDOW)[inside], owner[inside]
@@ -77,7 +92,7 @@ def _objects(docs: DataFrame, id_col: str, text_col: str, tokenizer: str | None,
                         payload = bytes(raw[a * width : b * width])
                         hashes.append(h := hashlib.sha256(payload).digest())
                         if h not in seen:
-                            if len(seen) > 1_000_000:
+                            if len(seen) > 200_000:
                                 seen.clear()
                             seen.add(h)
                             rows.append(("chunk", int.from_bytes(h[:4]) % buckets, h, b - a, payload, None, None, None, None))
@@ -87,19 +102,18 @@ def _objects(docs: DataFrame, id_col: str, text_col: str, tokenizer: str | None,
                 kinds = [pa.string(), pa.int32(), pa.binary(), pa.int64(), pa.binary(), pa.int64(), pa.int64(), pa.list_(pa.binary()), pa.list_(pa.int32())]
                 yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], [c.split()[0] for c in OBJECTS.split(", ")])
 
-    return docs.select(docs[id_col].cast("long").alias("i"), docs[text_col].alias("t")).mapInArrow(run, OBJECTS)
+    return docs.select(col(id_col).cast("long").alias("i"), col(text_col).alias("t")).mapInArrow(run, OBJECTS)
 
 
 def _once(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """The first of each chunk among the rows of a bucket; recipes pass."""
-    seen: set[bytes] = set()
+    """The first of each chunk among rows sorted by hash; recipes pass."""
+    last = None
     for b in batches:
         rows = []
         for i, h in enumerate(b.column("hash").to_pylist()):
-            if h is None or h not in seen:
+            if h is None or h != last:
                 rows.append(i)
-                if h is not None:
-                    seen.add(h)
+                last = h
         yield b if len(rows) == b.num_rows else b.take(pa.array(rows, pa.int64()))
 
 
@@ -132,7 +146,8 @@ def write_store(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: st
     spark = docs.sparkSession
     buckets = int(spark.conf.get("spark.sql.shuffle.partitions"))
     objects = _objects(docs, id_col, text_col, tokenizer, 2 if vocabulary <= 1 << 16 else 4, buckets)
-    objects.repartition(buckets, "bucket").mapInArrow(_once, OBJECTS).write.parquet(f"{path}/objects")
+    with small_batches(spark):
+        objects.repartition(buckets, "bucket").sortWithinPartitions("hash").mapInArrow(_once, OBJECTS).write.parquet(f"{path}/objects")
 
     recipes = keep(_read_objects(spark, path, "recipe").select("doc_id", "n_tokens", "hashes", "lengths").repartitionByRange(buckets, F.col("doc_id").asc_nulls_first(), "n_tokens", "hashes").sortWithinPartitions(F.col("doc_id").asc_nulls_first(), "n_tokens", "hashes").withColumn("pid", F.spark_partition_id()))
     counts = sorted((r[0], r[1]) for r in recipes.groupBy("pid").count().collect())  # a row for each partition
