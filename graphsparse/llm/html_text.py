@@ -1,9 +1,11 @@
 """Main text of web pages: site templates are found by counting element subtrees per host, and removed.
 
 Method: every block-level element's subtree is hashed; Spark counts on how many different pages of a host each hash
-stands; subtrees recurring across many of them are deleted. Elements whose tag, role or class names them as a menu,
-header, footer, side bar, notice, advert, form, script, style or reader comment are deleted as well. What is left
-inside the page's article (else its main element, else its body) is the text, block by block.
+stands; subtrees recurring across many of them are deleted. What a site writes anew on each page (an advert, a footer
+with a date) doesn't recur, so elements whose tag, role or class names them as a menu, header, footer, side bar, notice,
+advert, form, script, style or reader comment are deleted as well; a name that only hints at it (``related``) counts for
+an element with at most half of the text. What is left inside the page's article (else its main element, else its
+body) is the text, block by block.
 
 Inside a marked article single text blocks (paragraphs, headings, list items) are never deleted as template: sentences
 that several articles of a host share stay. Copies of a page count once, and a subtree that holds more than half of a
@@ -24,20 +26,19 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from graphsparse.llm import _words as W
-from graphsparse.llm._io import beside, keep
+from graphsparse.llm._io import beside, col, keep
 
 #: A subtree is template if it stands on so many different pages of its host, and on this share of them.
 MIN_PAGES, MIN_SHARE = 3, 0.1
 
-# Element names by their role in a page, and words of class, id and role attributes.
+# Element names by their role in a page, and words of class, id and role attributes that tell or hint.
 _DROP = frozenset("nav header footer aside form script style noscript template iframe svg math select textarea button dialog title head object canvas audio video menu".split())
 _BLOCK = frozenset("address article aside blockquote body br center dd details dialog dir div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 head header hr html li main menu nav ol option p pre section select summary table tbody td tfoot th thead tr ul".split()) - {"br"}
 _TEXT_BLOCK = frozenset("p h1 h2 h3 h4 h5 h6 li dt dd blockquote pre td th tr figcaption".split())
 _VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 _RAW = "script|style|textarea|title|noscript|iframe|xmp|svg|math|template"
-_NAMES = frozenset(
-    "nav navbar navigation menu breadcrumb breadcrumbs header masthead footer colophon sidebar aside ad ads advert adverts advertisement advertising sponsor sponsored promo promotion cookie cookies consent gdpr notice alert popup modal overlay newsletter subscribe signup login share sharing social comment comments respond reply replies disqus widget search related recommended banner contentinfo complementary dialog form pagination pager skip toolbar".split()
-)
+_NAMES = frozenset("nav navbar navigation menu breadcrumb breadcrumbs footer colophon sidebar ad ads advert adverts advertisement advertising cookie cookies consent gdpr popup modal newsletter comment comments respond disqus contentinfo complementary pagination pager skip".split())
+_VAGUE = frozenset("header masthead aside sponsor sponsored promo promotion notice alert overlay subscribe signup login share sharing social reply replies widget search related recommended banner dialog form toolbar".split())
 _CLOSES = {"p": frozenset(["p"]), "li": frozenset(["li"]), "dt": frozenset(["dt", "dd"]), "dd": frozenset(["dt", "dd"]), "td": frozenset(["td", "th"]), "th": frozenset(["td", "th"]), "tr": frozenset(["tr", "td", "th"]), "option": frozenset(["option"])}
 _SCOPE = frozenset("table ul ol dl body html article section div main aside nav header footer form blockquote td th figure".split())
 
@@ -55,18 +56,29 @@ class Element:
     start: int
     dropped: bool
     in_root: bool
+    vague: bool = False
     end: int = -1
     blocks: list[int] = field(default_factory=list)
 
 
-def _named(name: str, rest: str) -> bool:
-    """Whether the attributes say that the element isn't content."""
+def _named(name: str, rest: str) -> tuple[bool, bool]:
+    """Whether the attributes say that the element isn't content, and whether they only hint at it."""
     if name in ("html", "body", "article", "main") or name[0] == "h" and name[1:].isdigit():
-        return name == "article" and any(k.lower() == "class" and "comment" in v.lower() for k, v in _ATTR.findall(rest))
-    for _, value in _ATTR.findall(rest):
-        if not _NAMES.isdisjoint(_PARTS.findall(value.lower())):
-            return True
-    return False
+        return name == "article" and any(k.lower() == "class" and "comment" in v.lower() for k, v in _ATTR.findall(rest)), False
+    words = {x for _, value in _ATTR.findall(rest) for x in _PARTS.findall(value.lower())}
+    return not _NAMES.isdisjoint(words), not _VAGUE.isdisjoint(words)
+
+
+def _without_vague(blocks: list[tuple[str, list[Element]]], elements: list[Element]) -> list[tuple[str, list[Element]]]:
+    """The blocks without those of elements whose name hints at no content, but for one that holds most of the text."""
+    total = sum(len(t) for t, _ in blocks)
+    dead = {k for e in elements if e.vague and 2 * sum(len(blocks[k][0]) for k in e.blocks) <= total for k in e.blocks}
+    if not dead:
+        return blocks
+    place = {k: n for n, k in enumerate(k for k in range(len(blocks)) if k not in dead)}
+    for e in elements:
+        e.blocks = [place[k] for k in e.blocks if k in place]
+    return [b for k, b in enumerate(blocks) if k in place]
 
 
 def parse(page: str) -> tuple[list[tuple[str, list[Element]]], list[Element]]:
@@ -127,7 +139,9 @@ def parse(page: str) -> tuple[list[tuple[str, list[Element]]], list[Element]]:
             continue
         above = stack[-1] if stack else None
         is_root = name == root or root == "main" and "main" in m["rest"] and "role" in m["rest"].lower()
-        e = Element(name, m.start(), (above is not None and above.dropped) or name in _DROP or _named(name, m["rest"]), not root or is_root or above is not None and above.in_root)
+        told, hinted = _named(name, m["rest"])
+        dropped = (above is not None and above.dropped) or name in _DROP or told or hinted and not block
+        e = Element(name, m.start(), dropped, not root or is_root or above is not None and above.in_root, hinted and block)
         stack.append(e)
         if block:
             elements.append(e)
@@ -135,7 +149,7 @@ def parse(page: str) -> tuple[list[tuple[str, list[Element]]], list[Element]]:
         text.append(html_lib.unescape(page[at:]))
     flush()
     close(0, len(page))
-    return blocks, elements
+    return _without_vague(blocks, elements), elements
 
 
 def _candidates(page: str) -> tuple[list[tuple[str, list[Element]]], list[tuple[Element, int, bool]]]:
@@ -171,16 +185,17 @@ def subtrees(pages: DataFrame) -> DataFrame:
 
 
 def extract(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html", min_pages: int = MIN_PAGES, min_share: float = MIN_SHARE) -> DataFrame:
-    """page_id, url, text, n_chars, n_template (deleted subtrees that held text) of every page."""
-    host = F.coalesce(F.lower(F.regexp_extract(pages[url_col], r"^[^/]*//([^/?#]*)", 1)), F.lit(""))
-    base = pages.select(pages[id_col].alias("page_id"), pages[url_col].alias("url"), pages[html_col].alias("html"), host.alias("host"), F.xxhash64(pages[html_col]).alias("key"))
+    """page_id, url, text, n_chars, n_template (template subtrees on the page) and n_deleted (those that held text which
+    its markup doesn't tell from content) of every page."""
+    host = F.coalesce(F.lower(F.regexp_extract(col(url_col), r"^[^/]*//([^/?#]*)", 1)), F.lit(""))
+    base = pages.select(col(id_col).alias("page_id"), col(url_col).alias("url"), col(html_col).alias("html"), host.alias("host"), F.xxhash64(col(html_col)).alias("key"))
     found = keep(subtrees(base.select("host", "key", "html")))
     many = found.groupBy("host", "subtree", "page").agg(F.lit(1).alias("one")).groupBy("host", "subtree").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= min_pages)
     sites = found.groupBy("host", "page").agg(F.lit(1).alias("one")).groupBy("host").agg(F.count(F.lit(1)).alias("pages"))
     template = many.join(sites, "host").where(F.col("n") >= min_share * F.col("pages")).select("host", "subtree")
-    # of all template subtrees only those that hold text have to be deleted from a page
-    hits = found.where("matters").select("host", "key", "subtree").distinct().join(template, ["host", "subtree"])
-    hits = keep(hits.groupBy("host", "key").agg(F.collect_set("subtree").alias("gone")))
+    # of all template subtrees only those that hold text not yet dropped have to be deleted from a page
+    hits = found.groupBy("host", "key", "subtree").agg(F.max("matters").alias("matters")).join(template, ["host", "subtree"])
+    hits = keep(hits.groupBy("host", "key").agg(F.collect_set(F.when(F.col("matters"), F.col("subtree"))).alias("gone"), F.count(F.lit(1)).alias("n_template")))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -195,10 +210,11 @@ def extract(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", htm
                         blocks, _ = parse(page or "")
                     texts.append(" ".join(t for t, _ in blocks))
                     gone_n.append(len(gone or ()))
-                yield pa.RecordBatch.from_arrays([part.column("page_id"), part.column("url"), pa.array(texts, pa.string()), pa.array([len(t) for t in texts], pa.int64()), pa.array(gone_n, pa.int64())], ["page_id", "url", "text", "n_chars", "n_template"])
+                cols = [part.column("page_id"), part.column("url"), pa.array(texts, pa.string()), pa.array([len(t) for t in texts], pa.int64()), part.column("n_template").fill_null(0), pa.array(gone_n, pa.int64())]
+                yield pa.RecordBatch.from_arrays(cols, ["page_id", "url", "text", "n_chars", "n_template", "n_deleted"])
 
     joined = base.join(beside(hits), ["host", "key"], "left")
-    return joined.select("page_id", "url", "html", "gone").mapInArrow(run, f"page_id {dict(base.dtypes)['page_id']}, url string, text string, n_chars long, n_template long")
+    return joined.select("page_id", "url", "html", "gone", "n_template").mapInArrow(run, f"page_id {dict(base.dtypes)['page_id']}, url string, text string, n_chars long, n_template long, n_deleted long")
 
 
 def op1_template_removal(spark: SparkSession, sf_dir: str) -> DataFrame:
