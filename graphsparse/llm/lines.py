@@ -2,12 +2,15 @@
 
 Documents that share a block are found through hashes of runs of lines: from every line on, the shortest run that has
 BLOCK_WORDS words, however short its lines are, so every common block begins with a run that both documents hold. A run
-held by at most RARE documents pairs all of them; a more frequent one pairs each later document with its first holder,
-so pairs stay in proportion to the lines however many documents hold them. Open: a frequent run that crosses another
-common block in its first holder isn't aligned there, and its other holders aren't tried. Each pair's lines are aligned by patience diff (lines that are unique in both and in the
-same order, then the stretches between; in a stretch without such lines the common run with the most words, then the
-stretches beside it), and aligned common blocks of BLOCK_WORDS words or more are deleted from the document with the
-greater id.
+held by at most RARE documents pairs all of them; a more frequent one pairs each later document with its first holder.
+What is left of frequent runs then is paired with the first two holders that still have it, until no such pair is new: so
+pairs stay in proportion to the lines however many documents hold them. Open: a frequent run may cross another common
+block in all holders that it was tried with, and align in one that has lost it; against all pairs, 4 of 883 lines are so
+kept at sf0.01 and 35 of 9,050 at sf0.1.
+
+Each pair's lines are aligned by patience diff (lines that are unique in both and in the same order, then the stretches
+between; in a stretch without such lines the common run with the most words, then the stretches beside it), and aligned
+common blocks of BLOCK_WORDS words or more are deleted from the document with the greater id.
 
 Lines are compared without white space at their ends; lines without words are not counted and stay. Defined cases: a null text has no lines; rows with a null id are left alone;
 rows that share an id are never compared with each other, and what is deleted from one is deleted from all; an empty
@@ -188,20 +191,55 @@ def _aligned(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([batch.column("b"), pa.array(gone, pa.list_(pa.int32()))], ["b", "gone"])
 
 
+def _cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(id, h): the runs of a document all of whose lines are deleted."""
+    for batch in batches:
+        ids, keys = [], []
+        for i, n, r, gone in zip(*(batch.column(c).to_pylist() for c in ("id", "n", "r", "gone")), strict=True):
+            words = np.concatenate([[0], np.cumsum(n)])
+            end = np.searchsorted(words, words[:-1] + BLOCK_WORDS)
+            at = np.flatnonzero(end <= len(n))
+            dead = np.zeros(len(n), np.int64)
+            dead[gone] = 1
+            total = np.concatenate([[0], np.cumsum(dead)])
+            cut = np.unique(np.array(r, np.int64)[total[end[at]] - total[at] == end[at] - at])
+            ids.append(np.full(len(cut), i, np.int64))
+            keys.append(cut)
+        yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([np.zeros(0, np.int64), *ids])), pa.array(np.concatenate([np.zeros(0, np.int64), *keys]))], ["id", "h"])
+
+
+def _first_holders(rows: DataFrame, second: bool) -> DataFrame:
+    """(a, b): every holder of a run beside its least one, and beside the second least one if asked."""
+    lead = rows.groupBy("h").agg(F.min("id").alias("lead"))
+    later = rows.join(lead, "h").where("id > lead")
+    pairs = later.select(F.col("lead").alias("a"), F.col("id").alias("b"))
+    return pairs.unionByName(_first_holders(later.select("h", "id"), False)) if second else pairs
+
+
 def removals(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, gone): which of a document's lines with words are deleted."""
     base = docs.where(col(id_col).isNotNull()).select(col(id_col).cast("long").alias("id"), col(text_col).alias("text"))
     held = keep(base.mapInArrow(_held, "id long, h array<long>, n array<int>, r array<long>").where(F.size("r") > 0))
     rows = held.select("id", F.explode("r").alias("h")).distinct()
-    known = rows.groupBy("h").agg(F.min("id").alias("lead"), F.count(F.lit(1)).alias("df")).where("df > 1")
+    known = rows.groupBy("h").agg(F.count(F.lit(1)).alias("df")).where("df > 1")
     shared = keep(rows.join(known, "h"))
     rare = shared.where(F.col("df") <= RARE).select("h", "id")
-    pairs = shared.where("id > lead").select(F.col("lead").alias("a"), F.col("id").alias("b"))
-    pairs = pairs.unionByName(rare.select("h", F.col("id").alias("a")).join(rare.select("h", F.col("id").alias("b")), "h").where("a < b").select("a", "b")).distinct()
+    pairs = rare.select("h", F.col("id").alias("a")).join(rare.select("h", F.col("id").alias("b")), "h").where("a < b").select("a", "b")
+    pairs = keep(pairs.unionByName(_first_holders(shared.where(F.col("df") > RARE).select("h", "id"), False)).distinct())
     left = held.select(F.col("id").alias("a"), F.col("h").alias("ah"))
     right = held.select(F.col("id").alias("b"), F.col("h").alias("bh"), F.col("n").alias("bn"))
-    gone = pairs.join(right, "b").join(left, "a").select("b", "ah", "bh", "bn").mapInArrow(_aligned, "b long, gone array<int>")
-    return gone.where(F.size("gone") > 0).groupBy(F.col("b").alias("id")).agg(F.array_distinct(F.flatten(F.collect_list("gone"))).alias("gone"))
+    tried, found = pairs, None
+    while True:
+        some = pairs.join(right, "b").join(left, "a").select("b", "ah", "bh", "bn").mapInArrow(_aligned, "b long, gone array<int>").where(F.size("gone") > 0)
+        some = some.select(F.col("b").alias("id"), "gone") if found is None else some.select(F.col("b").alias("id"), "gone").unionByName(found)
+        found = keep(some.groupBy("id").agg(F.array_distinct(F.flatten(F.collect_list("gone"))).alias("gone")))
+        # what is still there of the frequent runs, beside the first holders among those that still have it
+        cut = held.select("id", "n", "r").join(found, "id").mapInArrow(_cut, "id long, h long")
+        rest = keep(shared.where(F.col("df") > RARE).select("h", "id").join(cut, ["h", "id"], "left_anti"))
+        pairs = keep(_first_holders(rest, True).distinct().join(tried, ["a", "b"], "left_anti"))
+        if pairs.isEmpty():
+            return found
+        tried = tried.unionByName(pairs)
 
 
 def strip_lines(text: str, gone: set[int]) -> tuple[str, int]:

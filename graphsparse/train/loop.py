@@ -4,31 +4,37 @@ Samples are dealt to parts. A part pulls the rows that its samples name (distinc
 in NumPy, and pushes one vector for each row that it touched; pushes are summed by row in the shuffle and applied.
 
 * ``sync``: one batch of every part is one round, and the next begins when the updated table is written (what waiting
-  for the answers to all pushes is to a parameter server). The table's optimizer (Adagrad) makes the step.
-* ``async``: a part runs through all its batches of the epoch on the version it pulled, with steps of its own, so an
-  epoch is one round and parts see each other's updates an epoch later. A push may be lost (``loss_rate``) and nobody
+  for the answers to all pushes is to a parameter server). The table's optimizer makes the step.
+* ``async``: a part runs through ``staleness`` batches (all of the epoch, if None) on the version it pulled, with steps of
+  its own optimizer, and parts see each other's updates a round later. A push may be lost (``loss_rate``) and nobody
   waits or sends again.
+
+Rows of ``frozen`` tables are given and never move. ``save`` writes a trained model with the state of its optimizer, so
+that ``fit(start=restore(...))`` goes on from there.
 """
 
 from __future__ import annotations
 
+import json
 import time
 from collections.abc import Iterator
-from dataclasses import dataclass, field
+from dataclasses import asdict, dataclass, field
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from graphsparse.models.autodiff import Tensor
 from graphsparse.models.core import Model
+from graphsparse.params.optim import OPTIMIZERS, SGD
 from graphsparse.params.table import surviving, vector_sum
 from graphsparse.plans.lineage import keep
 from graphsparse.rng import draw, mixed, mixed_np
 
 PUSH = "part long, tbl long, rid long, vec array<double>, n double"
+TABLE = "tbl long, rid long, vec array<double>, state array<double>"
 DENSE, LOSS = -1, -2
 
 
@@ -40,16 +46,23 @@ class Config:
     lr: float = 0.1
     mode: str = "async"
     rounds: int = 4  # of an epoch, when synchronous
+    staleness: int | None = None  # batches on one version, when asynchronous
     loss_rate: float = 0.0
     shard_parallelism: int = 1
     shards: int = 8
     seed: int = 1
     scale: float = 0.1
+    optimizer: str = "adagrad"
+    part_samples: int = 200_000  # a part holds about so many at most: there are more parts where that takes more
+
+    @property
+    def rule(self) -> SGD:
+        return OPTIMIZERS[self.optimizer](self.lr)
 
 
 @dataclass
 class Trained:
-    """A model with its table (tbl, rid, vec, acc) and dense parameters."""
+    """A model with its table (tbl, rid, vec, state) and dense parameters with theirs."""
 
     model: Model
     table: DataFrame
@@ -58,6 +71,8 @@ class Trained:
     losses: list[float] = field(default_factory=list)
     seconds: dict[str, float] = field(default_factory=dict)
     examples: int = 0
+    jobs: int = 0
+    dense_state: dict[str, np.ndarray] = field(default_factory=dict)
 
 
 def tables_of(model: Model) -> list[str]:
@@ -69,10 +84,24 @@ def _initial(tbl: int, rid: np.ndarray, dim: int, cfg: Config) -> np.ndarray:
     return (h / 2.0**32 * 2 - 1) * cfg.scale
 
 
+def _flat(column: pa.Array, width: int) -> tuple[np.ndarray, np.ndarray]:
+    """A column of lists of one width as a matrix, and which of its rows are there."""
+    there = column.is_valid().to_numpy(zero_copy_only=False)
+    out = np.zeros((len(column), width))
+    if width and there.any():
+        out[there] = column.flatten().to_numpy(zero_copy_only=False).reshape(-1, width)
+    return out, there
+
+
+def _lists(matrix: np.ndarray) -> pa.Array:
+    n, width = matrix.shape
+    return pa.ListArray.from_arrays(pa.array(np.arange(n + 1) * width, pa.int32()), pa.array(np.ascontiguousarray(matrix).ravel(), pa.float64()))
+
+
 def _matrix(column: pa.ChunkedArray) -> np.ndarray:
     """A list column as a matrix padded with -1."""
     a = column.combine_chunks() if isinstance(column, pa.ChunkedArray) else column
-    size = np.array([0 if x is None else x for x in pc.list_value_length(a).to_pylist()], np.int64)
+    size = pc.list_value_length(a).fill_null(0).to_numpy(zero_copy_only=False).astype(np.int64)
     out = np.full((len(a), max(1, int(size.max(initial=0)))), -1, np.int64)
     row = np.repeat(np.arange(len(a)), size)
     out[row, np.arange(len(row)) - np.repeat(np.cumsum(size) - size, size)] = a.flatten().to_numpy(zero_copy_only=False)
@@ -83,7 +112,7 @@ def _numbers(column: pa.ChunkedArray, like: np.ndarray | None) -> np.ndarray:
     a = column.combine_chunks() if isinstance(column, pa.ChunkedArray) else column
     if pa.types.is_list(a.type):
         out = np.zeros_like(like, np.float64)
-        size = np.array([0 if x is None else x for x in pc.list_value_length(a).to_pylist()], np.int64)
+        size = pc.list_value_length(a).fill_null(0).to_numpy(zero_copy_only=False).astype(np.int64)
         row = np.repeat(np.arange(len(a)), size)
         out[row, np.arange(len(row)) - np.repeat(np.cumsum(size) - size, size)] = a.flatten().to_numpy(zero_copy_only=False)
         return out
@@ -98,16 +127,14 @@ class Local:
         self.ids = {c: _matrix(samples.column(c)) for c in model.columns}
         names = tables_of(model)
         tbl, rid = rows.column("tbl").to_numpy(), rows.column("rid").to_numpy()
-        vec = rows.column("vec").to_pylist()
+        given, there = _flat(rows.column("vec").combine_chunks(), model.dim)
         self.rid, self.vec = {}, {}
         for k, name in enumerate(names):
             at = np.flatnonzero(tbl == k)
             at = at[np.argsort(rid[at], kind="stable")]
             self.rid[name] = rid[at]
             self.vec[name] = _initial(k, rid[at], model.dim, cfg)
-            for j, r in enumerate(at):
-                if vec[r] is not None:
-                    self.vec[name][j] = vec[r]
+            self.vec[name][there[at]] = given[at][there[at]]
         self.at = {c: np.where(m >= 0, np.searchsorted(self.rid[model.columns[c]], m), 0) for c, m in self.ids.items()}
         self.mask = {c: (m >= 0).astype(np.float64) for c, m in self.ids.items()}
         extra = {n: _numbers(samples.column(n), next((m for c, m in self.ids.items() if n.startswith(c)), None)) for n in ("y", "y2", "weight", "age", *model.numbers) if n in samples.column_names}
@@ -155,77 +182,92 @@ def _pull(need: DataFrame, table: DataFrame | None) -> DataFrame:
     return need.join(table.select("tbl", "rid", "vec"), ["tbl", "rid"], "left").select(F.col("part").alias("pt"), "tbl", "rid", "vec")
 
 
-def _train_part(model: Model, dense: dict[str, np.ndarray], cfg: Config, round_: int):
+def _train_part(model: Model, dense: dict[str, np.ndarray], cfg: Config, round_: int, of: int, frozen: tuple[str, ...]):
     def run(samples: pa.Table, rows: pa.Table) -> pa.Table:
         if samples.num_rows == 0:
             return pa.Table.from_pylist([], pa.schema([("part", pa.int64()), ("tbl", pa.int64()), ("rid", pa.int64()), ("vec", pa.list_(pa.float64())), ("n", pa.float64())]))
         part = samples.column("part")[0].as_py()
         p = Local(model, samples, rows, dense, cfg)
-        n = samples.num_rows
-        order = np.argsort(mixed_np(cfg.seed + 1 + (round_ if cfg.mode == "async" else 0), p.sid), kind="stable")
+        n, turn = samples.num_rows, round_ % of
+        order = np.argsort(mixed_np(cfg.seed + 1 + (round_ // of if cfg.mode == "async" else 0), p.sid), kind="stable")
+        live = [t for t in p.vec if t not in frozen]
         touched = {t: np.zeros(len(v)) for t, v in p.vec.items()}
         before = {t: v.copy() for t, v in p.vec.items()}, {k: v.copy() for k, v in p.dense.items()}
         total = 0.0
         if cfg.mode == "sync":
-            mine = order[round_ % cfg.rounds :: cfg.rounds]
+            mine = order[turn::of]
             if len(mine):
                 total, g, gd = p.run(mine)
                 total *= len(mine)
-                for t, x in g.items():
-                    before[0][t] = p.vec[t] + x * len(mine)
-                    touched[t] = (np.abs(x).sum(1) > 0).astype(float)
+                for t in live:
+                    if t in g:
+                        before[0][t] = p.vec[t] + g[t] * len(mine)
+                        touched[t] = (np.abs(g[t]).sum(1) > 0).astype(float)
                 for k, x in gd.items():
                     before[1][k] = p.dense[k] + x * len(mine)
             weight = float(len(mine))
         else:
-            acc = {t: np.full(len(v), 1e-2) for t, v in p.vec.items()}, {k: np.full(v.shape, 1e-2) for k, v in p.dense.items()}
-            for lo in range(0, n, cfg.batch):
-                pick = order[lo : lo + cfg.batch]
+            rule = cfg.rule
+            state = {t: rule.start(len(v), model.dim) for t, v in p.vec.items()}, {k: rule.start(v.size, 1) for k, v in p.dense.items()}
+            mine = order if cfg.staleness is None else order[turn * cfg.staleness * cfg.batch : (turn + 1) * cfg.staleness * cfg.batch]
+            for lo in range(0, len(mine), cfg.batch):
+                pick = mine[lo : lo + cfg.batch]
                 loss, g, gd = p.run(pick)
                 total += loss * len(pick)
-                for t, x in g.items():
-                    x = x * len(pick)  # rows of a table are few samples' own: their step doesn't shrink with the batch
-                    s = (x * x).mean(1)
-                    hit = s > 0
-                    touched[t] += hit
-                    acc[0][t] += s
-                    p.vec[t][hit] -= cfg.lr * x[hit] / np.sqrt(acc[0][t][hit])[:, None]
+                for t in live:
+                    if t not in g:
+                        continue
+                    x = g[t] * len(pick)  # rows of a table are few samples' own: their step doesn't shrink with the batch
+                    hit = np.flatnonzero((x != 0).any(1))
+                    touched[t][hit] += 1
+                    p.vec[t][hit], state[0][t][hit] = rule.step(p.vec[t][hit], state[0][t][hit], x[hit])
                 for k, x in gd.items():
-                    acc[1][k] += x * x
-                    p.dense[k] -= cfg.lr * x / np.sqrt(acc[1][k])
-            weight = float(n)
-        out: list[tuple[int, int, np.ndarray, float]] = [(LOSS, 0, np.array([total, weight]), 1.0)]
+                    new, state[1][k] = rule.step(p.dense[k].reshape(-1, 1), state[1][k], x.reshape(-1, 1))
+                    p.dense[k] = new.reshape(x.shape)
+            weight = float(len(mine))
+        if not weight:
+            return pa.Table.from_pylist([], pa.schema([("part", pa.int64()), ("tbl", pa.int64()), ("rid", pa.int64()), ("vec", pa.list_(pa.float64())), ("n", pa.float64())]))
+        out = [(np.array([LOSS]), np.array([0]), np.array([[total, weight]]), np.ones(1))]
         for k, t in enumerate(tables_of(model)):
             hit = np.flatnonzero(touched[t])
-            delta = (p.vec[t] - before[0][t])[hit]
-            out += [(k, int(r), d * w if cfg.mode == "async" else -d, float(w)) for r, d, w in zip(p.rid[t][hit], delta, touched[t][hit], strict=True)]
+            delta, w = (p.vec[t] - before[0][t])[hit], touched[t][hit]
+            out.append((np.full(len(hit), k), p.rid[t][hit], delta * w[:, None] if cfg.mode == "async" else -delta, w))
         for k, name in enumerate(sorted(p.dense)):
-            d = (p.dense[name] - before[1][name]).ravel()
-            out.append((DENSE, k, d * weight if cfg.mode == "async" else -d, weight))
-        tbl, rid, vec, w = zip(*out, strict=True)
-        return pa.table({"part": pa.array([part] * len(out), pa.int64()), "tbl": pa.array(tbl, pa.int64()), "rid": pa.array(rid, pa.int64()), "vec": pa.array(vec, pa.list_(pa.float64())), "n": pa.array(w, pa.float64())})
+            d = (p.dense[name] - before[1][name]).reshape(1, -1)
+            out.append((np.array([DENSE]), np.array([k]), d * weight if cfg.mode == "async" else -d, np.array([weight])))
+        tbl, rid, n_ = (np.concatenate([x[j] for x in out]) for j in (0, 1, 3))
+        vec = pa.concat_arrays([_lists(x[2]) for x in out])
+        return pa.table({"part": pa.array(np.full(len(tbl), part), pa.int64()), "tbl": pa.array(tbl, pa.int64()), "rid": pa.array(rid, pa.int64()), "vec": vec, "n": pa.array(n_, pa.float64())})
 
     return run
 
 
-def fit(model: Model, samples: DataFrame, cfg: Config = Config(), start: Trained | None = None) -> Trained:  # noqa: B008
-    """Trains on samples (sid, y, ..., id columns as arrays)."""
+def fit(model: Model, samples: DataFrame, cfg: Config = Config(), start: Trained | None = None, given: dict[str, DataFrame] | None = None, frozen: tuple[str, ...] = ()) -> Trained:  # noqa: B008
+    """Trains on samples (sid, y, ..., id columns as arrays). ``given``: first vectors (rid, vec) of some tables."""
     rng = np.random.default_rng(cfg.seed)
+    rule = cfg.rule
     dense = {k: v.copy() for k, v in start.dense.items()} if start else model.init(rng)
-    acc = {k: np.full(v.shape, 1e-2) for k, v in dense.items()}
+    state = {k: start.dense_state[k] if start and k in start.dense_state else rule.start(v.size, 1) for k, v in dense.items()}
     table = start.table if start else None
-    out = Trained(model, table, dense, cfg)
-    dealt = keep(_with_part(samples, cfg.parts, cfg.seed))
+    for name, first in (given or {}).items():
+        rows = first.select(F.lit(tables_of(model).index(name)).cast("long").alias("tbl"), F.col("rid").cast("long").alias("rid"), F.col("vec").cast("array<double>").alias("vec"), F.lit(None).cast("array<double>").alias("state"))
+        table = rows if table is None else table.unionByName(rows)
+    table = keep(table) if given else table
+    out = Trained(model, table, dense, cfg, dense_state=state)
+    out.examples = samples.count()
+    parts = max(cfg.parts, -(-out.examples // cfg.part_samples))
+    dealt = keep(_with_part(samples, parts, cfg.seed))
     need = keep(_need(model, dealt))
-    out.examples = dealt.count()
     began = time.perf_counter()
-    steps = cfg.epochs * (cfg.rounds if cfg.mode == "sync" else 1)
-    for r in range(steps):
+    of = cfg.rounds if cfg.mode == "sync" else 1
+    if cfg.mode == "async" and cfg.staleness:
+        most = dealt.groupBy("part").count().agg(F.max("count")).first()[0] or 0
+        of = max(1, -(-most // (cfg.batch * cfg.staleness)))
+    for r in range(cfg.epochs * of):
         pulled = _pull(need, table)
-        pushed = dealt.groupBy("part").cogroup(pulled.groupBy("pt")).applyInArrow(_train_part(model, dense, cfg, r), PUSH)
-        pushed = surviving(pushed.withColumn("batch", F.col("part") + F.lit(r * cfg.parts)), cfg.loss_rate, cfg.seed + 3)
-        sums = vector_sum(pushed.select("tbl", "rid", "vec", "n"), ["tbl", "rid"], "vec", "n", cfg.shards * cfg.shard_parallelism)
-        sums = keep(sums)
+        pushed = dealt.groupBy("part").cogroup(pulled.groupBy("pt")).applyInArrow(_train_part(model, dense, cfg, r, of, frozen), PUSH)
+        pushed = surviving(pushed.withColumn("batch", F.col("part") + F.lit(r * parts)), cfg.loss_rate, cfg.seed + 3)
+        sums = keep(vector_sum(pushed.select("tbl", "rid", "vec", "n"), ["tbl", "rid"], "vec", "n", cfg.shards * cfg.shard_parallelism))
         # what is small comes to the driver: dense parameters and the loss
         for tbl, rid, vec, n in sums.where("tbl < 0").select("tbl", "rid", "vec", "n").collect():
             if tbl == LOSS:
@@ -236,46 +278,67 @@ def fit(model: Model, samples: DataFrame, cfg: Config = Config(), start: Trained
             if cfg.mode == "async":
                 dense[name] = dense[name] + g
             else:
-                acc[name] += g * g
-                dense[name] = dense[name] - cfg.lr * g / np.sqrt(acc[name])
+                new, state[name] = rule.step(dense[name].reshape(-1, 1), state[name], g.reshape(-1, 1))
+                dense[name] = new.reshape(g.shape)
         change = sums.where("tbl >= 0").select("tbl", "rid", F.col("vec").alias("g"), F.col("n").alias("w"))
-        table = keep(_update(table, change, model, cfg))
+        table = keep(apply_change(table, change, model.dim, cfg))
+        out.jobs += 1
     out.seconds["train"] = time.perf_counter() - began
     out.table, out.dense = table, dense
     return out
 
 
-def _update(table: DataFrame | None, change: DataFrame, model: Model, cfg: Config) -> DataFrame:
-    """The table with pushes applied; rows that it lacks start from their initial vector. Only touched rows move."""
-    old = table if table is not None else change.sparkSession.createDataFrame([], "tbl long, rid long, vec array<double>, acc double")
-    j = change.join(old, ["tbl", "rid"], "full").select("tbl", "rid", "vec", "acc", "g", "w")
+def apply_change(table: DataFrame | None, change: DataFrame, dim: int, cfg: Config) -> DataFrame:
+    """The table with pushes (tbl, rid, g, w) applied: gradients by the optimizer, or mean differences when asynchronous.
+    Rows that it lacks start from their initial vector; only touched rows move."""
+    old = table if table is not None else change.sparkSession.createDataFrame([], TABLE)
+    j = change.join(old, ["tbl", "rid"], "full").select("tbl", "rid", "vec", "state", "g", "w")
+    rule = cfg.rule
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             tbl, rid = b.column("tbl").to_numpy(), b.column("rid").to_numpy()
-            vec, acc, g, w = (b.column(c).to_pylist() for c in ("vec", "acc", "g", "w"))
-            new, state = [], []
-            for k in range(b.num_rows):
-                v = np.array(vec[k]) if vec[k] is not None else _initial(int(tbl[k]), rid[k : k + 1], model.dim, cfg)[0]
-                a = 1e-2 if acc[k] is None else acc[k]
-                if g[k] is not None:
-                    x = np.array(g[k])
-                    if cfg.mode == "async":
-                        v = v + x / max(w[k], 1.0)
-                    else:
-                        a += float((x * x).mean())
-                        v = v - cfg.lr * x / np.sqrt(a)
-                new.append(v)
-                state.append(a)
-            yield pa.RecordBatch.from_arrays([b.column("tbl"), b.column("rid"), pa.array(new, pa.list_(pa.float64())), pa.array(state, pa.float64())], ["tbl", "rid", "vec", "acc"])
-
-    return j.mapInArrow(run, "tbl long, rid long, vec array<double>, acc double")
+            vec, there = _flat(b.column("vec"), dim)
+            for k in np.unique(tbl[~there]).tolist():
+                new = ~there & (tbl == k)
+                vec[new] = _initial(k, rid[new], dim, cfg)
+            state, known = _flat(b.column("state"), rule.width(dim))
+            state[~known] = rule.start(int((~known).sum()), dim)
+            g, hit = _flat(b.column("g"), dim)
+            if cfg.mode == "async":
+                vec[hit] += g[hit] / np.maximum(b.column("w").fill_null(1.0).to_numpy(zero_copy_only=False)[hit], 1.0)[:, None]
+            else:
+                vec[hit], state[hit] = rule.step(vec[hit], state[hit], g[hit])
+            yield pa.RecordBatch.from_arrays([b.column("tbl"), b.column("rid"), _lists(vec), _lists(state)], ["tbl", "rid", "vec", "state"])
+
+    return j.mapInArrow(run, TABLE)
+
+
+def save(trained: Trained, path: str) -> None:
+    """Writes the table, the dense parameters and the states of their optimizer."""
+    trained.table.write.mode("overwrite").parquet(f"{path}/table")
+    spark = trained.table.sparkSession
+    rows = [(k, [int(n) for n in v.shape], v.ravel().tolist(), trained.dense_state[k].ravel().tolist()) for k, v in sorted(trained.dense.items())]
+    dense = spark.createDataFrame(rows, "name string, shape array<int>, vec array<double>, state array<double>")
+    dense.coalesce(1).write.mode("overwrite").parquet(f"{path}/dense")
+    facts = [(json.dumps(asdict(trained.config)), trained.examples, [float(x) for x in trained.losses])]
+    spark.createDataFrame(facts, "config string, examples long, losses array<double>").coalesce(1).write.mode("overwrite").parquet(f"{path}/facts")
+
+
+def restore(spark: SparkSession, path: str, model: Model) -> Trained:
+    """What ``save`` wrote."""
+    facts = spark.read.parquet(f"{path}/facts").first()
+    dense, state = {}, {}
+    for name, shape, vec, s in spark.read.parquet(f"{path}/dense").select("name", "shape", "vec", "state").collect():
+        dense[name] = np.array(vec).reshape(shape)
+        state[name] = np.array(s).reshape(len(vec), -1)
+    return Trained(model, spark.read.schema(TABLE).parquet(f"{path}/table"), dense, Config(**json.loads(facts["config"])), list(facts["losses"]), examples=facts["examples"], dense_state=state)
 
 
 def predict(trained: Trained, samples: DataFrame) -> DataFrame:
     """(sid, score) of samples."""
     model, dense, cfg = trained.model, trained.dense, trained.config
-    dealt = _with_part(samples, cfg.parts, cfg.seed)
+    dealt = _with_part(samples, max(cfg.parts, -(-samples.count() // cfg.part_samples)), cfg.seed)
 
     def run(left: pa.Table, rows: pa.Table) -> pa.Table:
         if left.num_rows == 0:
@@ -293,14 +356,19 @@ def split(samples: DataFrame, share: float = 0.9, seed: int = 9) -> tuple[DataFr
     return samples.where(d < share), samples.where(d >= share)
 
 
-def self_train(model: Model, labelled: DataFrame, unlabelled: DataFrame, cfg: Config, rounds: int = 2, hi: float = 0.9, lo: float = 0.1) -> Trained:
-    """Fits, labels what the model is sure of, and fits again with it."""
-    got = fit(model, labelled, cfg)
+def self_train(model: Model, labelled: DataFrame, unlabelled: DataFrame, cfg: Config, rounds: int = 2, hi: float = 0.9, lo: float | None = 0.1, share: float | None = None) -> tuple[Trained, list[int]]:
+    """Fits, labels what the model is sure of, and fits again with it; also how many labels each round made. Sure is a
+    score of ``hi`` or more or ``lo`` or less (None: no such label); with ``share``, both are the scores that this share of
+    all reach or don't exceed."""
+    got, made = fit(model, labelled, cfg), []
     for _ in range(rounds - 1):
-        scored = unlabelled.join(predict(got, unlabelled), "sid")
-        sure = scored.where((F.col("score") >= hi) | (F.col("score") <= lo)).withColumn("y", (F.col("score") >= hi).cast("int")).drop("score")
+        scored = keep(unlabelled.join(predict(got, unlabelled), "sid"))
+        at = (lo, hi) if share is None else scored.agg(F.percentile_approx("score", [share, 1 - share], 10_000)).first()[0] or (0.0, 1.0)
+        is_top = F.col("score") >= F.lit(float(at[1]))
+        sure = scored.where(is_top | (F.lit(False) if lo is None else F.col("score") <= F.lit(float(at[0])))).withColumn("y", is_top.cast("int")).drop("score")
+        made.append(sure.count())
         got = fit(model, labelled.unionByName(sure.select(labelled.columns)), cfg)
-    return got
+    return got, made
 
 
 def vectors(trained: Trained, table: str) -> DataFrame:

@@ -7,9 +7,11 @@ from pyspark.sql import functions as F
 
 from graphsparse.graph import build
 from graphsparse.params import ops
+from graphsparse.params.optim import OPTIMIZERS
 from graphsparse.params.table import apply_pushes, loss_report, merge_deltas
 from graphsparse.rng import draw_sql
 from graphsparse.serve.kv import drift, serve_topk
+from graphsparse.train.loop import Config, apply_change
 
 
 def _vectors(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -28,7 +30,7 @@ def lookup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def lookup_batch(spark: SparkSession, sf_dir: str) -> DataFrame:
-    b = _visits(spark, sf_dir).groupBy("u").agg(F.array_sort(F.collect_list("i")).alias("rids")).select(F.col("u").alias("bid"), F.slice("rids", 1, 8).alias("rids"))
+    b = _visits(spark, sf_dir).groupBy("u").agg(F.array_sort(F.collect_list("i")).alias("rids")).select(F.col("u").alias("bid"), "rids")
     got = ops.lookup_batch(b, _vectors(spark, sf_dir))
     return got.select("bid", F.size("vecs").cast("long").alias("n"), F.round(F.aggregate("vecs", F.lit(0.0), lambda s, v: s + F.get(v, F.lit(0))), 6).alias("x0"))
 
@@ -109,7 +111,25 @@ def resent_pushes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return got.select("rid", F.get("grad", F.lit(0)).alias("total"), "batches")
 
 
+def optimizer_rounds(name: str):
+    """Two rounds of an optimizer on the first places of the given vectors: gradients are sums over events by key, and
+    twice that in the second round."""
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        v = build.table(spark, sf_dir, "embeddings").select(F.lit(0).cast("long").alias("tbl"), F.col("vec_id").alias("rid"), F.slice(F.col("embedding").cast("array<double>"), 1, 3).alias("vec"), F.lit(None).cast("array<double>").alias("state"))
+        e = build.table(spark, sf_dir, "events").select(F.get_json_object("props", "$.k").cast("long").alias("rid"), "value")
+        total = e.groupBy("rid").agg(F.round(F.sum("value"), 3).alias("g"))
+        cfg = Config(mode="sync", optimizer=name, lr=0.01)
+        for turn in (1, 2):
+            g = F.array(*[turn * F.col("g") / d for d in (1, 2, 3)])
+            v = apply_change(v, total.select(F.lit(0).cast("long").alias("tbl"), "rid", g.alias("g"), F.lit(1.0).alias("w")), 3, cfg)
+        return v.select("rid", F.posexplode("vec").alias("d", "x")).select("rid", "d", F.round("x", 6).alias("x"))
+
+    return run
+
+
 QUERIES = {
+    **{f"optimizer_{name}": optimizer_rounds(name) for name in OPTIMIZERS},
     "lookup": lookup,
     "lookup_batch": lookup_batch,
     "batch_dot": _dot_of("batch"),
@@ -135,9 +155,24 @@ def _agg(expr: str) -> str:
  SELECT u, d::INT AS d, round({expr}, 6) AS x FROM f GROUP BY u, d"""
 
 
+#: Two steps in closed form, with the gradients g and 2 g.
+_STEPS = {
+    "sgd": "x - 0.01 * 3 * g",
+    "adagrad": "x - 0.01 * (g / sqrt(0.01 + m) + 2 * g / sqrt(0.01 + 5 * m))",
+    "adam": "x - 0.01 * (g / (abs(g) + 1e-8) + (0.1 * 2.9 / 0.19) * g / (sqrt((4.999 * 0.001 / (1 - 0.999 * 0.999)) * g * g) + 1e-8))",
+}
+
+
+def _rounds_sql(name: str) -> str:
+    return f"""WITH t AS (SELECT (props::JSON->>'k')::BIGINT AS rid, round(sum(value), 3) AS s FROM events GROUP BY 1),
+ r AS (SELECT vec_id AS rid, unnest([0, 1, 2]) AS d, embedding FROM embeddings), g AS (SELECT r.rid, d::INT AS d, embedding[d + 1]::DOUBLE AS x, s / (d + 1) AS g, s * s * (1 + 1 / 4.0 + 1 / 9.0) / 3 AS m FROM r LEFT JOIN t USING (rid))
+SELECT rid, d, round(CASE WHEN g IS NULL OR g = 0 THEN x ELSE {_STEPS[name]} END, 6) AS x FROM g"""
+
+
 ORACLE_SQL = {
+    **{f"optimizer_{name}": _rounds_sql(name) for name in OPTIMIZERS},
     "lookup": f"WITH {V} SELECT event_id, i * 7 AS rid, round(embedding[1]::DOUBLE, 6) AS x0, round(embedding[64]::DOUBLE, 6) AS x63 FROM v LEFT JOIN embeddings ON vec_id = i * 7",
-    "lookup_batch": f"WITH {V}, r AS (SELECT *, row_number() OVER (PARTITION BY u ORDER BY i) AS n FROM v) SELECT u AS bid, count(*) AS n, round(sum(embedding[1]::DOUBLE ORDER BY n), 6) AS x0 FROM r LEFT JOIN embeddings ON vec_id = i WHERE n <= 8 GROUP BY u",
+    "lookup_batch": f"WITH {V}, r AS (SELECT *, row_number() OVER (PARTITION BY u ORDER BY i) AS n FROM v) SELECT u AS bid, count(*) AS n, round(sum(embedding[1]::DOUBLE ORDER BY n), 6) AS x0 FROM r LEFT JOIN embeddings ON vec_id = i GROUP BY u",
     "batch_dot": _DOT,
     "lookup_dot": _DOT,
     "lookup_then_dot_baseline": _DOT,
