@@ -50,16 +50,26 @@ class Graph:
 
     ``sage``: mean of neighbours beside the node itself; ``sum``/``max`` pooling; ``gat``: attention weights;
     ``weighted``: mean by a weight column (walk visits); ``meta``: one mean for each column (path or type), averaged;
-    ``types``: one mean for each column, weighted by self-attention between them.
+    ``types``: one mean for each column, weighted by self-attention between them. With ``second``, a column of ``fan``
+    neighbours for each of the first column's, these pass a layer of their own before.
     """
 
     kind: str = "sage"
     neighbors: tuple[str, ...] = ("near",)
     own: str = "node"
     weight: str | None = None
+    second: str | None = None
+    fan: int = 4
+
+    @property
+    def reads(self) -> tuple[str, ...]:
+        """The id columns of a node."""
+        return (self.own, *self.neighbors, *([self.second] if self.second else []))
 
     def init(self, rng: np.random.Generator, name: str, dim: int) -> dict[str, np.ndarray]:
         out = ad.mlp_init(rng, f"{name}.agg", [2 * dim, dim])
+        if self.second:
+            out |= ad.mlp_init(rng, f"{name}.agg2", [2 * dim, dim])
         if self.kind == "gat":
             out |= {f"{name}.att": rng.normal(0, 0.3, (2 * dim, 1)), f"{name}.proj": rng.normal(0, dim**-0.5, (dim, dim))}
         if self.kind == "types":
@@ -70,6 +80,10 @@ class Graph:
         own, own_mask = rows(prefix + self.own)
         own = pooled(own, own_mask)
         parts = [rows(prefix + c) for c in self.neighbors]
+        if self.second:
+            (v1, m1), (v2, m2) = parts[0], rows(prefix + self.second)
+            v2, m2 = v2.reshape(*v1.shape[:-1], -1, v1.shape[-1]), m2.reshape(*m1.shape, -1)
+            parts[0] = (ad.relu(ad.mlp(ad.concat([v1, pooled(v2, m2)]), dense, f"{name}.agg2", 1)) + v1, m1)
         if self.kind == "gat":
             vecs, mask = parts[0]
             v = vecs @ dense[f"{name}.proj"]
@@ -169,7 +183,7 @@ class TwoTower(Model):
         self.columns = {"uf": "user", "if": "item", "nf": "item"}
         if self.graph:
             for side in "uin":
-                self.columns |= {f"{side}_{c}": "pre" if self.frozen else "node" for c in (self.graph.own, *self.graph.neighbors)}
+                self.columns |= {f"{side}_{c}": "pre" if self.frozen else "node" for c in self.graph.reads}
 
     def init(self, rng: np.random.Generator) -> dict[str, np.ndarray]:
         wide = self.dim * (2 if self.graph else 1)
@@ -238,7 +252,8 @@ class Ranker(Model):
     """Click prediction: sigmoid of second-order interactions plus an MLP over field vectors (columns in ``fields``).
 
     With a graph, the node vectors of user and item are two more fields, and ``path_weight`` times the loss of walk
-    paths (``u_path``) is added. ``pretrained``: node vectors are given, not trained. ``multitask``: a second tower
+    paths (``u_path``, against negatives ``u_far``) is added. ``pretrained``: node vectors are a table of their own, to be
+    given and frozen. ``multitask``: a second tower
     predicts conversion after a click, both learned over all samples. ``mlp_embedding``: fields pass an MLP first.
     """
 
@@ -255,9 +270,9 @@ class Ranker(Model):
         self.columns = {f: f for f in self.fields}
         if self.graph:
             table = "pre" if self.pretrained else "node"
-            self.columns |= {f"u_{c}": table for c in (self.graph.own, *self.graph.neighbors)} | {f"i_{c}": table for c in (self.graph.own, *(self.item_graph or self.graph).neighbors)}
+            self.columns |= {f"u_{c}": table for c in self.graph.reads} | {f"i_{c}": table for c in (self.item_graph or self.graph).reads}
             if self.path_weight:
-                self.columns["u_path"] = table
+                self.columns |= {"u_path": table, "u_far": table}
 
     def init(self, rng: np.random.Generator) -> dict[str, np.ndarray]:
         n = len(self.fields) + (2 if self.graph else 0)
@@ -301,8 +316,9 @@ class Ranker(Model):
         else:
             total = ad.bce(z, batch["y"], batch.get("weight"))
         if self.path_weight and u is not None:
-            v, m = rows("u_path")
-            total = total + (ad.softplus(-(u.reshape(u.shape[0], 1, -1) * v).sum(-1)) * m).sum(-1).mean() * self.path_weight
+            (v, m), (n, k) = rows("u_path"), rows("u_far")
+            h = u.reshape(u.shape[0], 1, -1)
+            total = total + ((ad.softplus(-(h * v).sum(-1)) * m).sum(-1).mean() + (ad.softplus((h * n).sum(-1)) * k).sum(-1).mean()) * self.path_weight
         return total
 
     def score(self, rows: Rows, dense: Dense, batch: Batch) -> Tensor:
@@ -319,7 +335,7 @@ class NodeClassifier(Model):
     second: Graph | None = None  # another neighbourhood, of structurally similar nodes
 
     def __post_init__(self):
-        self.columns = {c: "node" for c in (self.graph.own, *self.graph.neighbors)}
+        self.columns = {c: "node" for c in self.graph.reads}
         if self.second:
             self.columns |= {c: "node" for c in self.second.neighbors}
         if self.structure:
@@ -348,9 +364,11 @@ class NodeClassifier(Model):
 
 
 def catalogue(dim: int = 16) -> dict[str, Model]:
-    """Every model of the reference's table as a configuration."""
-    sage = Graph("sage")
+    """Every model of the reference's table as a configuration; the self-training and online ones differ from their
+    base by how they are fitted (``train.loop.self_train``, ``streaming.feeds.OnlineTrainer``)."""
+    sage = Graph("sage", second="near2")
     typed = tuple(f"near{t}" for t in range(2))
+    paths = tuple(f"path{t}" for t in range(2))
     return {
         "history_softmax": HistorySoftmax(dim=dim),
         "two_tower": TwoTower(dim=dim),
@@ -365,15 +383,15 @@ def catalogue(dim: int = 16) -> dict[str, Model]:
         "side_information_walks": SkipGram(dim=dim, side=("brand", "kind")),
         "graph_sage": NodeClassifier(dim=dim, graph=sage),
         "graph_attention": NodeClassifier(dim=dim, graph=Graph("gat")),
-        "visit_weighted_sage": NodeClassifier(dim=dim, graph=Graph("weighted", weight="near_w"), numbers=("near_w",)),
+        "visit_weighted_sage": NodeClassifier(dim=dim, graph=Graph("weighted", neighbors=("visited",), weight="visited_w"), numbers=("visited_w",)),
         "structural_sage": NodeClassifier(dim=dim, graph=sage, second=Graph("sage", neighbors=("alike",))),
-        "metapath_sage": NodeClassifier(dim=dim, graph=Graph("meta", neighbors=typed)),
+        "metapath_sage": NodeClassifier(dim=dim, graph=Graph("meta", neighbors=paths)),
         "self_training_sage": NodeClassifier(dim=dim, graph=sage),
         "joint_training_sage": NodeClassifier(dim=dim, graph=sage, structure=0.5),
         "graph_two_tower": TwoTower(dim=dim, graph=sage),
-        "graph_deep_fm": Ranker(dim=dim, graph=sage, path_weight=1.0),
-        "bipartite_graph_deep_fm": Ranker(dim=dim, graph=sage, item_graph=Graph("sage", neighbors=("near",)), path_weight=1.0),
+        "graph_deep_fm": Ranker(dim=dim, graph=sage, path_weight=0.1),
+        "bipartite_graph_deep_fm": Ranker(dim=dim, graph=sage, item_graph=Graph("sum", second="near2"), path_weight=0.1),
         "type_attention_deep_fm": Ranker(dim=dim, graph=Graph("types", neighbors=typed)),
-        "entire_space_deep_fm": Ranker(dim=dim, graph=sage, multitask=True, path_weight=1.0, numbers=("y2",)),
+        "entire_space_deep_fm": Ranker(dim=dim, graph=sage, multitask=True, path_weight=0.1, numbers=("y2",)),
         "graph_embedding_ranker": Ranker(dim=dim, graph=sage, mlp_embedding=True),
     }

@@ -63,9 +63,9 @@ class OnlineTrainer:
         self.trained: Trained | None = None
 
     def batch(self, rows: DataFrame, batch_id: int) -> None:
-        if rows.isEmpty():
-            return
         samples = self.to_samples(rows)
+        if samples.isEmpty():
+            return
         self.trained = fit(self.model, samples, self.config, self.trained)
         names = [F.lit(t) for t in tables_of(self.model)]
         touched = self.trained.table.select(F.element_at(F.array(*names), (F.col("tbl") + 1).cast("int")).alias("tbl"), "rid", "vec", F.lit(batch_id).cast("long").alias("ver"))

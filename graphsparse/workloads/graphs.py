@@ -122,15 +122,8 @@ def transition_probs_second_order(spark: SparkSession, sf_dir: str) -> DataFrame
     return t.groupBy("t", "v").agg(F.count(F.lit(1)).alias("n"), F.round(F.max("prob"), 6).alias("most"), F.round(F.sum(F.when(F.col("x") == F.col("t"), F.col("prob")).otherwise(0.0)), 6).alias("back"))
 
 
-def _bipartite(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Suppliers and nations and regions of the schema graph: a small tree-like part, unit weights."""
-    e = build.schema_graph(spark, sf_dir)
-    keep = [build.CUSTOMER, build.SUPPLIER, build.NATION, build.REGION]
-    return e.where(decode_type(F.col("src")).isin(keep) & decode_type(F.col("dst")).isin(keep)).withColumn("weight", F.lit(1.0))
-
-
 def expected_trials_vanilla(spark: SparkSession, sf_dir: str) -> DataFrame:
-    c = class_counts(_bipartite(spark, sf_dir))
+    c = class_counts(build.event_steps(spark, sf_dir))
     return expected_trials_plain(c, P, Q).groupBy("n0", "n1", "n2").agg(F.count(F.lit(1)).alias("arcs"), F.round(F.max("trials"), 6).alias("trials"))
 
 
@@ -295,7 +288,7 @@ UNION ALL SELECT 'pairs', count(DISTINCT src) + count(DISTINCT dst) + count(DIST
     "transition_probs_second_order": f"""WITH {G3}, s AS (SELECT a.src AS t, a.dst AS v, b.dst AS x, b.weight * CASE WHEN b.dst = a.src THEN {1 / P} WHEN n.dst IS NOT NULL THEN 1.0 ELSE {1 / Q} END::DOUBLE AS a
  FROM g3 a JOIN g3 b ON a.dst = b.src LEFT JOIN g3 n ON n.src = a.src AND n.dst = b.dst), z AS (SELECT *, a / sum(a) OVER (PARTITION BY t, v) AS prob FROM s)
 SELECT t, v, count(*) AS n, round(max(prob), 6) AS most, round(sum(CASE WHEN x = t THEN prob ELSE 0 END), 6) AS back FROM z GROUP BY t, v""",
-    "expected_trials_vanilla": f"""WITH {G5}, e AS (SELECT src, dst FROM g5 WHERE src >> 48 IN (0, 2, 3, 4) AND dst >> 48 IN (0, 2, 3, 4)), c AS (
+    "expected_trials_vanilla": f"""WITH {G3}, e AS (SELECT src, dst FROM g3), c AS (
  SELECT a.src AS t, a.dst AS v, sum((b.dst = a.src)::INT) AS n0, sum((b.dst != a.src AND n.dst IS NOT NULL)::INT) AS n1, sum((b.dst != a.src AND n.dst IS NULL)::INT) AS n2
  FROM e a JOIN e b ON a.dst = b.src LEFT JOIN e n ON n.src = a.src AND n.dst = b.dst GROUP BY 1, 2)
 SELECT n0::BIGINT AS n0, n1::BIGINT AS n1, n2::BIGINT AS n2, count(*) AS arcs, round({max(1 / P, 1.0, 1 / Q)}::DOUBLE * (n0 + n1 + n2) / (n0 * {1 / P}::DOUBLE + n1 + n2 * {1 / Q}::DOUBLE), 6) AS trials FROM c GROUP BY 1, 2, 3, trials""",

@@ -7,12 +7,13 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from graphsparse.graph import build
-from graphsparse.rng import draw, mixed
+from graphsparse.plans.lineage import keep
+from graphsparse.rng import mixed
+from graphsparse.sample.negative import negatives_uniform
+from graphsparse.workloads.neighborhoods import BRAND, FAN2, FANOUT, KIND, NATION, SIZE, code, padded, views
 
 SEGMENTS = ("AUTOMOBILE", "BUILDING", "FURNITURE", "HOUSEHOLD", "MACHINERY")
-#: Offsets that keep the ids of different attributes apart in one table.
-BRAND, KIND, SIZE, BALANCE, NATION = 100, 1_000, 3_000, 4_000, 5_000
-FANOUT, N_NEG = 8, 4
+N_NEG = 4
 
 
 def _ids(*cols: Column) -> Column:
@@ -35,68 +36,96 @@ def _above_median(df: DataFrame, key: str, value: Column, name: str) -> DataFram
     return m.crossJoin(F.broadcast(m.agg(F.median("m_").alias("mid_")))).select(key, (F.col("m_") > F.col("mid_")).cast("int").alias(name))  # one row
 
 
-def _neighbors(df: DataFrame, key: str, other: str, id_: Column, name: str, seed: int) -> DataFrame:
-    w = Window.partitionBy(key).orderBy(draw(seed, key, other), other)
-    top = df.withColumn("r_", F.row_number().over(w)).where(F.col("r_") <= FANOUT)
-    return top.groupBy(key).agg(F.transform(F.array_sort(F.collect_list(F.struct("r_", id_.cast("long").alias("x")))), lambda s: s["x"]).alias(name))
+def _side(spark: SparkSession, sf_dir: str, kind: int, want: tuple[str, ...], prefix: str) -> DataFrame:
+    """The views of users or items, named by the side: (u or i, u_near, ...)."""
+    v = views(spark, sf_dir, kind, want)
+    return v.select(F.col("key").alias(prefix), *[F.col(c).alias(f"{prefix}_{c}") for c in v.columns if c != "key"])
 
 
-def click_samples(spark: SparkSession, sf_dir: str) -> DataFrame:
+def click_samples(spark: SparkSession, sf_dir: str, want: tuple[str, ...] = ("two_layers", "paths_and_far")) -> DataFrame:
     """Every purchased pair with a drawn click: its chance depends on a crossed attribute (sparse fields) and on the
-    means over graph neighbourhoods. Ids of users and items are no features, so that nothing is learned by heart."""
+    means over graph neighbourhoods. Ids of users and items are no features, so that nothing is learned by heart. A
+    conversion after a click is more likely for customers of the first half of the nations."""
     j = build.pairs(spark, sf_dir).join(customers(spark, sf_dir), "u").join(parts(spark, sf_dir), "i")
     t_u, t_i = _above_median(j, "u", F.col("size"), "tu"), _above_median(j, "i", F.col("bal"), "ti")
-    near_u = _neighbors(j, "u", "i", SIZE + F.col("size"), "u_near", 61)
-    near_i = _neighbors(j, "i", "u", BALANCE + F.floor(F.col("bal") / 1000), "i_near", 62)
     k = (F.col("seg") + F.col("b")) % 2 + F.col("tu") + F.col("ti")
     chance = F.element_at(F.array(*[F.lit(x) for x in (1500, 3500, 6500, 8500)]), (k + 1).cast("int"))
-    s = j.join(t_u, "u").join(t_i, "i").join(near_u, "u").join(near_i, "i")
+    s = j.join(t_u, "u").join(t_i, "i")
+    s = s.join(_side(spark, sf_dir, build.CUSTOMER, want, "u"), "u").join(_side(spark, sf_dir, build.PART, tuple(w for w in want if w != "paths_and_far"), "i"), "i") if want else s
     y = (mixed(77, "u", "i") % 10000 < chance).cast("int")
+    y2 = (mixed(79, "u", "i") % 10000 < F.when(F.col("nation") < 13, 7500).otherwise(2500)).cast("int")
+    seen = [c for c in s.columns if c.startswith(("u_", "i_"))]
     return s.select(
-        (F.col("u") * (1 << 20) + F.col("i")).alias("sid"), "u", "i", "tu", "ti", y.alias("y"), (mixed(79, "u", "i") % 2).cast("int").alias("y2"),
+        (F.col("u") * (1 << 20) + F.col("i")).alias("sid"), "u", "i", "tu", "ti", y.alias("y"), y2.alias("y2"),
         _ids(F.col("seg")).alias("f0"), _ids(BRAND + F.col("b")).alias("f1"),
         _ids(F.col("seg"), NATION + F.col("nation")).alias("uf"), _ids(BRAND + F.col("b"), KIND + F.col("kind"), SIZE + F.col("size")).alias("if"),
-        _ids(F.col("seg")).alias("u_node"), "u_near", _ids(BRAND + F.col("b")).alias("i_node"), "i_near",
-        F.slice("u_near", 1, 3).alias("u_path"),
+        _ids(F.col("seg")).alias("u_node"), _ids(BRAND + F.col("b")).alias("i_node"), *seen,
     )
 
 
-def retrieval_samples(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
-    """Samples of each user's purchases that fit their taste, with negatives, and one held-out click for each user:
-    a part whose brand class is the user's segment and whose size is on the side of their neighbourhood's mean."""
-    c, p = customers(spark, sf_dir), parts(spark, sf_dir)
-    j = build.pairs(spark, sf_dir).join(c, "u").join(p, "i")
-    taste = _above_median(j, "u", F.col("size"), "tu")
-    near_u = _neighbors(j, "u", "i", SIZE + F.col("size"), "u_near", 61)
-    users = c.join(taste, "u").join(near_u, "u")
-    fits = users.join(p, (F.col("b") % 5 == F.col("seg")) & ((F.col("size") > 25).cast("int") == F.col("tu")))
-    w = Window.partitionBy("u").orderBy(mixed(78, "u", "i"), "i")
-    liked = fits.withColumn("r", F.row_number().over(w)).where("r <= 12")
-    n = p.count()
-    ranked = p.withColumn("place", F.row_number().over(Window.orderBy("i")) - 1)  # the item table
-    feats = lambda pre: (BRAND + F.col(f"{pre}b"), KIND + F.col(f"{pre}kind"), SIZE + F.col(f"{pre}size"))
-    train = liked.where("r > 1").withColumn("k", F.explode(F.sequence(F.lit(0), F.lit(N_NEG - 1)))).withColumn("place", F.floor(draw(63, "u", "i", "k") * n).cast("int"))
-    neg = ranked.select("place", F.col("b").alias("nb"), F.col("kind").alias("nkind"), F.col("size").alias("nsize"))
-    got = train.join(neg, "place").groupBy("u", "i", "seg", "nation", "b", "kind", "size", "u_near").agg(
-        F.flatten(F.transform(F.array_sort(F.collect_list(F.struct("k", _ids(*feats("n")).alias("f")))), lambda x: x["f"])).alias("nf"),
-        F.transform(F.array_sort(F.collect_list(F.struct("k", (BRAND + F.col("nb")).cast("long").alias("f"), (SIZE + F.col("nsize")).cast("long").alias("g")))), lambda x: x["f"]).alias("n_node"),
-        F.transform(F.array_sort(F.collect_list(F.struct("k", (BRAND + F.col("nb")).cast("long").alias("f"), (SIZE + F.col("nsize")).cast("long").alias("g")))), lambda x: x["g"]).alias("n_near"),
-    )
-    user = [_ids(F.col("seg"), NATION + F.col("nation")).alias("uf"), _ids(F.col("seg")).alias("u_node"), F.col("u_near")]
-    item = [_ids(*feats("")).alias("if"), _ids(BRAND + F.col("b")).alias("i_node"), _ids(SIZE + F.col("size")).alias("i_near")]
-    train = got.select((F.col("u") * (1 << 20) + F.col("i")).alias("sid"), "u", "i", *user, *item, "nf", "n_node", "n_near", F.lit(1).alias("y"))
-    clicks = liked.where("r = 1").select("u", "i")
-    return train, clicks
+def _user_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    c = customers(spark, sf_dir).join(_side(spark, sf_dir, build.CUSTOMER, ("two_layers",), "u"), "u")
+    return c.select("u", _ids(F.col("seg"), NATION + F.col("nation")).alias("uf"), _ids(F.col("seg")).alias("u_node"), "u_near", "u_near2")
+
+
+def _item_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    p = parts(spark, sf_dir).join(_side(spark, sf_dir, build.PART, ("two_layers",), "i"), "i", "left")
+    near = [padded("i_near", FANOUT).alias("i_near"), padded("i_near2", FANOUT * FAN2).alias("i_near2")]
+    return p.select("i", _ids(BRAND + F.col("b"), KIND + F.col("kind"), SIZE + F.col("size")).alias("if"), _ids(BRAND + F.col("b")).alias("i_node"), *near)
 
 
 def everything(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
     """(users, items) with the columns of one side, for scoring all pairs of a block."""
+    users, items = keep(_user_rows(spark, sf_dir)), keep(_item_rows(spark, sf_dir))
+    return users.withColumn("sid", F.col("u").cast("long")), items.withColumn("sid", F.col("i").cast("long"))
+
+
+def pair_samples(pairs: DataFrame, users: DataFrame, items: DataFrame, liked: DataFrame, seed: int = 63) -> DataFrame:
+    """Samples of (u, i) with the columns of both sides and of N_NEG items that the user doesn't like."""
+    pool = items.select(F.col("i").alias("rid"))
+    drawn = negatives_uniform(pairs, pool, N_NEG, seed, exclude=liked.select("u", "i"), rounds=3)
+    wide = {"nf": ("if", 3), "n_node": ("i_node", 1), "n_near": ("i_near", FANOUT), "n_near2": ("i_near2", FANOUT * FAN2)}
+    cols = drawn.join(items.withColumnRenamed("i", "neg"), "neg").groupBy("u", "i").agg(F.array_sort(F.collect_list(F.struct("k", *[c for c, _ in wide.values()]))).alias("x_"))
+    cols = cols.select("u", "i", *[F.flatten(F.col("x_").getField(c)).alias(n) for n, (c, _) in wide.items()])
+    cols = cols.select("u", "i", *[padded(n, N_NEG * w).alias(n) for n, (_, w) in wide.items()])
+    j = pairs.join(cols, ["u", "i"]).join(users.drop("sid"), "u").join(items.drop("sid"), "i")
+    return j.withColumn("sid", F.col("u") * (1 << 20) + F.col("i")).withColumn("y", F.lit(1))
+
+
+def likes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(u, i, r): up to 12 parts that fit a user's taste: those whose brand class is the user's segment and whose size
+    is on the side of the mean of the parts that they bought."""
     c, p = customers(spark, sf_dir), parts(spark, sf_dir)
     j = build.pairs(spark, sf_dir).join(c, "u").join(p, "i")
-    near_u = _neighbors(j, "u", "i", SIZE + F.col("size"), "u_near", 61)
-    users = c.join(near_u, "u").select(F.col("u").alias("sid"), "u", _ids(F.col("seg"), NATION + F.col("nation")).alias("uf"), _ids(F.col("seg")).alias("u_node"), "u_near")
-    items = p.select(F.col("i").alias("sid"), "i", _ids(BRAND + F.col("b"), KIND + F.col("kind"), SIZE + F.col("size")).alias("if"), _ids(BRAND + F.col("b")).alias("i_node"), _ids(SIZE + F.col("size")).alias("i_near"))
-    return users, items
+    users = c.join(_above_median(j, "u", F.col("size"), "tu"), "u")
+    fits = users.join(p, (F.col("b") % 5 == F.col("seg")) & ((F.col("size") > 25).cast("int") == F.col("tu")))
+    w = Window.partitionBy("u").orderBy(mixed(78, "u", "i"), "i")
+    return fits.withColumn("r", F.row_number().over(w)).where("r <= 12").select("u", "i", "r")
+
+
+def retrieval_samples(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
+    """Samples of each user's likes, with negatives, and one held-out click for each user."""
+    liked = keep(likes(spark, sf_dir))
+    users, items = everything(spark, sf_dir)
+    return pair_samples(liked.where("r > 1").select("u", "i"), users, items, liked), liked.where("r = 1").select("u", "i")
+
+
+def history_samples(spark: SparkSession, sf_dir: str, last: int = 8) -> DataFrame:
+    """Each purchase after a customer's first ones: the parts bought before it as ``uf``, its age in years at the end of
+    the table, and negatives."""
+    o = build.table(spark, sf_dir, "orders").select("o_orderkey", "o_custkey", "o_orderdate")
+    line = build.table(spark, sf_dir, "lineitem").select("l_orderkey", "l_partkey", "l_linenumber")
+    b = line.join(o, line.l_orderkey == o.o_orderkey).select(F.col("o_custkey").alias("u"), F.col("l_partkey").alias("i"), "o_orderdate", "l_orderkey", "l_linenumber")
+    w = Window.partitionBy("u").orderBy("o_orderdate", "l_orderkey", "l_linenumber")
+    p = parts(spark, sf_dir).select("i", (BRAND + F.col("b")).cast("long").alias("brand"))
+    seen = b.join(p, "i").withColumn("uf", F.collect_list("brand").over(w.rowsBetween(-last, -1)))
+    end = b.agg(F.max("o_orderdate").alias("end_"))
+    first = seen.where(F.size("uf") > 0).crossJoin(F.broadcast(end)).groupBy("u", "i").agg(F.min_by(F.struct("uf", (F.datediff("end_", "o_orderdate") / 365.0).alias("age")), "o_orderdate").alias("x"))  # one row
+    pool = p.select(F.col("i").alias("rid"))
+    drawn = negatives_uniform(first, pool, N_NEG, 64, exclude=b.select("u", "i").distinct(), rounds=3).join(p.select(F.col("i").alias("neg"), F.col("brand").alias("nb")), "neg")
+    neg = drawn.groupBy("u", "i").agg(F.sort_array(F.collect_list(F.struct("k", "nb"))).getField("nb").alias("nf"))
+    out = first.join(p, "i").join(neg, ["u", "i"]).select((F.col("u") * (1 << 20) + F.col("i")).alias("sid"), "u", "i", "x.uf", F.col("x.age").alias("age"), F.array("brand").alias("if"), padded("nf", N_NEG).alias("nf"))
+    return out.withColumn("y", F.lit(1))
 
 
 def document_samples(spark: SparkSession, sf_dir: str, label: str = "toxic") -> DataFrame:
@@ -108,29 +137,47 @@ def document_samples(spark: SparkSession, sf_dir: str, label: str = "toxic") ->
     return d.select(F.col("doc_id").alias("sid"), F.col(label).cast("int").alias("y"), token.alias("f0"), lang.alias("f1"), lang.alias("node"), token.alias("near"))
 
 
-def node_samples(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Customers with sampled neighbours' attributes by several views, and whether their parts are larger than most."""
-    s = click_samples(spark, sf_dir)
-    one = s.groupBy(F.col("u").alias("sid")).agg(F.first("tu").alias("y"), F.first("u_node").alias("node"), F.first("u_near").alias("near"))
-    far = F.transform(F.sequence(F.lit(0), F.lit(3)), lambda k: (SIZE + F.floor(draw(65, "sid", k) * 50) + 1).cast("long"))
-    return one.select(
-        "sid", "y", "node", "near", F.slice("near", 1, 4).alias("near0"), F.slice("near", 5, 4).alias("near1"), F.transform("near", lambda x, k: 1.0 / (k + 1)).alias("near_w"),
-        F.slice("near", 2, 4).alias("alike"), F.slice("near", 1, 3).alias("path"), far.alias("neg"),
-    )
+NODE_VIEWS = ("two_layers", "visited", "alike", "meta_paths", "paths_and_far")
 
 
-def walk_samples(walks: DataFrame, window: int, n_neg: int, nodes: DataFrame, seed: int = 71) -> DataFrame:
-    """Center and context pairs of walks with uniform negatives from the graph's nodes (nid) of the context's type; side
-    information by brand and kind of id."""
-    from graphsparse.sample.negative import negatives_uniform
-    from graphsparse.sample.walk import skip_gram_pairs
+def node_samples(spark: SparkSession, sf_dir: str, want: tuple[str, ...] = NODE_VIEWS) -> DataFrame:
+    """Customers with their sampled neighbourhoods by several views, and whether their parts are larger than most."""
+    c, p = customers(spark, sf_dir), parts(spark, sf_dir)
+    label = _above_median(build.pairs(spark, sf_dir).join(p, "i"), "u", F.col("size"), "y")
+    v = views(spark, sf_dir, build.CUSTOMER, want)
+    v = v.select(F.col("key").alias("u"), *[F.col(x).alias({"far": "neg"}.get(x, x)) for x in v.columns if x != "key"])
+    return label.join(c, "u").join(v, "u").select(F.col("u").alias("sid"), "y", _ids(F.col("seg")).alias("node"), *[x for x in v.columns if x != "u"])
+
+
+def feature_vectors(spark: SparkSession, sf_dir: str, dim: int, epochs: int = 2) -> DataFrame:
+    """(rid, vec): vectors of feature ids learned from walks alone, without a label."""
+    from graphsparse.models.core import SkipGram
+    from graphsparse.train.loop import Config, fit, vectors
+    from graphsparse.workloads.neighborhoods import feature_pairs
 
-    p = skip_gram_pairs(walks, window).groupBy(F.col("center").alias("a"), F.col("context").alias("b")).agg(F.count(F.lit(1)).alias("n"))
+    own = customers(spark, sf_dir).select(code(build.CUSTOMER, "u").alias("code"), F.col("seg").cast("long").alias("fid"))
+    own = own.unionByName(parts(spark, sf_dir).select(code(build.PART, "i").alias("code"), (BRAND + F.col("b")).cast("long").alias("fid")))
+    near, nodes = feature_pairs(spark, sf_dir, own)
+    drawn = keep(_with_negatives(near.distinct(), nodes, 3, 72))
+    return vectors(fit(SkipGram(dim=dim), drawn, Config(epochs=epochs, parts=4, lr=0.05)), "node")
+
+
+def _with_negatives(pairs: DataFrame, nodes: DataFrame, n_neg: int, seed: int) -> DataFrame:
+    """Samples (sid, center, context, neg) of distinct pairs (a, b), with negatives of the context's type."""
     kind = lambda c: F.shiftright(c, 48).alias("type")
     pool = nodes.select(F.col("nid").alias("rid"), kind("nid")).distinct()
-    drawn = negatives_uniform(p.select(F.col("a").alias("u"), F.col("b").alias("i"), kind("b")), pool, n_neg, seed, by=["type"])
+    drawn = negatives_uniform(pairs.select(F.col("a").alias("u"), F.col("b").alias("i"), kind("b")), pool, n_neg, seed, by=["type"])
     drawn = drawn.groupBy(F.col("u").alias("a"), F.col("i").alias("b")).agg(F.sort_array(F.collect_list(F.struct("k", "neg"))).getField("neg").alias("neg"))
-    return p.join(drawn, ["a", "b"]).select(
-        F.xxhash64("a", "b").bitwiseAND(F.lit((1 << 60) - 1)).alias("sid"), F.array("a").alias("center"), F.array("b").alias("context"), "neg",
-        F.array("a").alias("mix"), _ids(F.col("a") % 25).alias("brand"), _ids(F.col("a") % 7).alias("kind"),
-    )
+    return pairs.join(drawn, ["a", "b"]).select("a", "b", F.xxhash64("a", "b").bitwiseAND(F.lit((1 << 60) - 1)).alias("sid"), F.array("a").alias("center"), F.array("b").alias("context"), "neg")
+
+
+def walk_samples(walks: DataFrame, window: int, n_neg: int, nodes: DataFrame, seed: int = 71, side: DataFrame | None = None) -> DataFrame:
+    """Center and context pairs of walks with uniform negatives from the graph's nodes (nid) of the context's type, and
+    side information of the center (``side``: nid and arrays of ids)."""
+    from graphsparse.sample.walk import skip_gram_pairs
+
+    p = skip_gram_pairs(walks, window).select(F.col("center").alias("a"), F.col("context").alias("b")).distinct()
+    out = _with_negatives(p, nodes, n_neg, seed).withColumn("mix", F.array("a"))
+    if side is not None:
+        out = out.join(side.withColumnRenamed("nid", "a"), "a", "left")
+    return out.drop("a", "b")

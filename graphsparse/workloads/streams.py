@@ -2,21 +2,17 @@
 
 from __future__ import annotations
 
-import shutil
-import tempfile
-
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from graphsparse.params.table import merge_deltas
+from graphsparse.plans.lineage import keep, shared_path
 from graphsparse.streaming import feeds
 
 
 def _run(df: DataFrame, spark: SparkSession, name: str, mode: str = "append") -> DataFrame:
-    folder = tempfile.mkdtemp(prefix="graphsparse-stream-")  # offsets of a run to the end, on the driver
-    q = df.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", folder).trigger(availableNow=True).start()
+    q = df.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", shared_path(spark, "stream")).trigger(availableNow=True).start()
     q.awaitTermination()
-    shutil.rmtree(folder, ignore_errors=True)
     return spark.table(name)
 
 
@@ -33,8 +29,6 @@ def stream_event_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def stream_delta_sync(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Newest value of each key after a stream of updates went through the delta log."""
-    from graphsparse.plans.lineage import keep, shared_path
-
     path = shared_path(spark, "delta")
     s = _events(spark, sf_dir).select(F.col("k").alias("rid"), F.array("value").alias("vec"), F.col("event_id").alias("ver"))
     feeds.sync_deltas(s, f"{path}/log", f"{path}/checkpoint").awaitTermination()

@@ -12,10 +12,12 @@ from graphsparse.graph import build
 from graphsparse.graph.partition import nodes_of
 from graphsparse.models.core import Graph, HistorySoftmax, Model, NodeClassifier, Ranker, SkipGram, TwoTower, catalogue
 from graphsparse.params.ops import nearest
-from graphsparse.plans.lineage import keep
+from graphsparse.plans.lineage import keep, shared_path
 from graphsparse.sample import walk as walks
+from graphsparse.sample.negative import negatives_uniform
 from graphsparse.serve.embed import side_vectors
-from graphsparse.train.loop import Config, fit, predict, split, vectors
+from graphsparse.streaming.feeds import OnlineTrainer, importance, read_events
+from graphsparse.train.loop import Config, fit, predict, self_train, split, vectors
 from graphsparse.workloads import samples
 
 #: Small dimension and few rounds, so that every workload also runs on one machine.
@@ -52,14 +54,17 @@ def lost_push_ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def ranking_ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """AUC of fields alone, with given node vectors, and trained together with the graph, on planted clicks."""
+    """AUC on planted clicks of fields alone, with node vectors that were learned from walks and then frozen, and trained
+    together with the graph."""
     train, test = split(keep(samples.click_samples(spark, sf_dir)))
-    cfg = Config(epochs=EPOCHS, parts=4, batch=256, lr=0.05)
-    rows = [("deep_fm", float(_auc(fit(Ranker(dim=DIM), train, cfg), test)))]
-    joint = Ranker(dim=DIM, graph=Graph(), path_weight=0.01)
-    rows.append(("pretrained", float(_auc(fit(Ranker(dim=DIM, graph=Graph(), pretrained=True), train, dataclasses.replace(cfg, epochs=1)), test))))
-    rows.append(("graph_deep_fm", float(_auc(fit(joint, train, cfg), test))))
-    return _rows(spark, rows, "model string, auc double")
+    cfg = Config(epochs=EPOCHS + 1, parts=4, batch=256, lr=0.05)
+    given = {"pre": samples.feature_vectors(spark, sf_dir, DIM)}
+    runs = {
+        "deep_fm": fit(Ranker(dim=DIM), train, cfg),
+        "given_vectors": fit(Ranker(dim=DIM, graph=Graph(second="near2"), pretrained=True), train, cfg, given=given, frozen=("pre",)),
+        "graph_deep_fm": fit(Ranker(dim=DIM, graph=Graph(second="near2"), path_weight=0.01), train, cfg),
+    }
+    return _rows(spark, [(name, float(_auc(t, test))) for name, t in runs.items()], "model string, auc double")
 
 
 def retrieval_ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -68,8 +73,8 @@ def retrieval_ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
     train, clicks = keep(train), keep(clicks)
     users, items = samples.everything(spark, sf_dir)
     rows = []
-    for name, model in (("two_tower", TwoTower(dim=DIM, per_item=3)), ("graph_two_tower", TwoTower(dim=DIM, per_item=3, graph=Graph()))):
-        t = fit(model, train, Config(epochs=EPOCHS + 1, parts=4, batch=128, lr=0.05))
+    for name, model in (("two_tower", TwoTower(dim=DIM, per_item=3)), ("graph_two_tower", TwoTower(dim=DIM, per_item=3, graph=Graph(second="near2")))):
+        t = fit(model, train, Config(epochs=3 * EPOCHS, parts=4, batch=128, lr=0.05))
         top = nearest(side_vectors(t, users, "u"), side_vectors(t, items, "i"), 100)
         w = F.row_number().over(metrics.Window.partitionBy("q").orderBy(F.desc("score"), "rid"))
         ranked = keep(top.select(F.col("q").alias("u"), F.col("rid").alias("i"), w.alias("rank")))
@@ -78,6 +83,46 @@ def retrieval_ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _rows(spark, rows, "model string, k int, hit_ratio double")
 
 
+def retrieve_then_rank(spark: SparkSession, sf_dir: str, pool: int = 200, k: int = 10) -> DataFrame:
+    """Users with a pool of items by two towers, ordered by a click model: the k best of each user."""
+    train, _ = samples.retrieval_samples(spark, sf_dir)
+    users, items = samples.everything(spark, sf_dir)
+    cfg = Config(epochs=EPOCHS, parts=4, batch=128, lr=0.05)
+    t = fit(TwoTower(dim=DIM, per_item=3), keep(train), cfg)
+    top = nearest(side_vectors(t, users, "u"), side_vectors(t, items, "i"), pool).select(F.col("q").alias("u"), F.col("rid").alias("i"))
+    ranker = fit(Ranker(dim=DIM), samples.click_samples(spark, sf_dir, want=()), cfg)
+    c, p = samples.customers(spark, sf_dir), samples.parts(spark, sf_dir)
+    pairs = top.join(c, "u").join(p, "i").select((F.col("u") * (1 << 20) + F.col("i")).alias("sid"), "u", "i", F.array(F.col("seg").cast("long")).alias("f0"), F.array((samples.BRAND + F.col("b")).cast("long")).alias("f1"))
+    pairs = keep(pairs)
+    w = metrics.Window.partitionBy("u").orderBy(F.desc("score"), "i")
+    return pairs.join(predict(ranker, pairs), "sid").select("u", "i", F.row_number().over(w).alias("rank")).where(F.col("rank") <= k)
+
+
+def modes_and_threads(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Examples and AUC of the click model waiting and not waiting, and with 1 to 5 sub-shards for each shard. Times are
+    in ``bench.py``, as they differ from run to run."""
+    train, test = split(keep(samples.click_samples(spark, sf_dir, want=())))
+    rows = []
+    settings = [("sync", 1, Config(mode="sync", epochs=1, rounds=4, parts=4, shards=2))] + [("async", n, Config(epochs=1, parts=4, shards=2, shard_parallelism=n)) for n in range(1, 6)]
+    for mode, n, cfg in settings:
+        t = fit(Ranker(dim=DIM), train, cfg)
+        rows.append((mode, n, t.examples, t.jobs, float(_auc(t, test))))
+    return _rows(spark, rows, "mode string, shard_parallelism int, examples long, jobs int, auc double")
+
+
+def switches(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """An epoch of the joint models with every optimisation on (parts run on one version, several sub-shards) and off
+    (a written table after every batch, one shard): examples, jobs that an epoch takes, and the loss after it."""
+    rows = []
+    click = keep(samples.click_samples(spark, sf_dir))
+    pairs = keep(samples.retrieval_samples(spark, sf_dir)[0])
+    for name, model, data in (("graph_deep_fm", Ranker(dim=DIM, graph=Graph(second="near2"), path_weight=0.01), click), ("graph_two_tower", TwoTower(dim=DIM, per_item=3, graph=Graph(second="near2")), pairs)):
+        for setting, cfg in (("on", Config(epochs=1, parts=4, shard_parallelism=4, shards=2)), ("off", Config(epochs=1, parts=4, mode="sync", rounds=8, shards=1))):
+            t = fit(model, data, cfg)
+            rows.append((name, setting, t.examples, t.jobs, float(t.losses[-1])))
+    return _rows(spark, rows, "model string, switches string, examples long, jobs int, loss double")
+
+
 def toxic_recall(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Recall of flagged documents: fields alone against a graph encoder over the document and token graph."""
     train, test = split(keep(samples.document_samples(spark, sf_dir)))
@@ -96,6 +141,7 @@ def embedding(how: str):
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         e = graph = build.event_steps(spark, sf_dir)
         begin = walks.starts(e.select(F.col("src").alias("nid")).distinct(), 4)
+        side = None
         if how == "node2vec":
             w = walks.walk_second_order(e, begin, 20, 3, 1.0, 0.5)
         elif how == "struc2vec":
@@ -109,50 +155,108 @@ def embedding(how: str):
             codes = graph = build.schema_graph(spark, sf_dir)
             nodes = build.table(spark, sf_dir, "customer").select(F.col("c_custkey").alias("nid"))
             w = walks.walk_first_order(build_adjacency(codes, weight=None), walks.starts(nodes, 1), 9, 3, path_types=[build.CUSTOMER, build.ORDER, build.PART, build.ORDER])
+        elif how == "side_information_walks":
+            from graphsparse.graph.store import build_adjacency
+
+            # what customers bought next, with the parts' brand and kind
+            e = graph = keep(build.part_sequences(spark, sf_dir))
+            w = walks.walk_first_order(build_adjacency(e), walks.starts(e.select(F.col("src").alias("nid")).distinct(), 1), 6, 3, weighted=True)
+            side = samples.parts(spark, sf_dir).select(F.col("i").alias("nid"), F.array((samples.BRAND + F.col("b")).cast("long")).alias("brand"), F.array((samples.KIND + F.col("kind")).cast("long")).alias("kind"))
         else:
             from graphsparse.graph.store import build_adjacency
 
-            w = walks.walk_first_order(build_adjacency(e), begin, 10, 3, weighted=how == "side_information_walks")
-        pairs = keep(samples.walk_samples(w, 3, 3, nodes_of(graph)))
-        model = SkipGram(dim=DIM, side=("brand", "kind")) if how == "side_information_walks" else SkipGram(dim=DIM)
+            w = walks.walk_first_order(build_adjacency(e), begin, 10, 3)
+        pairs = keep(samples.walk_samples(w, 3 if side is None else 2, 3, nodes_of(graph), side=side))
+        model = SkipGram(dim=DIM, side=("brand", "kind")) if side is not None else SkipGram(dim=DIM)
         t = fit(model, pairs, Config(epochs=EPOCHS, parts=4, lr=0.1))
         return _rows(spark, [(how, k, float(x), vectors(t, "node").count()) for k, x in enumerate(t.losses)], "model string, epoch int, loss double, nodes long")
 
     return run
 
 
+def _data(spark: SparkSession, sf_dir: str, name: str, model: Model) -> DataFrame:
+    """The samples that a model is made for, with the views that it reads."""
+    reads = set(model.columns)
+    if isinstance(model, NodeClassifier):
+        of = {"near2": "two_layers", "visited": "visited", "alike": "alike", "path0": "meta_paths", "path": "paths_and_far"}
+        return samples.node_samples(spark, sf_dir, tuple(dict.fromkeys(["two_layers", *(v for c, v in of.items() if c in reads)])))
+    if isinstance(model, Ranker):
+        of = {"u_near2": "two_layers", "u_near0": "typed", "u_path": "paths_and_far"}
+        return samples.click_samples(spark, sf_dir, tuple(v for c, v in of.items() if c in reads))
+    if isinstance(model, HistorySoftmax):
+        return samples.history_samples(spark, sf_dir)
+    return samples.retrieval_samples(spark, sf_dir)[0]
+
+
+def _model(name: str) -> Model:
+    model: Model = catalogue(DIM)[name]
+    if isinstance(model, HistorySoftmax):
+        model.columns["uf"] = "item"
+        return model
+    return dataclasses.replace(model, per_item=3) if isinstance(model, TwoTower) else model
+
+
 def one_model(name: str):
     """One epoch of a model of the catalogue on the samples that it is made for: its loss and its test AUC if it
     predicts a label."""
 
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        model: Model = catalogue(DIM)[name]
-        cfg = Config(epochs=1, parts=2, batch=256, lr=0.05)
-        if isinstance(model, NodeClassifier):
-            data = samples.node_samples(spark, sf_dir)
-        elif isinstance(model, Ranker):
-            data = samples.click_samples(spark, sf_dir)
-            if "u_near0" in model.columns:
-                cut = lambda side, a: F.slice(f"{side}_near", a, 4).alias(f"{side}_near{a // 4}")
-                data = data.select("*", cut("u", 1), cut("u", 5), cut("i", 1), cut("i", 5))
-        else:
-            model = dataclasses.replace(model, per_item=3)
-            data = samples.retrieval_samples(spark, sf_dir)[0]
-            if isinstance(model, HistorySoftmax):
-                data = data.withColumn("uf", F.transform("u_near", lambda x: x)).withColumn("age", F.lit(0.0))
-                model.columns["uf"] = "item"
-            if name == "online_two_tower":
-                data = data.withColumn("weight", F.lit(1.0))
-        train, test = split(keep(data))
-        t = fit(model, train, cfg)
+        model = _model(name)
+        train, test = split(keep(_data(spark, sf_dir, name, model)))
+        t = fit(model, train, Config(epochs=1, parts=2, batch=256, lr=0.05))
         auc = _auc(t, test) if isinstance(model, (NodeClassifier, Ranker)) else None
         return _rows(spark, [(name, t.examples, float(t.losses[-1]), None if auc is None else float(auc))], "model string, examples long, loss double, auc double")
 
     return run
 
 
+def self_training(name: str):
+    """Two rounds: fitted on the labelled samples, then with those that the model itself is sure of. A classifier labels
+    nodes whose label it wasn't given; two towers take the best-scored of pairs that nobody has rated."""
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        model, cfg = _model(name), Config(epochs=2, parts=2, batch=128, lr=0.05)
+        if isinstance(model, NodeClassifier):
+            train, test = split(keep(_data(spark, sf_dir, name, model)))
+            given, rest = split(train, 0.3, seed=10)
+            t, made = self_train(model, given, rest.drop("y"), cfg, share=0.2)
+            auc = float(_auc(t, test))
+        else:
+            liked = keep(samples.likes(spark, sf_dir))
+            users, items = samples.everything(spark, sf_dir)
+            given = keep(samples.pair_samples(liked.where("r > 1").select("u", "i"), users, items, liked))
+            some = negatives_uniform(users.select("u", F.col("u").alias("i")), items.select(F.col("i").alias("rid")), 4, 73).select("u", F.col("neg").alias("i")).distinct()
+            rest = keep(samples.pair_samples(some.join(liked, ["u", "i"], "left_anti"), users, items, liked))
+            t, made = self_train(model, given, rest.drop("y"), cfg, lo=None, share=0.1)
+            auc = None
+        return _rows(spark, [(name, t.examples - made[-1], made[-1], float(t.losses[-1]), auc)], "model string, labelled long, pseudo_labels long, loss double, auc double")
+
+    return run
+
+
+def online_two_tower(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Two towers that go on learning from a stream of clicks and purchases in micro-batches, with importance weights and
+    negatives from the batch, and append what they touched to the serving log."""
+    path = shared_path(spark, "online")
+    build.table(spark, sf_dir, "events").repartitionByRange(4, "event_id").write.parquet(f"{path}/events")
+
+    def to_samples(rows: DataFrame) -> DataFrame:
+        s = keep(rows.where("event_type != 'view' and k is not null").select("event_id", F.col("user_id").alias("u"), F.col("k").alias("i")).dropDuplicates(["u", "i"]))
+        drawn = negatives_uniform(s, s.select(F.col("i").alias("rid")).distinct(), samples.N_NEG, 74, exclude=s.select("u", "i"), rounds=3)
+        neg = drawn.groupBy("u", "i").agg(F.sort_array(F.collect_list(F.struct("k", "neg"))).getField("neg").alias("nf"))
+        j = importance(s).join(neg, ["u", "i"], "left")
+        return j.select(F.col("event_id").alias("sid"), F.array("u").alias("uf"), F.array("i").alias("if"), samples.padded("nf", samples.N_NEG).alias("nf"), "weight", F.lit(1).alias("y"))
+
+    trainer = OnlineTrainer(catalogue(DIM)["online_two_tower"], to_samples, f"{path}/log", Config(epochs=1, parts=2, lr=0.05))
+    trainer.start(read_events(spark, f"{path}/events", 1), f"{path}/checkpoint").awaitTermination()
+    log = spark.read.parquet(f"{path}/log")
+    return keep(log.groupBy(F.col("ver").cast("long").alias("ver"), "tbl").agg(F.count(F.lit(1)).alias("rows")))
+
+
 WALK_MODELS = ("deep_walk", "node2vec", "struc2vec", "metapath2vec", "side_information_walks")
 
+SELF_TRAINED = ("self_training_two_tower", "self_training_sage")
+
 QUERIES = {
     "ctr_sync": ctr("sync"),
     "ctr_async": ctr("async"),
@@ -161,7 +265,12 @@ QUERIES = {
     "retrieval_ablation": retrieval_ablation,
     "toxic_recall_gnn": toxic_recall,
     **{f"model_{n}": embedding(n) for n in WALK_MODELS},
-    **{f"model_{n}": one_model(n) for n in catalogue() if n not in WALK_MODELS},
+    **{f"model_{n}": self_training(n) for n in SELF_TRAINED},
+    "model_online_two_tower": online_two_tower,
+    **{f"model_{n}": one_model(n) for n in catalogue() if n not in (*WALK_MODELS, *SELF_TRAINED, "online_two_tower")},
+    "retrieve_then_rank": retrieve_then_rank,
+    "modes_and_threads": modes_and_threads,
+    "switches_on_and_off": switches,
 }
 
 ORACLE_SQL: dict[str, str] = {}

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import dataclasses
 from fractions import Fraction
 from itertools import count
 
@@ -19,7 +20,7 @@ from graphsparse.sample import walk as walks
 from graphsparse.sample.negative import negatives_sharded
 from graphsparse.sample.neighbor import sample_neighbors
 from graphsparse.sample.static import alias_arrays, its_pick
-from graphsparse.train.loop import Config, fit, predict
+from graphsparse.train.loop import Config, fit, predict, restore, save, self_train
 
 
 def edges(spark, rows):
@@ -218,11 +219,11 @@ def test_improvements():
 @pytest.mark.parametrize("name", sorted(catalogue(4)))
 def test_gradients(name):
     m, rand, size = catalogue(4)[name], np.random.default_rng(0), 5
-    width = {"uf": 3, "nf": 4, "neg": 4, "near": 3, "near0": 2, "near1": 3, "alike": 2, "path": 3, "u_path": 3, "n_near": 12, "n_node": 4}
+    width = {"uf": 3, "nf": 4, "neg": 4, "near": 3, "near2": 6, "visited": 3, "path0": 2, "path1": 3, "alike": 2, "path": 3, "u_path": 3, "u_far": 2, "n_near": 12, "n_near2": 24, "n_node": 4, "u_near2": 6, "i_near2": 6}
     ids = {c: rand.integers(0, 7, (size, width.get(c, 3 if c[2:].startswith("near") else 1))) for c in m.columns}
     tables = {t: rand.normal(0, 0.5, (7, 4)) for t in set(m.columns.values())}
     dense = m.init(rand)
-    batch = {"y": rand.integers(0, 2, size).astype(float), "y2": rand.integers(0, 2, size).astype(float), "near_w": rand.random((size, 3))}
+    batch = {"y": rand.integers(0, 2, size).astype(float), "y2": rand.integers(0, 2, size).astype(float), "visited_w": rand.random((size, 3))}
 
     def loss():
         t, d = ({k: ad.Tensor(v) for k, v in x.items()} for x in (tables, dense))
@@ -256,3 +257,79 @@ def test_training_learns_a_field(spark, mode):
     t = fit(Ranker(dim=4), s, Config(mode=mode, epochs=4, parts=2, rounds=4, batch=32, lr=0.3))
     assert t.losses[-1] < t.losses[0]
     assert metrics.auc(predict(t, s).join(s, "sid")).first()[0] > 0.95
+
+
+def _field_samples(spark, n=400):
+    return spark.range(n).select(F.col("id").alias("sid"), (F.col("id") % 2).cast("int").alias("y"), F.array(F.col("id") % 4).alias("f0"), F.array(F.col("id") % 3).alias("f1"))
+
+
+def _rows_of(trained):
+    return {(r["tbl"], r["rid"]): np.array(r["vec"]) for r in trained.table.collect()}
+
+
+@pytest.mark.parametrize("optimizer", ["sgd", "adam"])
+def test_training_goes_on_after_restore(spark, tmp_path, optimizer):
+    """Two epochs are one epoch, a written and restored model with the state of its optimizer, and one more."""
+    s, model = _field_samples(spark), Ranker(dim=4)
+    cfg = Config(mode="sync", epochs=1, parts=2, rounds=3, lr=0.02, optimizer=optimizer)
+    both = fit(model, s, dataclasses.replace(cfg, epochs=2))
+    save(fit(model, s, cfg), str(tmp_path / "m"))
+    again = restore(spark, str(tmp_path / "m"), model)
+    assert again.config == cfg and again.examples == 400
+    one = fit(model, s, cfg, again)
+    a, b = _rows_of(both), _rows_of(one)
+    assert a.keys() == b.keys() and all(np.allclose(a[k], b[k]) for k in a)
+    assert all(np.allclose(both.dense[k], one.dense[k]) for k in both.dense)
+
+
+def test_frozen_rows_stay_and_staleness_sets_the_rounds(spark):
+    s, model = _field_samples(spark), Ranker(dim=4)
+    given = spark.createDataFrame([(k, [float(k)] * 4) for k in range(4)], "rid long, vec array<double>")
+    cfg = Config(epochs=2, parts=1, batch=50, staleness=2)
+    t = fit(model, s, cfg, given={"f0": given}, frozen=("f0",))
+    assert t.jobs == 2 * 4  # 400 samples are 8 batches, 2 on each version
+    rows = _rows_of(t)
+    assert all((rows[0, k] == k).all() for k in range(4)) and t.losses[-1] < t.losses[0]
+
+
+def test_self_training_adds_labels(spark):
+    s = _field_samples(spark)
+    t, made = self_train(Ranker(dim=4), s.where("sid < 200"), s.where("sid >= 200").drop("y"), Config(epochs=3, parts=2, batch=32, lr=0.3), share=0.25)
+    assert len(made) == 1 and made[0] >= 50 and t.examples == 200 + made[0]
+
+
+def test_importance_weights(spark):
+    from graphsparse.streaming.feeds import importance
+
+    s = spark.createDataFrame([(k, 0 if k < 6 else k) for k in range(9)], "event_id long, i long")
+    w = {r["event_id"]: r["weight"] for r in importance(s).collect()}
+    assert sum(w.values()) / 9 == pytest.approx(1.0) and w[8] / w[0] == pytest.approx(6.0)
+
+
+def test_neighbourhood_views_come_from_the_graph(spark, sf):
+    from graphsparse.graph import build
+    from graphsparse.workloads import neighborhoods as nb
+
+    e = nb.interaction_graph(spark, sf)
+    near = {}
+    for s, d, f in e.join(nb.features(spark, sf), F.col("code") == F.col("dst")).select("src", "dst", "fid").collect():
+        near.setdefault(s, []).append((d, f))
+    v = {r["key"]: r for r in nb.views(spark, sf, build.CUSTOMER, ("two_layers", "typed", "visited", "meta_paths", "paths_and_far")).collect()}
+    bought = [k for k in v if len(near.get(k, ())) > 3]
+    assert len(bought) > 50
+    for k in bought:
+        own = {f for _, f in near[k]}
+        assert set(v[k]["near"]) <= own and len(v[k]["near"]) == min(nb.FANOUT, len(near[k]))
+        assert len(v[k]["near2"]) == nb.FAN2 * len(v[k]["near"])
+        assert set(v[k]["near0"]) <= {f for d, f in near[k] if d >> 48 == build.PART} and len(v[k]["near1"]) == 1
+        assert len(v[k]["visited"]) == len(v[k]["visited_w"]) <= nb.FANOUT and 0 < sum(v[k]["visited_w"]) <= 1 + 1e-9
+        assert set(v[k]["path0"]) <= own and all(nb.BALANCE - 2 <= x < nb.BALANCE + 20 for x in v[k]["path1"])
+        assert len(v[k]["far"]) > 0
+
+
+def test_joint_training_ranks_best(spark):
+    """On planted clicks: the graph trained together with the fields, before fields with or without given vectors."""
+    from graphsparse.workloads.training import ranking_ablation
+
+    auc = {r["model"]: r["auc"] for r in ranking_ablation(spark, "/root/testdata/sf0.01").collect()}
+    assert auc["graph_deep_fm"] > max(auc["deep_fm"], auc["given_vectors"]) + 0.01
