@@ -61,14 +61,18 @@ def _multilevel(edges: DataFrame, n: int, levels: int, rounds: int) -> DataFrame
     e = keep(_weighted(edges))
     sizes = keep(nodes_of(edges).withColumn("size", F.lit(1.0)))
     stack = []
+    count = sizes.count()
     for level in range(levels):
-        if sizes.limit(COARSE * 2).count() <= 4 * n:
+        if count <= max(4 * n, COARSE // 8):
             break
         into = keep(_match(e, sizes, SEED + 10 * level))
         stack.append((e, sizes, into))
         m = into.select(F.col("nid").alias("src"), F.col("into").alias("a"))
         e = keep(e.join(m, "src").join(m.select(F.col("src").alias("dst"), F.col("a").alias("b")), "dst").where("a != b").groupBy(F.col("a").alias("src"), F.col("b").alias("dst")).agg(F.sum("w").alias("w")))
         sizes = keep(sizes.join(into, "nid").groupBy(F.col("into").alias("nid")).agg(F.sum("size").alias("size")))
+        count, before = sizes.count(), count
+        if count > 0.95 * before and count <= COARSE:
+            break
     if sizes.limit(COARSE + 1).count() <= COARSE:
         # greedy placement of the coarse nodes: most attached part that has room, heaviest nodes first
         size = {r[0]: r[1] for r in sizes.collect()}
@@ -95,7 +99,7 @@ def _multilevel(edges: DataFrame, n: int, levels: int, rounds: int) -> DataFrame
     return assign.select("nid", "part")
 
 
-def assign_nodes(edges: DataFrame, n: int, how: str = "modulo", rounds: int = 3, levels: int = 3) -> DataFrame:
+def assign_nodes(edges: DataFrame, n: int, how: str = "modulo", rounds: int = 3, levels: int = 40) -> DataFrame:
     """(nid, part): ``modulo`` of the id, ``random`` by hash, ``edge_cut`` refinement of a random start, ``multilevel``."""
     nodes = nodes_of(edges)
     if how == "modulo":

@@ -2,7 +2,8 @@
 
 Rings grow by joins; candidate partners of a node are those next to it in order of degree (a bounded window on each
 side, as comparing all pairs would be quadratic); the distance of two sorted degree sequences is a time warp whose
-local cost is max/min - 1, summed over rings 0..k.
+local cost is max/min - 1, summed over rings 0..k. A sequence is kept as runs of equal degrees with their lengths, and
+matching two runs costs as often as the longer one is long: rings of any size are compared whole.
 """
 
 from __future__ import annotations
@@ -18,13 +19,10 @@ from pyspark.sql.window import Window
 from graphsparse.plans.lineage import keep
 from graphsparse.sample.walk import starts, walk_first_order
 
-#: Degrees of a ring that are compared at most; longer rings are thinned evenly, which keeps a comparison bounded.
-RING = 64
-
 
 def warp(a: np.ndarray, b: np.ndarray) -> float:
-    """Dynamic time warp of two sorted degree sequences."""
-    cost = np.maximum.outer(a, b) / np.minimum.outer(a, b) - 1
+    """Dynamic time warp of two sorted sequences of runs (degree, length)."""
+    cost = (np.maximum.outer(a[:, 0], b[:, 0]) / np.minimum.outer(a[:, 0], b[:, 0]) - 1) * np.maximum.outer(a[:, 1], b[:, 1])
     d = np.full((len(a) + 1, len(b) + 1), np.inf)
     d[0, 0] = 0
     for i in range(len(a)):
@@ -34,7 +32,7 @@ def warp(a: np.ndarray, b: np.ndarray) -> float:
 
 
 def rings(edges: DataFrame, k: int) -> DataFrame:
-    """(nid, ring, degrees): sorted degrees of the nodes first reached after ``ring`` steps."""
+    """(nid, ring, degrees): runs (degree, length) of the sorted degrees of the nodes first reached after ``ring`` steps."""
     e = keep(edges.select("src", "dst").distinct())
     degree = keep(e.groupBy(F.col("src").alias("nid")).agg(F.count(F.lit(1)).cast("double").alias("deg")))
     seen = keep(degree.select(F.col("nid"), F.col("nid").alias("at"), F.lit(0).alias("ring")))
@@ -43,14 +41,15 @@ def rings(edges: DataFrame, k: int) -> DataFrame:
         step = last.join(e.select(F.col("src").alias("at"), F.col("dst").alias("to")), "at").select("nid", F.col("to").alias("at")).distinct()
         last = keep(step.join(seen.select("nid", "at"), ["nid", "at"], "left_anti").withColumn("ring", F.lit(r)))
         seen = keep(seen.unionByName(last))
-    return seen.join(degree.withColumnRenamed("nid", "at"), "at").groupBy("nid", "ring").agg(F.sort_array(F.collect_list("deg")).alias("degrees"))
+    runs = seen.join(degree.withColumnRenamed("nid", "at"), "at").groupBy("nid", "ring", "deg").agg(F.count(F.lit(1)).cast("double").alias("length"))
+    return runs.groupBy("nid", "ring").agg(F.sort_array(F.collect_list(F.array("deg", "length"))).alias("degrees"))
 
 
 def structural_layers(edges: DataFrame, k: int, window: int = 4) -> DataFrame:
     """(layer, src, dst, weight): exp(-distance) between candidate pairs; a layer holds the pairs with all its rings."""
     r = keep(rings(edges, k))
     own = r.groupBy("nid").agg(F.map_from_entries(F.collect_list(F.struct("ring", "degrees"))).alias("rings"))
-    degree = r.where("ring = 0").select("nid", F.get("degrees", F.lit(0)).alias("deg"))
+    degree = r.where("ring = 0").select("nid", F.get("degrees", F.lit(0))[0].alias("deg"))
     # groups of equal degree bits keep the order's windows in many partitions
     order = Window.partitionBy(F.floor(F.log2("deg"))).orderBy("deg", "nid")
     ahead = degree.select("nid", *[F.lead("nid", j).over(order).alias(f"o{j}") for j in range(1, window + 1)])
@@ -58,10 +57,6 @@ def structural_layers(edges: DataFrame, k: int, window: int = 4) -> DataFrame:
     pairs = near.join(own, "nid").join(own.select(F.col("nid").alias("other"), F.col("rings").alias("rings2")), "other")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        def thin(x: list[float]) -> np.ndarray:
-            a = np.array(x)
-            return a if len(a) <= RING else a[np.linspace(0, len(a) - 1, RING).astype(int)]
-
         for b in batches:
             rows = []
             for u, v, x, y in zip(*(b.column(c).to_pylist() for c in ("nid", "other", "rings", "rings2")), strict=True):
@@ -69,7 +64,7 @@ def structural_layers(edges: DataFrame, k: int, window: int = 4) -> DataFrame:
                 for layer in range(k + 1):
                     if layer not in x or layer not in y:
                         break
-                    f += warp(thin(x[layer]), thin(y[layer]))
+                    f += warp(np.array(x[layer]), np.array(y[layer]))
                     rows += [(layer, u, v, float(np.exp(-f))), (layer, v, u, float(np.exp(-f)))]
             cols = list(zip(*rows, strict=True)) or [[]] * 4
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int32(), pa.int64(), pa.int64(), pa.float64()), strict=True)], ["layer", "src", "dst", "weight"])

@@ -2,19 +2,30 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
+import uuid
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 BROADCAST_ROWS = 500_000
 
 
+def shared_dir(spark: SparkSession) -> str:
+    """The cluster's checkpoint folder. Where none is named, one of this machine if all of Spark runs on it (tests)."""
+    sc = spark.sparkContext
+    named = sc.getConf().get("spark.checkpoint.dir")
+    if not sc.getCheckpointDir():
+        if not named and not re.fullmatch(r"local(\[.*\])?", sc.master):
+            raise ValueError("name a folder that all machines share in spark.checkpoint.dir")
+        sc.setCheckpointDir(named or tempfile.mkdtemp(prefix="graphsparse-"))
+    return (named or sc.getCheckpointDir()).rstrip("/")
+
+
 def keep(df: DataFrame) -> DataFrame:
     """The rows, computed now and kept in the cluster's checkpoint folder while they are referred to."""
-    sc = df.sparkSession.sparkContext
-    if not sc.getCheckpointDir():
-        sc.setCheckpointDir(sc.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="graphsparse-"))
+    shared_dir(df.sparkSession)
     return df.checkpoint(eager=True)
 
 
@@ -23,11 +34,6 @@ def small(side: DataFrame, limit: int = BROADCAST_ROWS) -> DataFrame:
     return F.broadcast(side) if side.limit(limit + 1).count() <= limit else side
 
 
-def shared_path(spark, name: str) -> str:
+def shared_path(spark: SparkSession, name: str) -> str:
     """A new folder in the cluster's checkpoint folder."""
-    import uuid
-
-    sc = spark.sparkContext
-    if not sc.getCheckpointDir():
-        sc.setCheckpointDir(sc.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="graphsparse-"))
-    return f"{(sc.getConf().get('spark.checkpoint.dir') or sc.getCheckpointDir()).rstrip('/')}/graphsparse-{uuid.uuid4().hex}/{name}"
+    return f"{shared_dir(spark)}/graphsparse-{uuid.uuid4().hex}/{name}"
