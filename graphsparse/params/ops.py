@@ -12,7 +12,6 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from graphsparse.plans.lineage import small
 from graphsparse.rng import draw
 
 #: Rows of a block of vectors that is broadcast to the other side.
@@ -68,10 +67,11 @@ def batch_dot(df: DataFrame, a: str = "uvec", b: str = "ivec", out: str = "dot")
 
 
 def lookup_dot(pairs: DataFrame, users: DataFrame, items: DataFrame) -> DataFrame:
-    """(u, i, dot) for pairs of ids, fused: vectors meet the pairs and are gone in the same stage."""
+    """(u, i, dot) for pairs of ids, fused: vectors meet the pairs and are gone in the same stage. A side is broadcast if
+    its measured bytes are below Spark's bound for that."""
     u = users.select(F.col("rid").alias("u"), F.col("vec").alias("uvec"))
     i = items.select(F.col("rid").alias("i"), F.col("vec").alias("ivec"))
-    return pairs.select("u", "i").join(small(u), "u").join(small(i), "i").select("u", "i", dot(F.col("uvec"), F.col("ivec")).alias("dot"))
+    return pairs.select("u", "i").join(u, "u").join(i, "i").select("u", "i", dot(F.col("uvec"), F.col("ivec")).alias("dot"))
 
 
 def lookup_then_dot(pairs: DataFrame, users: DataFrame, items: DataFrame) -> DataFrame:
