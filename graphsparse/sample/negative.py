@@ -80,6 +80,17 @@ def negatives_sharded(pairs: DataFrame, pool: DataFrame, n: int, seed: int, how:
     return hit.select("u", "i", "k", "part", F.col("rid").alias("neg"))
 
 
+def negatives_in_batch(pairs: DataFrame, batch: str, n: int | None = None, seed: int = 0) -> DataFrame:
+    """(u, i, k, neg): the other items of a pair's batch that aren't positives of its user in that batch, all or n of
+    them by draw. Batches are small, and a pair meets its own batch alone."""
+    other = pairs.select(batch, F.col("i").alias("neg")).distinct()
+    mine = pairs.select(batch, "u", F.col("i").alias("neg")).distinct()
+    got = pairs.select(batch, "u", "i").distinct().join(other, batch).join(mine, [batch, "u", "neg"], "left_anti")
+    w = Window.partitionBy(batch, "u", "i").orderBy(draw(seed, "u", "i", "neg"), "neg")
+    got = got.withColumn("k", F.row_number().over(w) - 1)
+    return (got if n is None else got.where(F.col("k") < n)).select(batch, "u", "i", "k", "neg")
+
+
 def hard_negatives(users: DataFrame, items: DataFrame, positives: DataFrame, n: int) -> DataFrame:
     """The n items of greatest score for each user that aren't positives of theirs (vectors: rid, vec)."""
     from graphsparse.params.ops import nearest

@@ -24,11 +24,13 @@ def sample_list(nbr: Column, n: int, seed: int, node: Column, how: str = "unifor
     return F.transform(F.slice(ranked, 1, n), lambda x: F.struct(x["code"].alias("code"), x["w"].alias("w")))
 
 
-def sample_neighbors(adj: DataFrame, nodes: DataFrame | None, n: int | None, seed: int, how: str = "uniform", replace: bool = False, ntype: int | None = None) -> DataFrame:
-    """(nid, nbr): a sample for each of ``nodes`` (nid); ``n=None`` is the whole neighbourhood."""
+def sample_neighbors(adj: DataFrame, nodes: DataFrame | None, n: int | None, seed: int, how: str = "uniform", replace: bool = False, ntype: int | list[int] | None = None) -> DataFrame:
+    """(nid, nbr): a sample for each of ``nodes`` (nid), of one type or several; ``n=None`` is the whole neighbourhood."""
     base = adj if nodes is None else nodes.select("nid").distinct().join(adj, "nid", "left")
     nbr = F.coalesce(F.col("nbr"), F.array().cast("array<struct<code:long,w:double>>"))
-    if ntype is not None:
+    if isinstance(ntype, list):
+        nbr = F.concat(*[of_type(nbr, t) for t in sorted(set(ntype))])
+    elif ntype is not None:
         nbr = of_type(nbr, ntype)
     return base.select("nid", (nbr if n is None else F.coalesce(sample_list(nbr, n, seed, F.col("nid"), how, replace), nbr)).alias("nbr"))
 

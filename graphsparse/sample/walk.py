@@ -34,8 +34,9 @@ def starts(nodes: DataFrame, num_walks: int) -> DataFrame:
     return nodes.select(F.col("nid"), r.alias("r")).select((F.col("nid") * num_walks + F.col("r")).alias("wid"), F.col("nid").alias("start"))
 
 
-def walk_first_order(adj: DataFrame, begin: DataFrame, length: int, seed: int, weighted: bool = False, path_types: list[int] | None = None) -> DataFrame:
-    """(wid, start, path) of first-order walks by SQL expressions only. A walker without a permitted neighbour stops."""
+def walk_first_order(adj: DataFrame, begin: DataFrame, length: int, seed: int, weighted: bool = False, path_types: list[int] | None = None, restart: float = 0.0) -> DataFrame:
+    """(wid, start, path) of first-order walks by SQL expressions only. A walker without a permitted neighbour stops;
+    with ``restart``, this share of steps goes back to the start."""
     from graphsparse.sample.static import its_pick
 
     w = begin.select("wid", "start", F.col("start").alias("cur"), F.array("start").alias("path"))
@@ -46,6 +47,8 @@ def walk_first_order(adj: DataFrame, begin: DataFrame, length: int, seed: int, w
         w = w.join(adj.select(F.col("nid").alias("cur"), nbr.alias("nbr")), "cur", "left")
         u = draw(seed, "wid", F.lit(step))
         to = its_pick(F.col("nbr"), u) if weighted else F.get("nbr", F.floor(u * F.size("nbr")).cast("int"))["code"]
+        if restart:
+            to = F.when(draw(seed + 1_000, "wid", F.lit(step)) < restart, F.col("start")).otherwise(to)
         w = w.select("wid", "start", F.when(F.size("nbr") > 0, to).alias("cur"), "path")
         w = w.select("wid", "start", "cur", F.when(F.col("cur").isNotNull(), F.array_append("path", F.col("cur"))).otherwise(F.col("path")).alias("path"))
         if step % CUT == 0:

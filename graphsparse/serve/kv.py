@@ -29,6 +29,13 @@ def drift(old: DataFrame, new: DataFrame) -> DataFrame:
     return j.select("rid", F.try_divide(dot(F.col("a"), F.col("b")), norm(F.col("a")) * norm(F.col("b"))).alias("cosine"))
 
 
+def topk_overlap(old: DataFrame, new: DataFrame) -> DataFrame:
+    """(q, overlap): the share of a query's ranked items (q, rid) that both rankings have."""
+    n = old.groupBy("q").agg(F.count(F.lit(1)).alias("n"))
+    both = old.select("q", "rid").join(new.select("q", "rid"), ["q", "rid"]).groupBy("q").agg(F.count(F.lit(1)).alias("b"))
+    return n.join(both, "q", "left").select("q", (F.coalesce("b", F.lit(0)) / F.col("n")).alias("overlap"))
+
+
 class KVStore:
     """An online snapshot held by a serving process: vectors without optimizer state, refreshed by deltas."""
 

@@ -12,7 +12,7 @@ from graphsparse.graph.store import build_adjacency, build_typed_adjacency, of_t
 from graphsparse.metrics import dataset_stats
 from graphsparse.rng import draw_sql
 from graphsparse.sample import walk as walks
-from graphsparse.sample.negative import negatives_sharded, negatives_uniform
+from graphsparse.sample.negative import negatives_in_batch, negatives_sharded, negatives_uniform
 from graphsparse.sample.neighbor import sample_blocks, sample_neighbors, sample_rows
 from graphsparse.sample.secondorder import class_counts, expected_trials_dynamic, expected_trials_plain, transition_probs
 from graphsparse.sample.static import build_alias, its_prefix
@@ -195,6 +195,12 @@ def neighbor_sample_typed(spark: SparkSession, sf_dir: str) -> DataFrame:
     return s.select("nid", _joined(F.transform("nbr.code", decode_id)).alias("sample"))
 
 
+def neighbor_sample_types(spark: SparkSession, sf_dir: str) -> DataFrame:
+    adj = build_adjacency(build.schema_graph(spark, sf_dir), weight=None)
+    s = sample_neighbors(adj, None, 4, 24, ntype=[build.SUPPLIER, build.BRAND, build.NATION]).where(F.size("nbr") > 0)
+    return s.select("nid", _joined("nbr.code").alias("sample"))
+
+
 def neighbor_sample_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sample_rows(build.event_steps(spark, sf_dir), 5, 21).select("src", "dst", "weight")
 
@@ -212,6 +218,18 @@ def negatives_uniform_query(spark: SparkSession, sf_dir: str) -> DataFrame:
     return negatives_uniform(pairs, pool, 2, 31, exclude=pairs)
 
 
+def negatives_same_brand(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Negatives from the parts of the positive's own brand."""
+    p = build.table(spark, sf_dir, "part").select(F.col("p_partkey").alias("rid"), "p_brand")
+    pairs = build.pairs(spark, sf_dir).join(p.withColumnRenamed("rid", "i"), "i")
+    return negatives_uniform(pairs, p, 1, 34, exclude=pairs.select("u", "i"), by=["p_brand"])
+
+
+def negatives_in_batch_query(spark: SparkSession, sf_dir: str) -> DataFrame:
+    e = build.table(spark, sf_dir, "events").select(F.floor(F.col("event_id") / 8).cast("long").alias("batch"), F.col("user_id").alias("u"), F.get_json_object("props", "$.k").cast("long").alias("i"))
+    return negatives_in_batch(e, "batch", 3, 35)
+
+
 def _pool(spark: SparkSession, sf_dir: str) -> DataFrame:
     return build.purchases(spark, sf_dir).groupBy(F.col("dst").alias("rid")).agg(F.count(F.lit(1)).cast("double").alias("w")).withColumn("part", F.when(F.col("rid") % 10 == 0, 0).otherwise(1))
 
@@ -253,9 +271,12 @@ QUERIES = {
     "walk_trials_summary": walk_trials_summary,
     "neighbor_sample_uniform": neighbor_sample_uniform,
     "neighbor_sample_typed": neighbor_sample_typed,
+    "neighbor_sample_types": neighbor_sample_types,
     "neighbor_sample_rows": neighbor_sample_rows,
     "neighbor_blocks": neighbor_blocks,
     "negatives_uniform": negatives_uniform_query,
+    "negatives_same_brand": negatives_same_brand,
+    "negatives_in_batch": negatives_in_batch_query,
     "negatives_hierarchical": negatives_by_shard("hierarchical"),
     "negatives_naive_shards": negatives_by_shard("naive"),
 }
@@ -314,6 +335,13 @@ SELECT wid, start, array_to_string(arg_max(path, step), ',') AS path FROM w GROU
     "negatives_uniform": f"""WITH {G1}, p AS (SELECT DISTINCT src AS u, dst AS i FROM g1), pool AS (SELECT p_partkey AS rid, row_number() OVER (ORDER BY p_partkey) - 1 AS place FROM part),
  d AS (SELECT u, i, k, floor({draw_sql(31, "u", "i", "k")} * (SELECT count(*) FROM pool))::BIGINT AS place FROM p, range(2) t(k))
 SELECT u, i, k::INT AS k, rid AS neg FROM d JOIN pool USING (place) WHERE NOT EXISTS (SELECT 1 FROM p WHERE p.u = d.u AND p.i = pool.rid)""",
+    "neighbor_sample_types": f"WITH {G5}, r AS (SELECT *, {draw_sql(24, 'src', 'dst', 'dst >> 32')} AS d FROM g5 WHERE dst >> 48 IN (2, 3, 5)), k AS (SELECT *, {_SQL_SAMPLE.format(by='src', d='d')} AS n FROM r) SELECT src AS nid, string_agg(dst::VARCHAR, ',' ORDER BY n) AS sample FROM k WHERE n <= 4 GROUP BY src",
+    "negatives_same_brand": f"""WITH {G1}, p AS (SELECT DISTINCT src AS u, dst AS i FROM g1), pool AS (SELECT p_partkey AS rid, p_brand, row_number() OVER (PARTITION BY p_brand ORDER BY p_partkey) - 1 AS place, count(*) OVER (PARTITION BY p_brand) AS size FROM part),
+ d AS (SELECT u, i, 0 AS k, p_brand, floor({draw_sql(34, "u", "i", "0")} * size)::BIGINT AS place FROM p JOIN pool ON rid = i)
+SELECT u, i, k::INT AS k, rid AS neg FROM (SELECT d.u, d.i, d.k, d.p_brand, d.place FROM d) d JOIN pool ON pool.p_brand = d.p_brand AND pool.place = d.place WHERE NOT EXISTS (SELECT 1 FROM p WHERE p.u = d.u AND p.i = pool.rid)""",
+    "negatives_in_batch": f"""WITH e AS (SELECT DISTINCT event_id // 8 AS batch, user_id AS u, (props::JSON->>'k')::BIGINT AS i FROM events), o AS (SELECT DISTINCT batch, i AS neg FROM e),
+ g AS (SELECT batch, u, i, neg FROM e JOIN o USING (batch) WHERE NOT EXISTS (SELECT 1 FROM e m WHERE m.batch = e.batch AND m.u = e.u AND m.i = o.neg)),
+ r AS (SELECT *, row_number() OVER (PARTITION BY batch, u, i ORDER BY {draw_sql(35, "u", "i", "neg")}, neg) - 1 AS k FROM g) SELECT batch, u, i, k::INT AS k, neg FROM r WHERE k < 3""",
     "negatives_hierarchical": f"""WITH {G1}, pool AS (SELECT dst AS rid, count(*) AS w, CASE WHEN dst % 10 = 0 THEN 0 ELSE 1 END AS part FROM g1 GROUP BY 1), x AS (SELECT {draw_sql(33, "o_custkey", "o_orderkey", "k")} AS x FROM orders, range(2) t(k)),
  s AS (SELECT sum(w) FILTER (part = 0) / sum(w) AS hi FROM pool) SELECT CASE WHEN x < hi THEN 0 ELSE 1 END::INT AS part, count(*) AS drawn FROM x, s GROUP BY 1""",
     "negatives_naive_shards": f"WITH x AS (SELECT {draw_sql(33, 'o_custkey', 'o_orderkey', 'k')} AS x FROM orders, range(2) t(k)) SELECT CASE WHEN x < 0.5 THEN 0 ELSE 1 END::INT AS part, count(*) AS drawn FROM x GROUP BY 1",

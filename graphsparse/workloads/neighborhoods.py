@@ -92,7 +92,7 @@ def typed(adj: DataFrame, feats: DataFrame, seeds: DataFrame, kind: int, seed: i
 
 def visited(adj: DataFrame, feats: DataFrame, seeds: DataFrame, seed: int = 63) -> DataFrame:
     """(nid, visited, visited_w): the nodes that short walks visit most often, with the share of their visits."""
-    v = walks.visit_counts(walks.walk_first_order(adj, walks.starts(seeds, 8), 4, seed))
+    v = walks.visit_counts(walks.walk_first_order(adj, walks.starts(seeds, 8), 5, seed, restart=0.15))
     w = Window.partitionBy("start").orderBy(F.desc("cnt"), "x")
     top = v.withColumn("k", F.row_number().over(w)).where(F.col("k") <= FANOUT)
     return _listed(top.select(F.col("start").alias("nid"), "k", F.col("x").alias("code"), F.col("l1w").alias("visited_w")), feats, "visited", "visited_w")

@@ -333,3 +333,36 @@ def test_joint_training_ranks_best(spark):
 
     auc = {r["model"]: r["auc"] for r in ranking_ablation(spark, "/root/testdata/sf0.01").collect()}
     assert auc["graph_deep_fm"] > max(auc["deep_fm"], auc["given_vectors"]) + 0.01
+
+
+def test_weighted_negatives_follow_their_weights(spark):
+    from graphsparse.sample.negative import negatives_weighted
+
+    pool = spark.createDataFrame([(k, float(w)) for k, w in enumerate((1, 2, 3, 10))], "rid long, w double")
+    pairs = spark.range(4000).select(F.col("id").alias("u"), F.col("id").alias("i"))
+    n = {r[0]: r[1] for r in negatives_weighted(pairs, pool, 2, 5, alpha=1.0).groupBy("neg").count().collect()}
+    assert sum(n.values()) == 8000 and all(abs(n[k] / 8000 - w / 16) < 0.02 for k, w in enumerate((1, 2, 3, 10)))
+
+
+def test_serving_store_and_overlap(spark):
+    from graphsparse.serve.kv import KVStore, topk_overlap
+
+    log = spark.createDataFrame([(1, [1.0, 0.0], 0), (2, [0.0, 1.0], 0), (3, [2.0, 0.0], 0), (2, [3.0, 0.0], 1)], "rid long, vec array<double>, ver long")
+    store = KVStore()
+    store.load(log.where("ver = 0"))
+    assert store.rank(1, [2, 3, 9], 5) == [(3, 2.0), (2, 0.0)] and store.rank(7, [1], 1) == []
+    store.load(log)
+    assert store.version == 1 and store.rank(1, [2, 3], 1) == [(2, 3.0)]
+    a, b = (spark.createDataFrame(x, "q long, rid long") for x in ([(0, 1), (0, 2), (1, 5)], [(0, 2), (0, 3), (1, 6)]))
+    assert {r["q"]: r["overlap"] for r in topk_overlap(a, b).collect()} == {0: 0.5, 1: 0.0}
+
+
+def test_walks_with_restart_visit_near_nodes(spark):
+    e = edges(spark, ring(40))
+    adj, begin = build_adjacency(e), walks.starts(e.select(F.col("src").alias("nid")).distinct(), 8)
+    far = {}
+    for r in (0.0, 0.5):
+        v = walks.visit_counts(walks.walk_first_order(adj, begin, 12, 3, restart=r))
+        d = F.least(F.pmod(F.col("x") - F.col("start"), F.lit(40)), F.pmod(F.col("start") - F.col("x"), F.lit(40)))
+        far[r] = v.agg(F.sum(d * F.col("cnt")) / F.sum("cnt")).first()[0]
+    assert far[0.5] < 0.7 * far[0.0]
