@@ -55,6 +55,13 @@ def fresh(df: DataFrame, name: str) -> str:
     return name
 
 
+def numbered(df: DataFrame) -> tuple[DataFrame, dict[str, str]]:
+    """The rows under the names c0, c1, ..., as functions over Arrow batches can't take every name, and which name is
+    which column's. ``toDF(*df.columns)`` gives the names back."""
+    names = {c: f"c{k}" for k, c in enumerate(df.columns)}
+    return df.toDF(*names.values()), names
+
+
 _BATCH = "spark.sql.execution.arrow.maxRecordsPerBatch"
 
 

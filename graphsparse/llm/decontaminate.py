@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from graphsparse.llm import _words as W
-from graphsparse.llm._io import col, fresh, keep
+from graphsparse.llm._io import col, fresh, keep, numbered
 
 #: The masks, as the places that they look at: four of 7 places, two of 4, and one for items of MIN_ITEM words.
 MASKS = ((0, 1, 2, 4, 7, 9, 10), (0, 1, 3, 5, 6, 9, 10), (0, 2, 3, 4, 6, 8, 10), (0, 1, 2, 3, 4, 5, 6), (0, 1, 2, 3), (0, 1, 3, 4))
@@ -130,7 +130,9 @@ def blocks(bench: DataFrame, id_col: str, text_col: str) -> Iterator[Index]:
 
 def with_overlaps(docs: DataFrame, bench: DataFrame, text_col: str = "text", bench_id: str = "item_id", bench_text: str = "text", items: str = "items_", agree: str = "agree_") -> DataFrame:
     """The rows with arrays of the items that they overlap and of the words that agree, under names that are free."""
-    out = docs.select("*", F.array().cast("array<long>").alias(items), F.array().cast("array<long>").alias(agree))
+    rows, names = numbered(docs)
+    text = names[text_col]
+    out = rows.select("*", F.array().cast("array<long>").alias("items"), F.array().cast("array<long>").alias("agree"))
     shared = None
     for index in blocks(bench, bench_id, bench_text):
         if shared is not None:  # what the block before found is written, so that one block is in memory at a time
@@ -140,15 +142,15 @@ def with_overlaps(docs: DataFrame, bench: DataFrame, text_col: str = "text", ben
 
         def run(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
             for batch in batches:
-                for part in W.slices(batch, text_col):
-                    found = overlaps(part.column(text_col), shared.value)
-                    new = [[*a, *f] for a, f in zip(part.column(items).to_pylist(), found, strict=True)]
-                    n = [[*a, *f.values()] for a, f in zip(part.column(agree).to_pylist(), found, strict=True)]
-                    cols = {items: pa.array(new, pa.list_(pa.int64())), agree: pa.array(n, pa.list_(pa.int64()))}
+                for part in W.slices(batch, text):
+                    found = overlaps(part.column(text), shared.value)
+                    new = [[*a, *f] for a, f in zip(part.column("items").to_pylist(), found, strict=True)]
+                    n = [[*a, *f.values()] for a, f in zip(part.column("agree").to_pylist(), found, strict=True)]
+                    cols = {"items": pa.array(new, pa.list_(pa.int64())), "agree": pa.array(n, pa.list_(pa.int64()))}
                     yield pa.RecordBatch.from_arrays([cols.get(c, part.column(c)) for c in part.schema.names], part.schema.names)
 
         out = out.mapInArrow(run, out.schema)
-    return out
+    return out.toDF(*docs.columns, items, agree)
 
 
 def decontaminate(docs: DataFrame, bench: DataFrame, text_col: str = "text") -> DataFrame:

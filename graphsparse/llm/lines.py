@@ -31,7 +31,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from graphsparse.llm import _words as W
-from graphsparse.llm._io import beside, col, fresh, keep
+from graphsparse.llm._io import beside, col, keep, numbered
 
 BLOCK_WORDS, RARE = 10, 4
 _STEP_INV = pow(W._STEP, -1, 1 << 64)
@@ -258,21 +258,21 @@ def strip_lines(text: str, gone: set[int]) -> tuple[str, int]:
 def dedupe_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", drop_empty: bool = True) -> DataFrame:
     """The rows with the text that is left; rows of which no word is left are dropped if asked. Other columns, whatever
     their names, are passed through."""
-    names, schema = docs.columns, docs.schema
-    name, lines = fresh(docs, "id"), fresh(docs, "gone")
-    gone = keep(removals(docs, id_col, text_col)).select(F.col("id").alias(name), F.col("gone").alias(lines))
-    joined = docs.join(beside(gone), col(id_col) == F.col(name), "left").select(*[col(c) for c in names], lines)
+    rows, names = numbered(docs)
+    text = names[text_col]
+    gone = keep(removals(docs, id_col, text_col))
+    joined = rows.join(beside(gone), F.col(names[id_col]) == F.col("id"), "left").select(*rows.columns, "gone")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             texts, live = [], []
-            for t, g in zip(batch.column(text_col).to_pylist(), batch.column(lines).to_pylist(), strict=True):
+            for t, g in zip(batch.column(text).to_pylist(), batch.column("gone").to_pylist(), strict=True):
                 texts.append(strip_lines(t, set(g))[0] if t is not None and g else t)
-                live.append(not drop_empty or not g or bool(texts[-1].strip(" \t\n\x0b\x0c\r")))
-            cols = [pa.array(texts, batch.schema.field(text_col).type) if c == text_col else batch.column(c) for c in names]
-            yield pa.RecordBatch.from_arrays(cols, names).filter(pa.array(live, pa.bool_()))
+                live.append(not drop_empty or not g or t is None or bool(texts[-1].strip(" \t\n\x0b\x0c\r")))
+            cols = [pa.array(texts, batch.schema.field(text).type) if c == text else batch.column(c) for c in names.values()]
+            yield pa.RecordBatch.from_arrays(cols, [*names.values()]).filter(pa.array(live, pa.bool_()))
 
-    return joined.mapInArrow(run, schema)
+    return joined.mapInArrow(run, rows.schema).toDF(*docs.columns)
 
 
 def line_report(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
 from graphsparse.llm import _words as W
-from graphsparse.llm._io import col
+from graphsparse.llm._io import col, numbered
 
 #: Largest share of characters inside duplicated n-grams, by n.
 NGRAM_SHARE = {5: 0.15, 6: 0.14, 7: 0.13, 8: 0.12, 9: 0.11, 10: 0.10}
@@ -101,14 +101,15 @@ def repetition(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
 
 
 def passing(docs: DataFrame, text_col: str = "text") -> DataFrame:
-    """The rows of ``docs`` that the rules keep, with their own columns."""
+    """The rows of ``docs`` that the rules keep, with their own columns, whatever their names."""
+    rows, names = numbered(docs)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for part in W.slices(batch, text_col):
-                yield part.filter(pa.array(measure(part.column(text_col))["kept"]))
+            for part in W.slices(batch, names[text_col]):
+                yield part.filter(pa.array(measure(part.column(names[text_col]))["kept"]))
 
-    return docs.mapInArrow(run, docs.schema)
+    return rows.mapInArrow(run, rows.schema).toDF(*docs.columns)
 
 
 def op2_repetition(spark: SparkSession, sf_dir: str) -> DataFrame:
