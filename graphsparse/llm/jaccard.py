@@ -34,6 +34,8 @@ from graphsparse.llm.components import components
 SHINGLE, PERCENT, MORE = 5, 80, 5
 #: Min-hashes of a set, those that name a leader, and those that must agree for a comparison with it.
 MIN_HASHES, FIRST_HASHES, LIKE = 6, 3, 3
+#: Tokens before a token that travel with it.
+BEFORE = 16
 
 
 def shingle_sets(column: pa.Array, n: int = SHINGLE) -> tuple[np.ndarray, np.ndarray]:
@@ -158,17 +160,23 @@ def _matrix_pairs(rows: DataFrame, rare: DataFrame, percent: int) -> DataFrame:
     common token of two sets of n and m tokens is the n's one at place p, they share at most n - p; and never more than
     the s tokens that other groups hold too. A link shares at least percent / (100 + percent) * (n + m), so both bound
     m: ``percent * m <= r``, and rows whose r is below any partner's size are left out. Of a pair the smaller document is
-    in the matrix, which needs its r to reach its own size.
+    in the matrix, which needs its r to reach its own size. A token that comes after another common one (of the BEFORE
+    places before, and in groups of one document) isn't the first, and is passed over.
     """
     p = F.col("n") - F.col("s") + F.col("i")
-    spread = rows.join(rare, "token").groupBy("id", "grp", "n").agg(F.array_sort(F.collect_list(F.struct("df", "token"))).alias("t"))
-    spread = spread.select("id", "grp", "n", F.size("t").alias("s"), F.posexplode("t.token").alias("i", "token"))
+    spread = rows.join(rare, "token").groupBy("id", "grp", "n").agg(F.transform(F.array_sort(F.collect_list(F.struct("df", "token"))), lambda x: x["token"]).alias("t"))
+    places = F.floor(F.col("n") * (100 - percent) / 100) - F.col("n") + F.size("t") + 1
+    before = lambda i: F.slice("t", F.greatest(i + 1 - BEFORE, F.lit(1)), F.least(i, F.lit(BEFORE)))
+    entries = F.transform(F.slice("t", 1, F.greatest(places, F.lit(0)).cast("int")), lambda x, i: F.struct(i.alias("i"), x.alias("token"), before(i).alias("before")))
+    spread = spread.select("id", "grp", "n", F.size("t").alias("s"), F.inline(entries))
     spread = spread.withColumn("r", F.least(100 * F.col("n") - (100 + percent) * p, (100 + percent) * F.col("s") - percent * F.col("n")))
-    probe = keep(spread.where(100 * F.col("r") >= percent * percent * F.col("n")).select("id", "grp", "n", "r", "token"))
-    held = probe.where(F.col("r") >= percent * F.col("n")).select("token", F.col("grp").alias("of"), F.col("id").alias("v"), F.col("n").alias("nv"), F.col("r").alias("rv"))
-    matrix = held.groupBy("token", "of").agg(F.min("nv").alias("least"), F.max("rv").alias("most"))
-    opened = probe.join(matrix, "token").where(f"grp != of and least <= n and {percent} * least <= r and {percent} * n <= most").select("id", "n", "r", "token", "of")
-    pairs = opened.join(held, ["token", "of"]).where(f"nv <= n and {percent} * nv <= r and {percent} * n <= rv")
+    probe = keep(spread.where(100 * F.col("r") >= percent * percent * F.col("n")).select("id", "grp", "n", "r", "token", "before"))
+    held = probe.where(F.col("r") >= percent * F.col("n")).select("token", F.col("grp").alias("of"), F.col("id").alias("v"), F.col("n").alias("nv"), F.col("r").alias("rv"), F.col("before").alias("earlier"))
+    alone = F.when(F.count(F.lit(1)) == 1, F.first("earlier")).otherwise(F.array().cast("array<long>"))
+    matrix = held.groupBy("token", "of").agg(F.min("nv").alias("least"), F.max("rv").alias("most"), alone.alias("earlier"))
+    new = "not arrays_overlap(before, earlier)"
+    opened = probe.join(matrix, "token").where(f"grp != of and least <= n and {percent} * least <= r and {percent} * n <= most and {new}").select("id", "n", "r", "token", "of", "before")
+    pairs = opened.join(held, ["token", "of"]).where(f"nv <= n and {percent} * nv <= r and {percent} * n <= rv and {new}")
     return pairs.select(F.greatest("id", "v").alias("u"), F.least("id", "v").alias("v")).distinct()
 
 
