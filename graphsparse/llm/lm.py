@@ -237,18 +237,25 @@ def _scored(texts: Chunks, answers: DataFrame, words: int, unknown: int, ranges:
     def score_body(body: pa.BinaryScalar, answer: dict[int, dict[int, tuple[int, bytes]]]) -> Iterator[pa.RecordBatch]:
         every = []
         for i, w in _texts(body):
-            every.append((w, [W.windows(w, k + 1) for k in range(order)], i))
-            w.prefix = w.data = w.starts[:0]
-        counts = [[np.zeros(len(w.hashes), np.int64) for _ in range(order)] for w, _, _ in every]
+            every.append((w, i))
+            w.prefix = w.data = w.ends = w.starts[:0]
+        counts = [[np.zeros(len(w.hashes), np.int64) for _ in range(order)] for w, _ in every]
         for k in range(order):
-            keys = np.unique(np.concatenate([g[k][1] for _, g, _ in every]))
-            at, got = _bounds(keys, ranges), answer.get(k + 1, {})
+            found = [W.windows(w, k + 1) for w, _ in every]
+            grams = np.concatenate([g for _, g in found])
+            place = np.argsort(grams)
+            grams = grams[place]
+            new = np.ones(len(grams), bool)
+            new[1:] = grams[1:] != grams[:-1]
+            at, got = _bounds(grams[new], ranges), answer.get(k + 1, {})
             if {r: int(at[r + 1] - at[r]) for r in np.flatnonzero(np.diff(at)).tolist()} != {r: size for r, (size, _) in got.items()}:
                 raise ValueError("rows came in another order when read again; keep the table, or leave out scan")
             total = np.concatenate([np.zeros(0, np.int64), *(_unpack(n, size).astype(np.int64) for _, (size, n) in sorted(got.items()))])
-            for c, (_, g, _) in zip(counts, every, strict=True):
-                c[k][g[k][0]] = total[np.searchsorted(keys, g[k][1])]
-        for c, (w, _, i) in zip(counts, every, strict=True):
+            grams[place] = total[np.cumsum(new) - 1]
+            ends = np.cumsum([len(g) for _, g in found])
+            for c, (at, _), some in zip(counts, found, np.split(grams.view(np.int64), ends[:-1]), strict=True):
+                c[k][at] = some
+        for c, (w, i) in zip(counts, every, strict=True):
             s, new = word_scores(w, c, words, unknown, alpha)
             total = np.bincount(w.text_of(), weights=s, minlength=len(w))
             mean = np.round(total / np.maximum(w.counts, 1), 6)
