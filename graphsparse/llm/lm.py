@@ -31,11 +31,11 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from graphsparse.llm import _words as W
-from graphsparse.llm._io import col, keep
+from graphsparse.llm._io import col, keep, small_batches
 
 ORDER, ALPHA, MIN_COUNT = 3, 0.4, 2
 #: Text of a chunk, and text whose n-grams (with repeats) make up a range of hashes.
-CHUNK_BYTES, RANGE_BYTES = 16 << 20, 12 << 20
+CHUNK_BYTES, RANGE_BYTES = 12 << 20, 12 << 20
 #: A chunk's or the model's n-grams of an order in a range: how many, their sorted hashes, and their counts.
 ROWS = "range long, chunk long, o int, size long, keys binary, n binary"
 #: Names that stand for no chunk: the model's rows; and, as their size, the sums of all (o = 0) and of known (1) words.
@@ -76,25 +76,34 @@ def _unpack_keys(raw: bytes, size: int, r: int, ranges: int) -> np.ndarray:
 
 
 def _chunked(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Rows of (chunk, body); a body is a compressed table of i and t."""
+    """Rows of (chunk, body); a body is a compressed table of i and t. Where a chunk ends depends on the rows alone, and
+    so does its name."""
     held: list[pa.RecordBatch] = []
     size = 0
 
     def flush() -> pa.RecordBatch:
-        sink = pa.BufferOutputStream()
+        sink, parts = pa.BufferOutputStream(), [xxhash.xxh64() for _ in range(3)]
+        for x in held:
+            data, offsets = W.buffers(x.column("t"))
+            for h, part in zip(parts, (np.diff(offsets), x.column("i").fill_null(0).to_numpy(zero_copy_only=False), data), strict=True):
+                h.update(np.ascontiguousarray(part))
+        name = xxhash.xxh64_intdigest(b"".join(h.digest() for h in parts)) >> 1
         with pa.ipc.new_stream(sink, held[0].schema, options=pa.ipc.IpcWriteOptions(compression=pa.Codec("zstd", compression_level=6))) as out:
             out.write_table(pa.Table.from_batches(held).combine_chunks())
-        body = sink.getvalue().to_pybytes()
-        return pa.RecordBatch.from_arrays([pa.array([xxhash.xxh64_intdigest(body) >> 1], pa.int64()), pa.array([body], pa.binary())], ["chunk", "body"])
+        return pa.RecordBatch.from_arrays([pa.array([name], pa.int64()), pa.array([sink.getvalue().to_pybytes()], pa.binary())], ["chunk", "body"])
 
     for batch in batches:
-        for part in W.slices(batch, "t"):
-            more = len(W.buffers(part.column("t"))[0])
-            if held and size + more > CHUNK_BYTES:
+        total = np.cumsum(np.diff(W.buffers(batch.column("t"))[1]))
+        at = done = 0
+        while at < batch.num_rows:
+            end = max(int(np.searchsorted(total, done + CHUNK_BYTES - size, "right")), at if held else at + 1)
+            if end > at:
+                held.append(batch.slice(at, end - at))
+                size += int(total[end - 1]) - done
+                done, at = int(total[end - 1]), end
+            if at < batch.num_rows:
                 yield flush()
                 held, size = [], 0
-            held.append(part)
-            size += more
     if held:
         yield flush()
 
@@ -291,7 +300,8 @@ def score(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str =
 def score_own(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", order: int = ORDER, min_count: int = MIN_COUNT, alpha: float = ALPHA, scan: bool = False) -> DataFrame:
     """The scores by the model of the same documents: what train() and score() give, asked once."""
     texts = Chunks(docs, id_col, text_col, scan)
-    answers = keep(answered(asked(texts, order, texts.ranges, True), texts.ranges, min_count, True, False))
+    with small_batches(docs.sparkSession):
+        answers = keep(answered(asked(texts, order, texts.ranges, True), texts.ranges, min_count, True, False))
     return _scored(texts, answers, *_sums(answers), texts.ranges, order, alpha)
 
 
