@@ -60,15 +60,19 @@ class _Cache:
         self.known = pa.concat_arrays([self.known, new])
 
     def lookup(self, pieces: pa.Array) -> np.ndarray:
-        """The number of each piece, after learning those that are new."""
+        """The number of each of distinct pieces, after learning those that are new. Where that would be too many to
+        hold, only those that are known and asked for now stay."""
         found = pc.index_in(pieces, value_set=self.known)
         if found.null_count == 0:
             return found.to_numpy(zero_copy_only=False).astype(np.int64)
         miss = found.is_null()
         code = pieces.filter(miss).dictionary_encode()
         if len(self.known) and len(self.known) + len(code.dictionary) > CACHE:
+            old = found.drop_null().to_numpy(zero_copy_only=False)
+            ids, ends = _pick(self.ids, self.at[old], self.at[old + 1] - self.at[old])
             self.clear()
-            return self.lookup(pieces)
+            self.add(pieces.filter(pc.invert(miss)), ids, ends)
+            found = pc.index_in(pieces, value_set=self.known)
         base = len(self.known)
         self.add(code.dictionary, *self.learn(code.dictionary))
         out = found.fill_null(0).to_numpy(zero_copy_only=False).astype(np.int64)
