@@ -88,6 +88,37 @@ def test_jaccard_components(docs, empty):
     assert sorted(r[0] for r in left.select("doc_id").collect()) == sorted(i for i in sets if root(i) == i)
 
 
+def test_jaccard_families(spark, monkeypatch):
+    """Near copies of one text, many of them just below the bound, against all pairs, whatever the groups."""
+    r = np.random.default_rng(5)
+    rows = []
+    for family in range(3):
+        base = prose(200 + family, 150).split()
+        for share in r.uniform(0, 0.06, 25):
+            words = list(base)
+            for k in r.choice(len(words), int(share * len(words)), replace=False):
+                words[k] = f"x{r.integers(0, 6)}" if r.random() < 0.5 else f"own{r.integers(0, 10**6)}"
+            rows.append((len(rows), " ".join(words[: int(r.integers(110, 150))])))
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    sets = [{tuple(w[k : k + 5]) for k in range(len(w) - 4)} for w in (t.split() for _, t in rows)]
+    low = list(range(len(rows)))
+
+    def top(x):
+        return x if low[x] == x else top(low[x])
+
+    links = 0
+    for a, b in combinations(range(len(rows)), 2):
+        if 100 * len(sets[a] & sets[b]) >= 80 * len(sets[a] | sets[b]):
+            links += 1
+            a, b = sorted((top(a), top(b)))
+            low[b] = a
+    assert links > 50
+    for like in (jaccard.LIKE, 7):  # 7: no leaders at all, so every link comes from the matrix
+        monkeypatch.setattr(jaccard, "LIKE", like)
+        got = by_id(jaccard.similar_components(df))
+        assert all(got[i]["component_id"] == top(i) for i in range(len(rows)))
+
+
 def test_components_both_ways(spark):
     links = [(1, 2), (2, 3), (7, 3), (10, 11), (11, 10), (5, 5)]
     df = spark.createDataFrame(links, "u long, v long")
@@ -166,6 +197,18 @@ def test_spaced_seeds(spark, docs, empty):
     assert decontaminate.decontaminate(empty, bench).count() == 0 and decontaminate.decontaminate(docs, bench.where("item_id < 0")).count() == len(fixture())
 
 
+def test_clashing_columns_pass_through(spark):
+    """Names that the operators use themselves, and names with dots."""
+    from graphsparse.llm import jaccard as j
+
+    text = prose(1, 60) + "\n" + prose(2, 40)
+    rows = [(1, text, 1, "a", "b", "c"), (2, text, 2, "d", "e", "f"), (2, None, 3, "g", "h", "i")]
+    df = spark.createDataFrame(rows, "doc_id long, text string, gone long, `a.b` string, items string, id string")
+    bench = spark.createDataFrame([(1, prose(2, 40))], "item_id long, text string")
+    for out, n in ((lines.dedupe_lines(df), 2), (j.one_of_each(df), 1), (decontaminate.decontaminate(df, bench), 1), (quality.passing(df), None)):
+        assert out.columns == df.columns and (n is None or out.count() == n)
+
+
 def test_every_layout_of_one_substitution_in_five_is_found():
     for n in range(5, 21):
         item = [f"i{k}" for k in range(n)]
@@ -206,6 +249,31 @@ def test_store_round_trip(spark, docs, empty, tmp_path):
     assert store.checksums(spark, path + "2").count() == 0
 
 
+def tokenizer():
+    from graphsparse import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    return Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
+
+
+def test_long_texts_are_cut(spark):
+    """A text longer than a sequence: the first piece is the short one."""
+    rows = packing.pack_documents(spark.createDataFrame([(7, prose(3, 3000)), (7, None)], "doc_id long, text string")).collect()
+    long = sorted((r["piece"], r["length"]) for r in rows if r["length"] > 1)
+    assert len(long) > 3 and long[0][1] <= packing.CAPACITY and {n for _, n in long[1:]} == {packing.CAPACITY}
+
+
+def test_encoder_with_a_small_cache(monkeypatch):
+    """Ids are those of the library however often the caches overflow."""
+    from graphsparse.llm import _tokens
+
+    monkeypatch.setattr(_tokens, "CACHE", 40)
+    e, t = _tokens.Encoder(), tokenizer()
+    texts = [x or "" for _, x in fixture()] + [prose(k, 300) for k in range(5)] + ["a\n\n b.c  d", " x.y", "it's I'll \u00e9t\u00e9.Oui"]
+    for _ in range(2):
+        assert [x.tolist() for x in e.encode(pa.array(texts))] == [t.encode(x, add_special_tokens=False).ids for x in texts]
+
+
 def test_packing(docs, empty):
     rows = packing.pack_documents(docs).collect()
     bins: dict[int, list] = {}
@@ -218,6 +286,14 @@ def test_packing(docs, empty):
             at += length
         assert at <= packing.CAPACITY
     assert packing.pack_documents(empty).count() == 0
+    # every piece of every document is there once, with its ids
+    t, want = tokenizer(), []
+    for i, text in fixture():
+        ids = np.array([*t.encode(text or "", add_special_tokens=False).ids, 2], "<u4")
+        first = len(ids) % packing.CAPACITY or packing.CAPACITY
+        cuts = [0, *range(first, len(ids) + 1, packing.CAPACITY)]
+        want += [(i, k, a, b - a, zlib.crc32(ids[a:b].tobytes())) for k, (a, b) in enumerate(zip(cuts[:-1], cuts[1:], strict=True))]
+    assert sorted(tuple(r)[:5] for r in rows) == want
     counts = {700: 5, 324: 3, 400: 4, 341: 9, 100: 7, 1024: 2, 1: 5}
     plan = packing.plan(counts)
     seqs = {s + k // each for n, runs in plan.items() for j, (first, s, each, _) in enumerate(runs) for k in range((runs[j + 1][0] if j + 1 < len(runs) else counts[n]) - first)}
@@ -233,6 +309,11 @@ def test_jump_hash(docs, empty):
         slots = sorted(r["slot"] for r in rows if r["shard"] == s)
         assert slots == list(range(len(slots)))
     assert len(rows) == len(fixture()) and sharding.shard_documents(empty).count() == 0
+    got = {r["doc_id"]: r for r in rows}
+    for i, text in fixture():
+        raw = (text or "").encode()
+        assert (got[i]["size"], got[i]["text_crc32"], got[i]["law"]) == (len(raw) + 1, zlib.crc32(raw), "key")
+        assert got[i]["grown_shard"] in (got[i]["shard"], 16)
 
 
 def test_lm_counts(spark, docs, empty):
@@ -263,6 +344,24 @@ def backoff(texts):
     return [(len(w), sum((x,) not in c for x in w), float(np.mean([at(w, k) for k in range(len(w))])) if w else None) for w in docs]
 
 
+def test_lm_chunks_depend_on_the_rows_alone(monkeypatch):
+    monkeypatch.setattr(lm, "CHUNK_BYTES", 500)
+    t = pa.RecordBatch.from_arrays([pa.array(range(200)), pa.array([None if k % 17 == 0 else "ab c" * (k % 60) for k in range(200)])], ["i", "t"])
+    names = {n: [x.column("chunk")[0].as_py() for x in lm._chunked(t.slice(k, n) for k in range(0, 200, n))] for n in (200, 1, 7, 64)}
+    assert len(names[200]) > 5 and all(x == names[200] for x in names.values())
+
+
+def test_lm_packed_numbers():
+    r = np.random.default_rng(0)
+    for ranges in (1, 7):
+        keys = np.unique(r.integers(0, 1 << 63, 1000, dtype=np.uint64) * np.uint64(2))
+        at = lm._bounds(keys, ranges)
+        parts = [(k, keys[at[k] : at[k + 1]]) for k in range(ranges)]
+        assert all((lm._unpack_keys(lm._pack_keys(x, k, ranges), len(x), k, ranges) == x).all() for k, x in parts)
+    for x in ([], [0], [1, 0, 300, 1 << 40]):
+        assert lm._unpack(lm._pack(np.array(x, np.int64)), len(x)).tolist() == x
+
+
 def test_lm_scores(spark, docs, monkeypatch):
     monkeypatch.setattr(lm, "RANGE_BYTES", 2_000)
     want = dict(zip([i for i, _ in fixture()], backoff([t for _, t in fixture()]), strict=True))
@@ -291,6 +390,24 @@ def test_html(spark):
     assert all(got[k] == f"own text number {k} that is only here" for k in range(2, 8))
 
 
+def test_html_vague_names(spark):
+    """A name that only hints at no content doesn't take most of a page; a small element of that name goes."""
+    page = "<body><div class='related-work'><p>the text of the page itself is in here</p></div><div class='share'>go</div></body>"
+    rows = [(1, "http://h/1", page), (1, None, page), (2, "http://h/2", "")]
+    got = [tuple(r) for r in html_text.extract(spark.createDataFrame(rows, "page_id long, url string, html string")).select("page_id", "text", "n_chars").collect()]
+    want = "the text of the page itself is in here"
+    assert sorted(got) == [(1, want, len(want))] * 2 + [(2, "", 0)]
+    assert html_text.extract(spark.createDataFrame([], "page_id long, url string, html string")).count() == 0
+
+
+def test_html_counts_templates(spark):
+    """Subtrees on three pages of a host and a tenth of them are templates, as a brute-force count says."""
+    line = lambda k: f"<ul><li><a href='/m'>menu</a></li><li><a href='/{k}'>own {k}</a></li></ul>"
+    rows = [(k, f"http://h/{k}", f"<body>{line(k)}<p>text of page {k} that nobody else has</p></body>") for k in range(6)]
+    got = html_text.extract(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()
+    assert all(r["n_template"] == 1 and r["n_deleted"] == 1 and r["text"] == f"own {r['page_id']} text of page {r['page_id']} that nobody else has" for r in got)
+
+
 def test_long_text_and_nulls():
     text = "a b " * 1_500_000
     m = quality.measure(pa.array([text, None, "x"]))
