@@ -366,3 +366,55 @@ def test_walks_with_restart_visit_near_nodes(spark):
         d = F.least(F.pmod(F.col("x") - F.col("start"), F.lit(40)), F.pmod(F.col("start") - F.col("x"), F.lit(40)))
         far[r] = v.agg(F.sum(d * F.col("cnt")) / F.sum("cnt")).first()[0]
     assert far[0.5] < 0.7 * far[0.0]
+
+
+def _part(sizes, seed=3):
+    """A part's samples with lists of these sizes, and the rows that they name."""
+    import pyarrow as pa
+
+    rand = np.random.default_rng(seed)
+    f0 = [rand.integers(0, 500, n) for n in sizes]
+    n = len(sizes)
+    samples = pa.table({"part": np.zeros(n, np.int64), "sid": np.arange(n), "y": np.arange(n) % 2, "f0": pa.array(f0, pa.list_(pa.int64())), "f1": pa.array([[k % 3] for k in range(n)], pa.list_(pa.int64()))})
+    rows = pa.table({"tbl": np.repeat([0, 1], [500, 3]), "rid": np.concatenate([np.arange(500), np.arange(3)]), "vec": pa.array([None] * 503, pa.list_(pa.float64()))})
+    return samples, rows
+
+
+def test_a_long_list_does_not_widen_the_others():
+    """3,000 samples of 2 ids and one of 20,000: padded to the longest, each copy of the ids alone would take 480 MB."""
+    import tracemalloc
+
+    from graphsparse.train.loop import _train_part
+
+    samples, rows = _part([2] * 3000 + [20_000])
+    model, cfg = Ranker(dim=4), Config(mode="sync", epochs=1)
+    dense = model.init(np.random.default_rng(0))
+    tracemalloc.start()
+    out = _train_part(model, dense, cfg, 0, 1, ())(samples, rows)
+    most = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert out.num_rows > 100 and most < 50e6
+
+
+def test_runs_of_a_batch_add_up_to_its_gradient(monkeypatch):
+    from graphsparse.train import loop
+
+    samples, rows = _part([1, 0, 7, 30, 2] * 40)
+    model, cfg = Ranker(dim=4), Config(mode="sync", epochs=1)
+    dense = model.init(np.random.default_rng(0))
+    got = []
+    for ids in (1 << 18, 100):
+        monkeypatch.setattr(loop, "STEP_IDS", ids)
+        t = loop._train_part(model, dense, cfg, 0, 1, ())(samples, rows)
+        got.append({(r["tbl"], r["rid"]): (r["vec"], r["n"]) for r in t.to_pylist()})
+    assert got[0].keys() == got[1].keys()
+    assert all(np.allclose(got[0][k][0], got[1][k][0]) and got[0][k][1] == got[1][k][1] for k in got[0])
+
+
+def test_parts_grow_with_the_ids(spark):
+    from graphsparse.train.loop import _need, _parts
+
+    s = _field_samples(spark)
+    assert _parts(Ranker(dim=4), s, Config(parts=2, part_ids=100)) == (400, 8)
+    need = _need(Ranker(dim=4), s.withColumn("part", F.lit(0).cast("long")))
+    assert sorted(map(tuple, need.collect())) == [(0, 0, k) for k in range(4)] + [(0, 1, k) for k in range(3)]
