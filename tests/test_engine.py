@@ -418,3 +418,29 @@ def test_parts_grow_with_the_ids(spark):
     assert _parts(Ranker(dim=4), s, Config(parts=2, part_ids=100)) == (400, 8)
     need = _need(Ranker(dim=4), s.withColumn("part", F.lit(0).cast("long")))
     assert sorted(map(tuple, need.collect())) == [(0, 0, k) for k in range(4)] + [(0, 1, k) for k in range(3)]
+
+
+def test_distinct_draws_take_no_pair_of_all(spark):
+    """20,000 users and 100,000 items of one stratum are 2 * 10^9 pairs; a stratum of 5 gives all its items."""
+    from graphsparse.sample.negative import distinct_uniform
+
+    users = spark.range(20_000).select(F.col("id").alias("u"), (F.col("id") < 10).cast("int").alias("s"))
+    pool = spark.range(100_005).select(F.col("id").alias("rid"), (F.col("id") >= 100_000).cast("int").alias("s"))
+    got = distinct_uniform(users, pool, 12, 5, ["s"])
+    per = got.groupBy("u").agg(F.count(F.lit(1)).alias("n"), F.countDistinct("rid").alias("d"), F.max("r").alias("r"), F.min("rid").alias("lo"), F.max("rid").alias("hi"))
+    r = per.groupBy("n", "d", "r").agg(F.count(F.lit(1)).alias("users"), F.min("lo").alias("lo"), F.max("hi").alias("hi")).orderBy("n").collect()
+    assert [(x["n"], x["d"], x["r"], x["users"]) for x in r] == [(5, 5, 5, 10), (12, 12, 12, 19_990)]
+    assert r[0]["lo"] == 100_000 and r[1]["hi"] < 100_000
+    tenth = got.where("r = 1 and rid < 100000").groupBy(F.expr("rid div 10000").alias("t")).count().collect()
+    assert len(tenth) == 10 and all(abs(x["count"] - 1999) < 200 for x in tenth)
+
+
+def test_nearest_breaks_ties_by_id(spark):
+    from graphsparse.params.ops import nearest
+
+    table = spark.createDataFrame([(k, [float(k // 4 % 3), 1.0]) for k in range(60)], "rid long, vec array<double>")
+    got = nearest(table, table, 7, exclude_self=True, block=16).collect()
+    score = {k: k // 4 % 3 for k in range(60)}
+    for q in range(60):
+        want = sorted((-(score[q] * score[k] + 1), k) for k in range(60) if k != q)[:7]
+        assert sorted((-r["score"], r["rid"]) for r in got if r["q"] == q) == want
