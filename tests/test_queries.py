@@ -44,3 +44,10 @@ def test_entry_imports_without_the_training_data_part(tmp_path):
     shutil.copy(root / "__spark_entry__.py", tmp_path)
     out = subprocess.run([sys.executable, "-c", "import __spark_entry__ as e; q = e.queries(); assert q and not any(n.startswith('op1_') for n in q) and 'pipeline' not in q; e.oracle_sql()"], cwd=tmp_path, env={**os.environ, "PYTHONPATH": str(tmp_path)}, capture_output=True, text=True)
     assert out.returncode == 0, out.stderr
+
+
+def test_relative_improvements_read_the_events(spark, sf):
+    from graphsparse.workloads.measures import relative_improvements
+
+    out = relative_improvements(spark, sf)
+    assert [f.rsplit("/", 1)[1] for f in out.inputFiles()] == ["events.parquet"] and out.count() == 5
