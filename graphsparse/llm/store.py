@@ -29,7 +29,8 @@ from graphsparse.llm import _tokens as T
 from graphsparse.llm import _words as W
 from graphsparse.llm._io import col, keep, scratch, small_batches
 
-TOKEN_SLICE = 3 << 20
+#: Bytes of text that are encoded at once, and rows of a batch: each slice hashes the encoder's known pieces anew.
+TOKEN_SLICE, BATCH_ROWS = 6 << 20, 2_000
 #: Ids under the rolling hash, and the odd multiplier of its steps.
 WINDOW, STEP = 16, 0x9E3779B1
 #: A cut comes after about this many ids, a power of two; never before MIN_CHUNK and always by MAX_CHUNK.
@@ -146,7 +147,7 @@ def write_store(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: st
     spark = docs.sparkSession
     buckets = int(spark.conf.get("spark.sql.shuffle.partitions"))
     objects = _objects(docs, id_col, text_col, tokenizer, 2 if vocabulary <= 1 << 16 else 4, buckets)
-    with small_batches(spark):
+    with small_batches(spark, BATCH_ROWS):
         objects.repartition(buckets, "bucket").sortWithinPartitions("hash").mapInArrow(_once, OBJECTS).write.parquet(f"{path}/objects")
 
     recipes = keep(_read_objects(spark, path, "recipe").select("doc_id", "n_tokens", "hashes", "lengths").repartitionByRange(buckets, F.col("doc_id").asc_nulls_first(), "n_tokens", "hashes").sortWithinPartitions(F.col("doc_id").asc_nulls_first(), "n_tokens", "hashes").withColumn("pid", F.spark_partition_id()))

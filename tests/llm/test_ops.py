@@ -412,3 +412,13 @@ def test_long_text_and_nulls():
     text = "a b " * 1_500_000
     m = quality.measure(pa.array([text, None, "x"]))
     assert m["n_words"].tolist() == [3_000_000, 0, 1]
+
+
+def test_store_encodes_a_batch_of_five_megabytes_at_once():
+    import pyarrow as pa
+
+    from graphsparse.llm import _words as W
+    from graphsparse.llm import store
+
+    batch = pa.RecordBatch.from_arrays([pa.array(range(2_000)), pa.array(["x" * 2_500] * 2_000)], ["i", "t"])
+    assert len(list(W.slices(batch, "t", store.TOKEN_SLICE))) == 1 and store.BATCH_ROWS == 2_000
