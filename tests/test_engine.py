@@ -7,6 +7,7 @@ from fractions import Fraction
 from itertools import count
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -444,3 +445,26 @@ def test_nearest_breaks_ties_by_id(spark):
     for q in range(60):
         want = sorted((-(score[q] * score[k] + 1), k) for k in range(60) if k != q)[:7]
         assert sorted((-r["score"], r["rid"]) for r in got if r["q"] == q) == want
+
+
+def test_parts_run_in_tasks_of_their_own(spark):
+    """Small parts are long to compute; by their bytes Spark puts all eight into one task."""
+    from graphsparse.train.loop import SPREAD, _by_part
+
+    def where(left: pa.Table, rows: pa.Table) -> pa.Table:
+        from pyspark import TaskContext
+
+        return pa.table({"part": left.column("part")[:1], "task": pa.array([TaskContext.get().partitionId()]), "n": pa.array([left.num_rows]), "m": pa.array([rows.num_rows])})
+
+    ids = spark.range(800).select("id", (F.col("id") % 8).alias("part"))
+    got = _by_part(ids, ids.limit(80).select(F.col("part").alias("pt"), "id"), 8).applyInArrow(where, "part long, task long, n long, m long").collect()
+    assert sorted(r["part"] for r in got) == list(range(8)) and {r["n"] for r in got} == {100} and sum(r["m"] for r in got) == 80
+    assert len({r["task"] for r in got}) >= 5 and SPREAD > 1
+
+
+def test_sums_without_a_first_sum_are_the_same(spark):
+    from graphsparse.params.table import vector_sum
+
+    rows = spark.range(3000).select((F.col("id") % 7).alias("k"), F.array(F.col("id").cast("double"), F.lit(1.0)).alias("v"), F.lit(2.0).alias("n"))
+    a, b = (sorted(map(tuple, vector_sum(rows, ["k"], "v", "n", 3, partial=p).collect())) for p in (True, False))
+    assert a == b and len(a) == 7 and sum(x[1][1] for x in a) == 3000 and sum(x[2] for x in a) == 6000
