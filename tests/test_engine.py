@@ -468,3 +468,39 @@ def test_sums_without_a_first_sum_are_the_same(spark):
     rows = spark.range(3000).select((F.col("id") % 7).alias("k"), F.array(F.col("id").cast("double"), F.lit(1.0)).alias("v"), F.lit(2.0).alias("n"))
     a, b = (sorted(map(tuple, vector_sum(rows, ["k"], "v", "n", 3, partial=p).collect())) for p in (True, False))
     assert a == b and len(a) == 7 and sum(x[1][1] for x in a) == 3000 and sum(x[2] for x in a) == 6000
+
+
+def test_pair_ids_differ_for_a_million_items_and_more(spark):
+    from graphsparse.workloads.samples import pair_id
+
+    rows = [(u, i) for u in (0, 1, 2, 900_000) for i in (0, 1, (1 << 20) - 1, 1 << 20, (1 << 20) + 1, 3 << 20)]
+    got = spark.createDataFrame(rows, "u long, i long").select("u", "i", pair_id().alias("sid")).collect()
+    assert len({r["sid"] for r in got}) == len(rows) and min(r["sid"] for r in got) >= 0
+    assert all(r["sid"] == (r["u"] << 20) + r["i"] for r in got if r["i"] < 1 << 20)
+
+
+def test_models_without_a_graph_sample_no_neighbours(spark, sf):
+    from graphsparse.workloads import samples
+
+    lean, wide = (samples.retrieval_samples(spark, sf, graph=g)[0] for g in (False, True))
+    assert not [c for c in lean.columns if "near" in c] and "u_near2" in wide.columns
+    read = ["sid", "uf", "if", "nf"]
+    assert sorted(map(tuple, lean.select(read).collect())) == sorted(map(tuple, wide.select(read).collect()))
+
+
+def test_equal_users_share_their_best_items(spark, sf):
+    """Vectors are made for users that the model can tell apart; everybody gets what comparing all users gives."""
+    from graphsparse.models.core import TwoTower
+    from graphsparse.params.ops import nearest
+    from graphsparse.serve.embed import side_vectors
+    from graphsparse.train.loop import Config, Trained
+    from graphsparse.workloads import samples
+    from graphsparse.workloads.training import _best
+
+    model = TwoTower(dim=4, per_item=3)
+    t = Trained(model, None, model.init(np.random.default_rng(2)), Config(parts=2))
+    users, items = samples.everything(spark, sf, graph=False)
+    top, of = _best(t, users, items, 20)
+    got = sorted(map(tuple, of.join(top, "q").select("u", "i").collect()))
+    want = sorted(map(tuple, nearest(side_vectors(t, users, "u"), side_vectors(t, items, "i"), 20).select("q", "rid").collect()))
+    assert got == want and len(got) == 20 * users.count() and top.count() < len(got)
