@@ -21,6 +21,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
@@ -75,6 +76,16 @@ def cuts(streams: list[np.ndarray]) -> list[list[int]]:
     return out
 
 
+_KINDS = [pa.string(), pa.int32(), pa.binary(), pa.int64(), pa.binary(), pa.int64(), pa.int64(), pa.list_(pa.binary()), pa.list_(pa.int32())]
+
+
+def _rows(kind: str, bucket: list[int] | np.ndarray, **columns: list | np.ndarray | pa.Array) -> pa.RecordBatch:
+    """Objects of one kind; the columns of the other are null."""
+    columns |= {"kind": pa.repeat(kind, len(bucket)), "bucket": bucket}
+    names = [c.split()[0] for c in OBJECTS.split(", ")]
+    return pa.RecordBatch.from_arrays([pa.array(columns[c], k) if c in columns else pa.nulls(len(bucket), k) for c, k in zip(names, _KINDS, strict=True)], names)
+
+
 def _objects(docs: DataFrame, id_col: str, text_col: str, tokenizer: str | None, width: int, buckets: int) -> DataFrame:
     """A recipe row per document, and a chunk row for each address that is new to the task."""
     kind = np.dtype(f"<u{width}")
@@ -84,24 +95,30 @@ def _objects(docs: DataFrame, id_col: str, text_col: str, tokenizer: str | None,
         turn = 0
         for batch in batches:
             for part in W.slices(batch, "t", TOKEN_SLICE):
-                rows = []
                 streams = list(T.encoded(part.column("t"), tokenizer))
-                for who, ids, ends in zip(part.column("i").to_pylist(), streams, cuts(streams), strict=True):
-                    raw = memoryview(ids.astype(kind)).cast("B")
-                    hashes = []
-                    for a, b in zip([0, *ends[:-1]], ends, strict=True):
-                        payload = bytes(raw[a * width : b * width])
+                new, payloads, sizes = [], [], []
+                recipes, lengths = [], []
+                for ids, ends in zip(streams, cuts(streams), strict=True):
+                    raw = ids.astype(kind).tobytes()
+                    hashes, size, a = [], [], 0
+                    for b in ends:
+                        payload = raw[a * width : b * width]
                         hashes.append(h := hashlib.sha256(payload).digest())
+                        size.append(b - a)
                         if h not in seen:
                             if len(seen) > 200_000:
                                 seen.clear()
                             seen.add(h)
-                            rows.append(("chunk", int.from_bytes(h[:4]) % buckets, h, b - a, payload, None, None, None, None))
-                    turn += 1
-                    rows.append(("recipe", turn % buckets, None, None, None, who, len(ids), hashes, np.diff(ends, prepend=0).tolist()))
-                cols = list(zip(*rows, strict=True))
-                kinds = [pa.string(), pa.int32(), pa.binary(), pa.int64(), pa.binary(), pa.int64(), pa.int64(), pa.list_(pa.binary()), pa.list_(pa.int32())]
-                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], [c.split()[0] for c in OBJECTS.split(", ")])
+                            new.append(h)
+                            payloads.append(payload)
+                            sizes.append(b - a)
+                        a = b
+                    recipes.append(hashes)
+                    lengths.append(size)
+                yield _rows("chunk", [int.from_bytes(h[:4]) % buckets for h in new], hash=new, n=sizes, payload=payloads)
+                turns = (np.arange(turn + 1, turn + len(streams) + 1) % buckets).astype(np.int32)
+                yield _rows("recipe", turns, doc_id=part.column("i"), n_tokens=np.array([len(x) for x in streams], np.int64), hashes=recipes, lengths=lengths)
+                turn += len(streams)
 
     return docs.select(col(id_col).cast("long").alias("i"), col(text_col).alias("t")).mapInArrow(run, OBJECTS)
 
@@ -110,12 +127,11 @@ def _once(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """The first of each chunk among rows sorted by hash; recipes pass."""
     last = None
     for b in batches:
-        rows = []
-        for i, h in enumerate(b.column("hash").to_pylist()):
-            if h is None or h != last:
-                rows.append(i)
-                last = h
-        yield b if len(rows) == b.num_rows else b.take(pa.array(rows, pa.int64()))
+        if b.num_rows:
+            h = b.column("hash")
+            again = pc.fill_null(pc.equal(h, pa.concat_arrays([pa.array([last], h.type), h.slice(0, len(h) - 1)])), False)
+            last = h[len(h) - 1].as_py()
+            yield b.filter(pc.invert(again)) if pc.any(again).as_py() else b
 
 
 def _line(doc_id: str = "doc_id") -> Column:

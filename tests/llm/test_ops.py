@@ -422,3 +422,22 @@ def test_store_encodes_a_batch_of_five_megabytes_at_once():
 
     batch = pa.RecordBatch.from_arrays([pa.array(range(2_000)), pa.array(["x" * 2_500] * 2_000)], ["i", "t"])
     assert len(list(W.slices(batch, "t", store.TOKEN_SLICE))) == 1 and store.BATCH_ROWS == 2_000
+
+
+def test_store_makes_rows_of_one_kind_at_a_time_and_keeps_the_first_of_each_chunk(spark, tmp_path):
+    import numpy as np
+    import pyarrow as pa
+
+    rng = np.random.default_rng(4)
+    texts = [" ".join(f"w{x}" for x in rng.integers(0, 500, 900)) for _ in range(6)]
+    docs = spark.createDataFrame([(k, texts[k % 6] if k != 9 else None) for k in range(18)], "doc_id long, text string")
+    got = store._objects(docs, "doc_id", "text", None, 2, 4)
+    one = store._rows("chunk", [1, 2], hash=[b"a", b"b"], n=[3, 4], payload=[b"x", b"y"])
+    assert one.schema.names == [c.split()[0] for c in store.OBJECTS.split(", ")] and one.column("lengths").null_count == one.column("doc_id").null_count == 2
+    rows = got.collect()
+    assert sorted(r["doc_id"] for r in rows if r["kind"] == "recipe") == list(range(18))
+    assert all(sum(r["lengths"]) == r["n_tokens"] and len(r["lengths"]) == len(r["hashes"]) for r in rows if r["kind"] == "recipe")
+    h = [None, None, b"a", b"a", b"b", b"c", b"c", b"d"]
+    for cut in range(len(h) + 1):
+        batches = [pa.RecordBatch.from_arrays([pa.array(x, pa.binary())], ["hash"]) for x in (h[:cut], h[cut:])]
+        assert [v for b in store._once(iter(batches)) for v in b.column("hash").to_pylist()] == [None, None, b"a", b"b", b"c", b"d"]
