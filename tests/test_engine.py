@@ -504,3 +504,47 @@ def test_equal_users_share_their_best_items(spark, sf):
     got = sorted(map(tuple, of.join(top, "q").select("u", "i").collect()))
     want = sorted(map(tuple, nearest(side_vectors(t, users, "u"), side_vectors(t, items, "i"), 20).select("q", "rid").collect()))
     assert got == want and len(got) == 20 * users.count() and top.count() < len(got)
+
+
+def test_views_of_both_sides_share_one_graph_and_small_ids(spark, sf, monkeypatch):
+    """The click samples make the graph once, and are the same as those of the views asked for one by one."""
+    from graphsparse.graph import build
+    from graphsparse.workloads import neighborhoods as nb
+    from graphsparse.workloads import samples
+
+    made = []
+    real = nb.interaction_graph
+    monkeypatch.setattr(nb, "interaction_graph", lambda *a: made.append(1) or real(*a))
+    s = samples.click_samples(spark, sf)
+    assert len(made) == 1
+    assert {t for c, t in s.dtypes if c in ("u_near", "u_near2", "u_path", "u_far", "i_near", "i_near2")} == {"array<int>"}
+    rows = s.select("u", "i", "u_near", "u_near2", "i_near", "i_near2", "u_path", "u_far").collect()
+    assert len(rows) == build.pairs(spark, sf).count() > 1000
+    u = {r["key"]: r for r in nb.views(spark, sf, build.CUSTOMER, ("two_layers", "paths_and_far")).collect()}
+    i = {r["key"]: r for r in nb.views(spark, sf, build.PART, ("two_layers",)).collect()}
+    for r in rows:
+        assert all(r[f"u_{c}"] == u[r["u"]][c] for c in ("near", "near2", "path", "far")) and all(r[f"i_{c}"] == i[r["i"]][c] for c in ("near", "near2"))
+
+
+def test_samples_of_whole_batches_equal_those_by_expressions(spark):
+    from graphsparse.sample.neighbor import sample_list
+
+    e = edges(spark, [*[(0, k, 1.0) for k in range(1, 60)], *[(k, 0, 2.0) for k in range(1, 60)], *[(5, (3 << 48) + k, 1.0) for k in range(9)]])
+    adj = build_adjacency(e)
+    nodes = spark.createDataFrame([(k,) for k in (0, 1, 5, 99)], "nid long")
+    got = {r["nid"]: r["nbr"] for r in sample_neighbors(adj, nodes, 4, 7).collect()}
+    want = {r["nid"]: r["nbr"] for r in adj.select("nid", sample_list(F.col("nbr"), 4, 7, F.col("nid")).alias("nbr")).collect()}
+    assert got == {k: want.get(k, []) for k in (0, 1, 5, 99)}
+
+
+def test_needed_rows_are_distinct_for_ids_of_any_size(spark):
+    from graphsparse.models.core import Ranker
+    from graphsparse.train import loop
+
+    rows = [(k, k % 3, [k % 5, -1, k % 2], None if k % 4 == 0 else [1 << 45, k % 7]) for k in range(60)]
+    s = spark.createDataFrame(rows, "sid long, part long, f0 array<int>, f1 array<long>")
+    want = {(p, 0, x) for _, p, a, _ in rows for x in a if x >= 0} | {(p, 1, x) for _, p, _, b in rows for x in b or []}
+    got = [tuple(r) for r in loop._need(Ranker(dim=4), s).collect()]
+    assert len(got) == len(want) and set(got) == want
+    plan = loop._need(Ranker(dim=4), s)._jdf.queryExecution().toString()
+    assert "Generate" not in plan
