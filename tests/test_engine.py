@@ -548,3 +548,13 @@ def test_needed_rows_are_distinct_for_ids_of_any_size(spark):
     assert len(got) == len(want) and set(got) == want
     plan = loop._need(Ranker(dim=4), s)._jdf.queryExecution().toString()
     assert "Generate" not in plan
+
+
+def test_structural_pairs_of_some_nodes_are_those_of_all(spark):
+    from graphsparse.graph.structure import structural_layers
+
+    e = edges(spark, [(a, b, 1.0) for k in range(40) for a, b in ((k, k * 7 % 40), (k * 7 % 40, k), (k, (k + 3) % 40), ((k + 3) % 40, k)) if a != b])
+    of = lambda x: x < 12
+    every = {tuple(r) for r in structural_layers(e, 1).collect()}
+    some = [tuple(r) for r in structural_layers(e, 1, of=of).collect()]
+    assert len(some) == len(set(some)) and set(some) == {r for r in every if r[1] < 12} and len(some) < len(every)
