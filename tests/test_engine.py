@@ -558,3 +558,15 @@ def test_structural_pairs_of_some_nodes_are_those_of_all(spark):
     every = {tuple(r) for r in structural_layers(e, 1).collect()}
     some = [tuple(r) for r in structural_layers(e, 1, of=of).collect()]
     assert len(some) == len(set(some)) and set(some) == {r for r in every if r[1] < 12} and len(some) < len(every)
+
+
+def test_kept_samples_are_not_written_once_more(spark, monkeypatch):
+    from graphsparse.models.core import Ranker
+    from graphsparse.train import loop
+
+    s = loop.keep(_field_samples(spark, 60))
+    wrote, real = [], loop.keep
+    monkeypatch.setattr(loop, "keep", lambda df: wrote.append(df.columns) or real(df))
+    cfg, model = loop.Config(epochs=1, parts=2, batch=16), Ranker(dim=4, fields=("f0",))
+    losses = [loop.fit(model, s, cfg, kept=k).losses for k in (False, True)]
+    assert losses[0] == pytest.approx(losses[1]) and sum("sid" in c for c in wrote) == 1
