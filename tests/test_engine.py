@@ -570,3 +570,49 @@ def test_kept_samples_are_not_written_once_more(spark, monkeypatch):
     cfg, model = loop.Config(epochs=1, parts=2, batch=16), Ranker(dim=4, fields=("f0",))
     losses = [loop.fit(model, s, cfg, kept=k).losses for k in (False, True)]
     assert losses[0] == pytest.approx(losses[1]) and sum("sid" in c for c in wrote) == 1
+
+
+def test_draws_beside_the_pairs_are_those_by_joins(spark):
+    from graphsparse.sample.negative import id_runs
+    from graphsparse.workloads.samples import _with_negatives
+
+    t = 1 << 48
+    ids = [*range(3, 40), *range(65_530, 65_550), *range(t, t + 9), t + 20, 2 * t + 7]
+    nodes = spark.createDataFrame([(n,) for n in ids], "nid long")
+    lo, before = id_runs(nodes.union(nodes).withColumnRenamed("nid", "rid"))
+    assert lo.tolist() == [3, 65_530, 65_536, t, t + 20, 2 * t + 7] and before.tolist() == [0, 37, 43, 57, 66, 67, 68]
+    assert id_runs(nodes.withColumnRenamed("nid", "rid"), limit=5) is None
+    pairs = spark.createDataFrame([(a, b, a + b) for a in range(20) for b in (5, 65_540, t + 3, 2 * t + 7, 3 * t)], "a long, b long, more long")
+    rows = [{r["sid"]: r for r in _with_negatives(pairs, nodes, 3, 5, limit=x).collect()} for x in (100, 5)]
+    assert rows[0] == rows[1] and len(rows[0]) == 80  # no node is of the type of the last
+
+
+def test_typed_adjacency_gives_the_same_walks(spark):
+    from graphsparse.graph.store import build_adjacency
+    from graphsparse.sample.walk import starts, typed_adjacency, walk_first_order
+
+    t = 1 << 48
+    one = [(u, t + (u * k) % 11) for u in range(30) for k in (1, 2, 5)] + [(t + i, 2 * t + i % 3) for i in range(11)] + [(u, 3 * t + u % 2) for u in range(30)]
+    e = spark.createDataFrame(one + [(b, a) for a, b in one], "src long, dst long").distinct()
+    begin, path = starts(spark.range(40).withColumnRenamed("id", "nid"), 2), [0, 1, 2, 1]
+    got = [sorted(map(tuple, walk_first_order(a, begin, 8, 4, path_types=path).collect())) for a in (build_adjacency(e, weight=None), typed_adjacency(e, path))]
+    assert got[0] == got[1] and max(len(x[2]) for x in got[0]) == 8 and min(len(x[2]) for x in got[0]) == 1
+
+
+def test_a_pick_by_weight_computes_its_goal_once(spark):
+    """A list of some thousand neighbours is passed over twice, and not once for each of its elements."""
+    import time
+
+    nbr = F.transform(F.sequence(F.lit(1), F.lit(20_000)), lambda x: F.struct(x.cast("long").alias("code"), F.lit(1.0).alias("w")))
+    rows = spark.range(4, numPartitions=1).select((F.col("id") / 4).alias("u"), nbr.alias("nbr"))
+    began = time.perf_counter()
+    assert sorted(r[0] for r in rows.select(its_pick(F.col("nbr"), F.col("u"))).collect()) == [1, 5001, 10001, 15001]
+    assert time.perf_counter() - began < 20  # 1.6 billion steps otherwise
+
+
+def test_skip_gram_pairs_of_whole_batches(spark):
+    from graphsparse.sample.walk import skip_gram_pairs
+
+    w = spark.createDataFrame([([1, 2, 3, 1],), ([7],), (None,), ([4, 4],)], "path array<long>")
+    want = [(p[i], p[j]) for p in ([1, 2, 3, 1], [4, 4]) for i in range(len(p)) for j in range(max(0, i - 2), min(len(p), i + 3)) if i != j]
+    assert sorted(map(tuple, skip_gram_pairs(w, 2).collect())) == sorted(want)
