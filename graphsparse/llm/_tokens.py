@@ -37,10 +37,10 @@ BATCH = 4096
 
 class _Cache:
     """Known pieces, and the ids of all of them one after another; ``learn`` gives the ids of new ones, one after
-    another, and where each one's end."""
+    another, and where each one's end. It holds ``most`` pieces."""
 
-    def __init__(self, learn: Callable[[pa.Array], tuple[np.ndarray, np.ndarray]]) -> None:
-        self.learn = learn
+    def __init__(self, learn: Callable[[pa.Array], tuple[np.ndarray, np.ndarray]], most: int) -> None:
+        self.learn, self.most = learn, most
         self.clear()
 
     def clear(self) -> None:
@@ -67,7 +67,7 @@ class _Cache:
             return found.to_numpy(zero_copy_only=False).astype(np.int64)
         miss = found.is_null()
         code = pieces.filter(miss).dictionary_encode()
-        if len(self.known) and len(self.known) + len(code.dictionary) > CACHE:
+        if len(self.known) and len(self.known) + len(code.dictionary) > self.most:
             old = found.drop_null().to_numpy(zero_copy_only=False)
             ids, ends = _pick(self.ids, self.at[old], self.at[old + 1] - self.at[old])
             self.clear()
@@ -89,7 +89,7 @@ def _pick(pool: np.ndarray, lo: np.ndarray, size: np.ndarray) -> tuple[np.ndarra
 class Encoder:
     """``encode(column)`` gives the ids of each text, without an end id."""
 
-    def __init__(self, path: str | None = None):
+    def __init__(self, path: str | None = None, most: int | None = None):
         from graphsparse import _tokenizer_assets
         import regex
 
@@ -105,7 +105,7 @@ class Encoder:
         self.width = np.zeros(self.tokenizer.get_vocab_size(), np.int64)
         for token, i in self.tokenizer.get_vocab().items():
             self.width[i] = len(token)
-        self.cache, self.heads, self.tails = _Cache(self._learn), _Cache(self._learn_heads), _Cache(self._learn_tails)
+        self.cache, self.heads, self.tails = (_Cache(f, most or CACHE) for f in (self._learn, self._learn_heads, self._learn_tails))
 
     def _encode(self, texts: list[str]) -> np.ndarray:
         found = self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)
@@ -224,18 +224,18 @@ class Encoder:
         return out
 
 
-_encoders: dict[str | None, Encoder] = {}
+_encoders: dict[tuple[str | None, int | None], Encoder] = {}
 
 
-def encoder(path: str | None = None) -> Encoder:
-    """The encoder of this Python worker for a tokenizer file."""
-    if path not in _encoders:
-        _encoders[path] = Encoder(path)
-    return _encoders[path]
+def encoder(path: str | None = None, most: int | None = None) -> Encoder:
+    """The encoder of this Python worker for a tokenizer file, whose caches hold ``most`` pieces (None: CACHE)."""
+    if (path, most) not in _encoders:
+        _encoders[path, most] = Encoder(path, most)
+    return _encoders[path, most]
 
 
-def encoded(column: pa.Array, path: str | None = None) -> Iterator[np.ndarray]:
+def encoded(column: pa.Array, path: str | None = None, most: int | None = None) -> Iterator[np.ndarray]:
     """Ids of each text, with the end id, as unsigned 32-bit integers."""
     end = np.array([END_ID], np.uint32)
-    for ids in encoder(path).encode(column):
+    for ids in encoder(path, most).encode(column):
         yield np.concatenate([ids, end])

@@ -32,6 +32,8 @@ from graphsparse.llm._io import col, keep, scratch, small_batches
 
 #: Bytes of text that are encoded at once, and rows of a batch: each slice hashes the encoder's known pieces anew.
 TOKEN_SLICE, BATCH_ROWS = 6 << 20, 2_000
+#: Pieces that the encoder's caches hold: a cache that is smaller than the vocabulary is begun anew again and again.
+KNOWN = 1_000_000
 #: Ids under the rolling hash, and the odd multiplier of its steps.
 WINDOW, STEP = 16, 0x9E3779B1
 #: A cut comes after about this many ids, a power of two; never before MIN_CHUNK and always by MAX_CHUNK.
@@ -95,7 +97,7 @@ def _objects(docs: DataFrame, id_col: str, text_col: str, tokenizer: str | None,
         turn = 0
         for batch in batches:
             for part in W.slices(batch, "t", TOKEN_SLICE):
-                streams = list(T.encoded(part.column("t"), tokenizer))
+                streams = list(T.encoded(part.column("t"), tokenizer, KNOWN))
                 new, payloads, sizes = [], [], []
                 recipes, lengths = [], []
                 for ids, ends in zip(streams, cuts(streams), strict=True):

@@ -441,3 +441,15 @@ def test_store_makes_rows_of_one_kind_at_a_time_and_keeps_the_first_of_each_chun
     for cut in range(len(h) + 1):
         batches = [pa.RecordBatch.from_arrays([pa.array(x, pa.binary())], ["hash"]) for x in (h[:cut], h[cut:])]
         assert [v for b in store._once(iter(batches)) for v in b.column("hash").to_pylist()] == [None, None, b"a", b"b", b"c", b"d"]
+
+
+def test_the_store_s_encoder_keeps_what_it_knows():
+    """More pieces than the default cache holds are encoded once, and the ids are the same as with a small cache."""
+    from graphsparse.llm import _tokens, store
+
+    texts = pa.array([" ".join(f"w{(k * 7919 + j) % 90_000:x}q" for j in range(900)) for k in range(100)])
+    large, small = _tokens.Encoder(most=store.KNOWN), _tokens.Encoder(most=2_000)
+    first, calls = large.encode(texts), []
+    large.cache.learn = lambda new: calls.append(len(new))
+    assert all((a == b).all() and (a == c).all() for a, b, c in zip(first, large.encode(texts), small.encode(texts), strict=True))
+    assert not calls and len(small.cache.known) <= 90_000 and store.KNOWN > _tokens.CACHE
