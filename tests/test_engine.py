@@ -616,3 +616,54 @@ def test_skip_gram_pairs_of_whole_batches(spark):
     w = spark.createDataFrame([([1, 2, 3, 1],), ([7],), (None,), ([4, 4],)], "path array<long>")
     want = [(p[i], p[j]) for p in ([1, 2, 3, 1], [4, 4]) for i in range(len(p)) for j in range(max(0, i - 2), min(len(p), i + 3)) if i != j]
     assert sorted(map(tuple, skip_gram_pairs(w, 2).collect())) == sorted(want)
+
+
+def test_layers_sampled_from_edges_are_those_of_whole_neighbourhoods(spark, monkeypatch):
+    from graphsparse.sample import neighbor
+
+    rows = [(a, b) for k in range(3000) for a, b in (((1 << 48) + k % 211, k), (k, (1 << 48) + k % 211))] + [((5 << 48), k) for k in range(900)] + [(k, 5 << 48) for k in range(900)]
+    e = edges(spark, [(a, b, 1.0) for a, b in rows]).repartition(3)
+    adj = build_adjacency(e, weight=None)
+    blocks = neighbor.sample_blocks(adj, adj, [8, 3], 61)
+    want = {(r["layer"], r["nid"]): [x["code"] for x in r["nbr"]] for r in blocks.collect()}
+    for n in (1 << 20, 100):
+        monkeypatch.setattr(neighbor, "CUT_ROWS", n)
+        got = neighbor.sample_layers(e, [8, 3], 61)
+        assert {(k, r["nid"]): r[f"l{k}"] for r in got.collect() for k in (1, 2)} == want
+
+
+def test_samples_by_key_bring_and_learn_what_whole_ones_do(spark, sf, monkeypatch):
+    """Samples that name users and items carry no neighbours, and give the same rows, negatives and losses."""
+    from graphsparse.train import loop
+    from graphsparse.workloads import samples
+    from graphsparse.workloads.training import _model
+
+    narrow, sides, clicks = samples.retrieval_by_key(spark, sf)
+    narrow = loop.keep(narrow)
+    assert set(narrow.columns) == {"sid", "u", "i", "neg", "y"}
+    whole, held = samples.retrieval_samples(spark, sf)
+    whole = loop.keep(whole)
+    assert sorted(map(tuple, clicks.collect())) == sorted(map(tuple, held.collect()))
+    users, items = {r["u"]: r for r in sides.users.collect()}, {r["i"]: r for r in sides.items.collect()}
+    want = {r["sid"]: r for r in whole.collect()}
+    for r in narrow.collect():
+        x = want.pop(r["sid"])
+        assert all(x[c] == users[r["u"]][c] for c in ("uf", "u_node", "u_near", "u_near2")) and all(x[c] == items[r["i"]][c] for c in ("if", "i_node", "i_near", "i_near2"))
+        for c, n in (("if", "nf"), ("i_node", "n_node"), ("i_near", "n_near"), ("i_near2", "n_near2")):
+            drawn = [v for k in r["neg"] for v in items[k][c]]
+            assert x[n] == drawn + [-1] * (len(x[n]) - len(drawn))
+    assert not want
+    model, cfg = _model("graph_two_tower"), loop.Config(epochs=2, parts=1, lr=0.05)
+    losses = loop.fit(model, whole, cfg).losses
+    for few in (loop.FEW, 0):
+        monkeypatch.setattr(loop, "FEW", few)
+        assert loop.fit(model, narrow, cfg, sides=sides).losses == pytest.approx(losses)
+
+
+def test_negatives_of_users_are_those_by_joins(spark):
+    from graphsparse.sample.negative import negatives_of_users
+
+    rows = spark.createDataFrame([(u, (u * 7 + 3 * k) % 20, k > 0) for u in range(200) for k in range(6)], "u long, i long, ask boolean")
+    pool = spark.range(20).select(F.col("id").alias("rid"))
+    got, want = ({(r["u"], r["i"]): r["neg"] for r in negatives_of_users(rows, pool, 4, 5, 3, limit).collect()} for limit in (1000, 0))
+    assert got == want and len(got) == 1000 and len({len(x) for x in got.values()}) > 1
